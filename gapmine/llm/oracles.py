@@ -72,4 +72,24 @@ SELECT page_id, host, path, {_explicit('rule')} AS rule,
 FROM parsed
 """
 
-ORACLES = {"op5_mixing": OP5, "op3_url_filter": OP3}
+OP8 = r"""
+WITH RECURSIVE words AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
+), sets AS (
+  SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 3 THEN [array_to_string(w, ' ')]
+    ELSE list_distinct(list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2])) END AS s FROM words
+), flat AS (
+  SELECT doc_id, unnest(s) AS x FROM sets
+), shared AS (
+  SELECT a.doc_id AS u, b.doc_id AS v, count(*) AS n FROM flat a JOIN flat b ON a.x = b.x AND a.doc_id <> b.doc_id GROUP BY 1, 2
+), links AS (
+  SELECT u, v FROM shared JOIN sets p ON p.doc_id = u JOIN sets q ON q.doc_id = v WHERE 100 * n >= 85 * (len(p.s) + len(q.s) - n)
+), reach AS (
+  SELECT doc_id AS u, doc_id AS v FROM documents
+  UNION
+  SELECT r.u, l.v FROM reach r JOIN links l ON r.v = l.u
+), least AS (SELECT u, min(v) AS component_id FROM reach GROUP BY u)
+SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, component_id, doc_id = component_id AS kept FROM sets JOIN least ON doc_id = u
+"""
+
+ORACLES = {"op8_near_duplicates": OP8, "op5_mixing": OP5, "op3_url_filter": OP3}

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language_id, mixing, packing, url_rules
+from . import language_id, mixing, near_dup, packing, url_rules
 from .common import id_crc, table, word_count, written
 
 
@@ -32,6 +32,10 @@ def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), (F.col("size") * F.col("mix_copies")).alias("taken"))
 
 
+def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"), words=3, percent=85)
+
+
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
@@ -40,5 +44,6 @@ QUERIES = {
     "op1_language_id": op1_language_id,
     "op3_url_filter": op3_url_filter,
     "op5_mixing": op5_mixing,
+    "op8_near_duplicates": op8_near_duplicates,
     "op10_best_fit_packing": op10_best_fit_packing,
 }
