@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language_id, mixing, near_dup, packing, url_rules
+from . import language_id, mixing, near_dup, packing, url_rules, vector_search
 from .common import id_crc, table, word_count, written
 
 
@@ -32,6 +32,16 @@ def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), (F.col("size") * F.col("mix_copies")).alias("taken"))
 
 
+def op7_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = table(spark, sf_dir, "embeddings")
+    return vector_search.top_inner_products(vectors, vectors.filter("vec_id % 50 = 0"), 5)
+
+
+def op9_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = table(spark, sf_dir, "embeddings")
+    return vector_search.nearest(vectors, vectors.filter("vec_id % 100 = 0"), 10)
+
+
 def op8_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dup.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"), words=3, percent=85)
 
@@ -44,6 +54,8 @@ QUERIES = {
     "op1_language_id": op1_language_id,
     "op3_url_filter": op3_url_filter,
     "op5_mixing": op5_mixing,
+    "op7_exact_top_k": op7_exact_top_k,
+    "op9_nearest_vectors": op9_nearest_vectors,
     "op8_near_duplicates": op8_near_duplicates,
     "op10_best_fit_packing": op10_best_fit_packing,
 }
