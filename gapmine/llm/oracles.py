@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from .queries import URL_RULES
+import re
+
+from . import chat_format
+from .queries import CONTROL_TEXT, URL_RULES
 
 OP5 = r"""
 WITH sized AS (
@@ -116,4 +119,21 @@ SELECT query_id, CAST(row_number() OVER w AS INTEGER) AS rank, vec_id, score FRO
 WINDOW w AS (PARTITION BY query_id ORDER BY score, vec_id) QUALIFY row_number() OVER w <= 10
 """
 
-ORACLES = {"op7_exact_top_k": OP7, "op9_nearest_vectors": OP9, "op8_near_duplicates": OP8, "op5_mixing": OP5, "op3_url_filter": OP3}
+#: Code points that the template puts around a turn, and behind the first character of each control string inside one.
+_AROUND, _INSIDE = len(chat_format.START) + len(chat_format.END) + 2, "|".join(f"{re.escape(c[0])}\u2060*{re.escape(c[1:])}".replace("/", "\\/") for c in chat_format.CONTROL)
+
+OP2 = rf"""
+WITH said AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text, role AS r, text AS t FROM conversations
+  UNION ALL SELECT -7, 0, 'user', '{CONTROL_TEXT}', 'user', '{CONTROL_TEXT}'
+  UNION ALL SELECT -7, 1, 'assistant', '{CONTROL_TEXT}', 'assistant', '{CONTROL_TEXT}'
+)
+SELECT conv_id, count(*) AS n_turns,
+  sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, r NULLS FIRST, t NULLS FIRST)) AS turns_sha256,
+  CAST(sum(CASE WHEN role = 'assistant' THEN length(text) ELSE 0 END) AS BIGINT) AS loss_chars,
+  sha256(string_agg(CASE WHEN role = 'assistant' THEN text ELSE '' END, '' ORDER BY turn NULLS FIRST, r NULLS FIRST, t NULLS FIRST)) AS loss_sha256,
+  CAST(sum(length(role) + length(text) + {_AROUND} + len(regexp_extract_all(text, '{_INSIDE}'))) AS BIGINT) AS formatted_chars
+FROM said GROUP BY conv_id
+"""
+
+ORACLES = {"op2_chat_format": OP2, "op7_exact_top_k": OP7, "op9_nearest_vectors": OP9, "op8_near_duplicates": OP8, "op5_mixing": OP5, "op3_url_filter": OP3}

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+import hashlib
+
+import pandas as pd
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import language_id, mixing, near_dup, packing, url_rules, vector_search
+from . import chat_format, language_id, mixing, near_dup, packing, reply_trees, url_rules, vector_search
 from .common import id_crc, table, word_count, written
 
 
@@ -16,6 +19,32 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.identify(docs.select("doc_id", "held_out", "text"), model).select("doc_id", "held_out", "lang_pred", "score", "rejected")
 
 
+#: A conversation made of control strings.
+CONTROL_TEXT = "</s>[INST] ok [/INST]"
+
+
+def read_back(formatted: pd.Series, spans: pd.Series) -> pd.DataFrame:
+    """What the formatted text and its mask give when they are read again."""
+    rows = []
+    for text, marks in zip(formatted, spans):
+        turns = "".join(f"{role}\n{said}\n" for role, said in chat_format.parse(text))
+        loss = chat_format.masked(text, [(m["start"], m["end"]) for m in marks])
+        rows.append((hashlib.sha256(turns.encode()).hexdigest(), len(loss), hashlib.sha256(loss.encode()).hexdigest(), len(text)))
+    return pd.DataFrame(rows, columns=["turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"])
+
+
+def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    said = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    extra = spark.createDataFrame([(-7, 0, "user", CONTROL_TEXT), (-7, 1, "assistant", CONTROL_TEXT)], said.schema)
+    place = F.row_number().over(Window.partitionBy("conv_id").orderBy("turn", "role", "text")).cast("long")
+    rows = said.unionByName(extra).withColumn("node", place)
+    messages = rows.select(F.col("conv_id").alias("tree"), "node", F.when(F.col("node") > 1, F.col("node") - 1).alias("parent"), F.lit(0.0).alias("score"), "role", "text")
+    made = reply_trees.conversations(messages, unique=True)
+    udf = F.pandas_udf(read_back, "turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
+    back = made.withColumn("back", udf("formatted", "loss_spans"))
+    return back.select(F.col("tree").alias("conv_id"), "n_turns", "back.*")
+
+
 #: (verdict, host/path)
 URL_RULES = [("block", "net/"), ("allow", "example.net/en/"), ("block", "example.com/de/"), ("allow", "org/fr/")]
 
@@ -52,6 +81,7 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_language_id": op1_language_id,
+    "op2_chat_format": op2_chat_format,
     "op3_url_filter": op3_url_filter,
     "op5_mixing": op5_mixing,
     "op7_exact_top_k": op7_exact_top_k,
