@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import chat_format, language_id, mixing, near_dup, packing, reply_trees, url_rules, vector_search
+from . import chat_format, html_text, language_id, mixing, near_dup, packing, reply_trees, url_rules, vector_search
 from .common import id_crc, table, word_count, written
 
 
@@ -61,6 +61,11 @@ def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", F.col("mix_source_size").alias("source_size"), F.col("mix_target").alias("target"), (F.col("size") * F.col("mix_copies")).alias("taken"))
 
 
+def op6_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = html_text.extract(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+    return found.select("page_id", "url", F.col("main_text").alias("text"), F.char_length("main_text").cast("long").alias("n_chars"))
+
+
 def op7_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     vectors = table(spark, sf_dir, "embeddings")
     return vector_search.top_inner_products(vectors, vectors.filter("vec_id % 50 = 0"), 5)
@@ -84,6 +89,7 @@ QUERIES = {
     "op2_chat_format": op2_chat_format,
     "op3_url_filter": op3_url_filter,
     "op5_mixing": op5_mixing,
+    "op6_html_extraction": op6_html_extraction,
     "op7_exact_top_k": op7_exact_top_k,
     "op9_nearest_vectors": op9_nearest_vectors,
     "op8_near_duplicates": op8_near_duplicates,
