@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import chat_format, html_text, language_id, mixing, near_dup, packing, reply_trees, url_rules, vector_search
+from . import chat_format, class_lm, html_text, language_id, mixing, near_dup, packing, reply_trees, url_rules, vector_search
 from .common import id_crc, table, word_count, written
 
 
@@ -54,6 +54,13 @@ def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("page_id", "host", "path", "rule", "verdict")
 
 
+def op4_class_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    docs = docs.withColumn("held_out", F.pmod(id_crc(F.col("doc_id")), F.lit(5)) == 1)
+    model, counts = class_lm.fit(docs.filter(~F.col("held_out")).select(F.col("text").cast("binary").alias("text")))
+    return class_lm.score(docs, model, counts, keep=["doc_id", "held_out"])
+
+
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     sized = written(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "sizes")
@@ -88,6 +95,7 @@ QUERIES = {
     "op1_language_id": op1_language_id,
     "op2_chat_format": op2_chat_format,
     "op3_url_filter": op3_url_filter,
+    "op4_class_lm": op4_class_lm,
     "op5_mixing": op5_mixing,
     "op6_html_extraction": op6_html_extraction,
     "op7_exact_top_k": op7_exact_top_k,
