@@ -37,7 +37,7 @@ EMPTY = np.uint16(0xFFFF)
 BANDS, ROWS = 42, 6
 #: Bands taken in each round of confirmation.
 ROUNDS = ((0, 1), (1, 6), (6, BANDS))
-CHUNK_DOCS, CHUNK_SHINGLES = 256, 2_000_000
+CHUNK_DOCS, CHUNK_SHINGLES = 512, 2_000_000
 BROADCAST_IDS = 1_000_000
 _P1, _P2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -167,7 +167,7 @@ class _Groups:
         return True
 
 
-def _shared_counts(sets: list[np.ndarray], width: int = 8192) -> np.ndarray:
+def _shared_counts(sets: list[np.ndarray], width: int = 4096) -> np.ndarray:
     """Sizes of all pairwise intersections, by products of 0/1 blocks."""
     values, inverse = np.unique(np.concatenate(sets), return_inverse=True)
     owner = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
