@@ -21,6 +21,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -97,7 +98,9 @@ def count_words(texts: DataFrame, held: int = 300_000) -> DataFrame:
 
 
 def count_bigrams(texts: DataFrame, items) -> DataFrame:
-    """texts -> (a, b, n): how often item b follows item a; texts begin after an end. items: a broadcast Items."""
+    """texts -> (a, row): how often each item follows item a, as 64-bit counts; texts begin after an end. items: a broadcast Items.
+
+    Tasks send one row per item, so the table that reaches the driver has a size that the number of items bounds."""
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own: Items = items.value
@@ -119,12 +122,16 @@ def count_bigrams(texts: DataFrame, items) -> DataFrame:
                 if many > 1_000_000:
                     add()
         add()
-        pairs = np.flatnonzero(total)
-        for at in range(0, len(pairs), 100_000):
-            p = pairs[at : at + 100_000]
-            yield pa.RecordBatch.from_arrays([pa.array((p // own.size).astype("int32")), pa.array((p % own.size).astype("int32")), pa.array(total[p])], names=["a", "b", "n"])
+        table = total.reshape(own.size, own.size)
+        for at in range(0, own.size, 256):
+            rows = [r for r in range(at, min(at + 256, own.size)) if table[r].any()]
+            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int32()), pa.array([table[r].tobytes() for r in rows], pa.binary())], names=["a", "row"])
+
+    def merged(parts: pd.DataFrame) -> pd.DataFrame:
+        total = sum(np.frombuffer(r, "int64") for r in parts["row"])
+        return pd.DataFrame({"a": parts["a"].iloc[:1], "row": [total.tobytes()]})
 
-    return texts.select("text").mapInArrow(counted, "a int, b int, n long").groupBy("a", "b").agg(F.sum("n").alias("n"))
+    return texts.select("text").mapInArrow(counted, "a int, row binary").groupBy("a").applyInPandas(merged, "a int, row binary")
 
 
 def exchange(bigrams: np.ndarray, classes: int, sweeps: int = 6) -> np.ndarray:
@@ -200,17 +207,33 @@ class ClassModel:
     words: int
 
 
+def most_frequent(counts: DataFrame, most: int) -> pd.DataFrame:
+    """(word, c) of the most frequent words, up to `most`: those above a count that a histogram of 32 steps per doubling gives."""
+    words = counts.filter(F.length("word") > 0)
+    step = F.floor(F.log2(F.col("c")) * 32).cast("int")
+    least, total = None, 0
+    for s, n in sorted(words.groupBy(step.alias("s")).count().collect(), reverse=True):
+        if total + n > most:
+            break
+        least, total = s, total + n
+    if least is None:
+        least = 2**31 - 1
+    found = words.filter(step >= least).toPandas()
+    found["word"] = [bytes(w) for w in found["word"]]
+    return found.sort_values(["c", "word"], ascending=[False, True], ignore_index=True)
+
+
 def fit(texts: DataFrame, *, clustered: int = 1000, buckets: int = 256, classes: int = 64, broadcast_words: int = 131_072, prior: float = 5.0) -> tuple[ClassModel, DataFrame]:
     """(model, counts table). texts: the training texts, as column text binary."""
     spark = texts.sparkSession
     counts = written(count_words(texts), "counts")
     tokens, words, end_count = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*"), F.coalesce(F.sum(F.when(F.length("word") == 0, F.col("c"))), F.lit(0))).first()
-    frequent = counts.filter(F.length("word") > 0).orderBy(F.desc("c"), "word").limit(broadcast_words).collect()
-    items = Items([bytes(r["word"]) for r in frequent], clustered, buckets)
+    frequent = most_frequent(counts, broadcast_words)
+    items = Items(frequent["word"].tolist(), clustered, buckets)
     shared = spark.sparkContext.broadcast(items)
-    table = count_bigrams(texts, shared).toPandas()
     bigrams = np.zeros((items.size, items.size))
-    bigrams[table["a"], table["b"]] = table["n"]
+    for r in count_bigrams(texts, shared).toLocalIterator():
+        bigrams[r["a"]] = np.frombuffer(r["row"], "int64")
     class_of = exchange(bigrams, classes)
     member = np.zeros((items.size, classes))
     member[np.arange(items.size), class_of] = 1
@@ -238,7 +261,7 @@ def fit(texts: DataFrame, *, clustered: int = 1000, buckets: int = 256, classes:
     room += np.where(open_classes, 0.5, 0.0)
     room[0] += end_count + 0.5 * (end_count > 0)
     log_room = np.log10(np.where(room > 0, room, 1.0))
-    log_count = np.log10(np.array([r["c"] for r in frequent], "float64") + 0.5)
+    log_count = np.log10(frequent["c"].to_numpy("float64") + 0.5)
     return ClassModel(items, class_of, log_next, log_room, log_count, int(end_count), int(tokens), int(words)), counts
 
 
