@@ -2,14 +2,15 @@
 
 Per language, a raw-content zstandard dictionary is filled from a bounded, hash-drawn sample of labelled texts. A text is
 normalised (lower case, runs of non-letters to one space), cut into blocks that together cover all of it, and compressed with
-each dictionary; the language with the fewest bytes wins. A text whose winner leads by less than `min_margin` bytes per input
-byte is rejected.
+each dictionary; the language with the fewest bytes wins. Blocks end in a run of spaces, the same for all: zstandard stores
+short inputs uncompressed where too little is gained, and would show no difference. A text whose winner leads by less than
+`min_margin` bytes per input byte is rejected.
 
 The sample is drawn with the probability sample_docs / (labelled texts of the language), so about `sample_docs` slices of
 `slice_chars` characters of each language reach the driver, whatever the size of the table; every text is then judged whole.
 
 Defined results: null texts and texts without a letter are `und` with score 0 and rejected; repeated rows are judged one by
-one and alike; equal sizes go to the language first in code-point order and are rejected; without any labelled text all rows are `und`.
+one and alike; equal sizes go to the language with more labelled texts and are rejected; without any labelled text all rows are `und`.
 """
 
 from __future__ import annotations
@@ -26,6 +27,7 @@ from .common import unit_hash
 
 UNKNOWN = "und"
 MAX_LANGUAGES = 512
+PAD = b" " * 128
 _NOT_LETTERS = re.compile(r"[\W\d_]+")
 
 
@@ -39,16 +41,17 @@ def has_letter(text: str) -> bool:
 
 @dataclass(frozen=True)
 class LanguageModel:
-    """languages: (name, dictionary bytes), sorted by name."""
+    """languages: (name, dictionary bytes), the most frequent first."""
 
     languages: tuple[tuple[str, bytes], ...]
-    level: int = 6
+    level: int = 9
     block: int = 8192
 
     def coders(self) -> list[tuple[str, zstandard.ZstdCompressor]]:
         made = []
         for name, content in self.languages:
             shared = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+            shared.precompute_compress(level=self.level)
             made.append((name, zstandard.ZstdCompressor(level=self.level, dict_data=shared, write_content_size=False, write_checksum=False, write_dict_id=False)))
         return made
 
@@ -59,14 +62,15 @@ class LanguageModel:
         body = normalise(text)
         if not body:
             return UNKNOWN, 0.0, 0.0
-        sizes = sorted((sum(len(coder.compress(body[i : i + self.block])) for i in range(0, len(body), self.block)), name) for name, coder in coders)
+        blocks = [body[i : i + self.block] + PAD for i in range(0, len(body), self.block)]
+        sizes = sorted((sum(len(coder.compress(b)) for b in blocks), k, name) for k, (name, coder) in enumerate(coders))
         if len(sizes) == 1:
-            return sizes[0][1], 1.0, 1.0
+            return sizes[0][2], 1.0, 1.0
         lead = (sizes[1][0] - sizes[0][0]) / len(body)
-        return sizes[0][1], 1.0 - (sizes[0][0] / max(1, sizes[1][0])) ** 4, lead
+        return sizes[0][2], 1.0 - (sizes[0][0] / max(1, sizes[1][0])) ** 4, lead
 
 
-def fit(labelled: DataFrame, *, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", sample_docs: int = 400, slice_chars: int = 600, dictionary_bytes: int = 131072, seed: int = 5, level: int = 6, block: int = 8192) -> LanguageModel:
+def fit(labelled: DataFrame, *, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", sample_docs: int = 300, slice_chars: int = 600, dictionary_bytes: int = 65536, seed: int = 5, level: int = 9, block: int = 8192) -> LanguageModel:
     """Learn from rows with text and language. sample_docs, slice_chars and dictionary_bytes bound what is drawn per language."""
     known = labelled.filter(F.col(text_col).isNotNull() & F.col(lang_col).isNotNull() & (F.col(lang_col) != UNKNOWN))
     counts = {r[0]: r[1] for r in known.groupBy(lang_col).count().limit(MAX_LANGUAGES + 1).collect()}
@@ -82,7 +86,7 @@ def fit(labelled: DataFrame, *, text_col: str = "text", lang_col: str = "lang",
     at = F.floor(unit_hash(F.col(id_col), seed + 1) * (most + 1)).cast("int") + 1
     rows = known.filter(draw < chance).select(F.col(lang_col).alias("l"), draw.alias("u"), F.substring(F.col(text_col), at, F.lit(slice_chars)).alias("t")).collect()
     made = []
-    for name in sorted(counts):
+    for name in sorted(counts, key=lambda c: (-counts[c], c)):
         slices = dict.fromkeys(normalise(r["t"]) for r in sorted((r for r in rows if r["l"] == name), key=lambda r: (r["u"], r["t"])))
         content = b" ".join(s for s in slices if s)[:dictionary_bytes]
         if len(content) >= 8:
