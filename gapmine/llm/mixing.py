@@ -3,7 +3,9 @@
 A first pass adds up the tokens of each source. The sources, few against the documents, get targets by water-filling: all
 sources share the total by weight, no source above `cap` times its own size, and what capped sources leave is shared again by
 weight. A document is then taken floor(rate) times, plus once more with the probability of the fraction, decided by a hash of
-its id, so reruns agree.
+its id, so reruns agree. The hash is turned by one of `turns` shifts, the same for all documents of a source: each shift is a
+draw of the same probability, and the one whose words come closest to the target is used, so that a few long documents
+don't move a small source away from its target.
 
 Defined results: null or empty texts have size 0 and are taken like others (0 words); null sources form one source, the last
 one; repeated rows are rows of their own, but share their draw, as it depends on seed and id only; an empty table gives an
@@ -12,10 +14,13 @@ empty result; with a total of 0 every rate is 0.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import unit_hash, word_count
+from .common import unit_hash, word_count, written
+
+#: Sources up to which their targets are broadcast to the documents.
+BROADCAST_SOURCES = 200_000
 
 
 def source_targets(sized: DataFrame, size_col: str, source_col: str, weights: tuple[int, ...] = (1, 2, 3), cap: float = 3.0) -> DataFrame:
@@ -37,17 +42,35 @@ def source_targets(sized: DataFrame, size_col: str, source_col: str, weights: tu
     return per.select("mix_source", "source_size", "weight", target.alias("target"), F.when(F.col("source_size") > 0, F.least(target / F.col("source_size"), F.lit(float(cap)))).otherwise(F.lit(0.0)).alias("rate"))
 
 
-def plan_mix(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", size_col: str | None = None, weights: tuple[int, ...] = (1, 2, 3), cap: float = 3.0, seed: int = 17) -> DataFrame:
+def _turned(draw: Column, turn: Column, turns: int) -> Column:
+    """A draw in [0, 1) moved by turn / turns, around the end."""
+    moved = draw + turn / F.lit(float(turns))
+    return moved - F.floor(moved)
+
+
+def plan_mix(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", size_col: str | None = None, weights: tuple[int, ...] = (1, 2, 3), cap: float = 3.0, seed: int = 17, turns: int = 32) -> DataFrame:
     """docs with mix_size, mix_source_size, mix_target and mix_copies (how often the mix takes the row).
 
-    The join meets one row per source; Spark broadcasts it only while it is under its own threshold, else splits hot sources."""
-    sized = docs.withColumn("mix_size", word_count(F.col(text_col)) if size_col is None else F.coalesce(F.col(size_col), F.lit(0)).cast("long"))
-    goals = source_targets(sized, "mix_size", source_col, weights, cap)
-    goals = goals.select("mix_source", F.col("source_size").alias("mix_source_size"), F.col("target").alias("mix_target"), F.col("rate").alias("mix_rate"))
-    joined = sized.join(goals, sized[source_col].eqNullSafe(goals["mix_source"]), "left").drop("mix_source")
+    Ids, sources and sizes are stored once for the sums. The targets are stored and counted before the join: up to
+    BROADCAST_SOURCES of them are broadcast, so that documents of a hot source aren't dealt to one task; beyond, Spark joins by
+    shuffle and splits what is skewed."""
+    size = word_count(F.col(text_col)) if size_col is None else F.coalesce(F.col(size_col), F.lit(0)).cast("long")
+    sizes = written(docs.select(unit_hash(F.col(id_col), seed).alias("draw"), F.col(source_col).alias("mix_source"), size.alias("mix_size")), "sizes")
+    goals = written(source_targets(sizes, "mix_size", "mix_source", weights, cap), "targets")
+    few = goals.count() <= BROADCAST_SOURCES
+    rates = goals.select(F.col("mix_source").alias("goal_source"), "rate", "target")
+    drawn = sizes.join(F.broadcast(rates) if few else rates, F.col("mix_source").eqNullSafe(F.col("goal_source")))
+    drawn = drawn.withColumn("turn", F.explode(F.sequence(F.lit(0), F.lit(turns - 1))))
+    hit = (_turned(F.col("draw"), F.col("turn"), turns) < F.col("rate") - F.floor("rate")).cast("long")
+    sums = drawn.groupBy("goal_source", "turn").agg(F.sum(F.col("mix_size") * (F.floor("rate") + hit)).alias("taken"), F.max("target").alias("target"))
+    best = sums.groupBy("goal_source").agg(F.min_by("turn", F.struct(F.abs(F.col("taken") - F.col("target")), "turn")).alias("mix_turn"))
+    goals = goals.join(best, goals["mix_source"].eqNullSafe(best["goal_source"])).select("goal_source", F.col("source_size").alias("mix_source_size"), F.col("target").alias("mix_target"), F.col("rate").alias("mix_rate"), "mix_turn")
+    goals = written(goals, "goals")
+    sized = docs.withColumn("mix_size", size)
+    joined = sized.join(F.broadcast(goals) if few else goals, F.col(source_col).eqNullSafe(F.col("goal_source")), "left").drop("goal_source")
     whole = F.floor("mix_rate")
-    extra = (unit_hash(F.col(id_col), seed) < F.col("mix_rate") - whole).cast("long")
-    return joined.withColumn("mix_copies", (whole + extra).cast("long")).drop("mix_rate")
+    extra = (_turned(unit_hash(F.col(id_col), seed), F.col("mix_turn"), turns) < F.col("mix_rate") - whole).cast("long")
+    return joined.withColumn("mix_copies", (whole + extra).cast("long")).drop("mix_rate", "mix_turn")
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:

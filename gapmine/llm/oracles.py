@@ -24,10 +24,16 @@ WITH sized AS (
   SELECT source, source_size, least(room, weight * coalesce((SELECT arg_min(level, fill) FROM levels WHERE level <= fill), 'inf'::DOUBLE)) AS target FROM levels
 ), rates AS (
   SELECT *, CASE WHEN source_size > 0 THEN least(target / source_size, 3.0::DOUBLE) ELSE 0.0 END AS rate FROM goals
-)
-SELECT d.doc_id, d.size, r.source_size, r.target,
-  CAST(d.size * (floor(r.rate) + CASE WHEN ('0x' || substr(md5('17:' || coalesce(CAST(d.doc_id AS VARCHAR), '')), 1, 13))::UBIGINT / 4503599627370496.0::DOUBLE < r.rate - floor(r.rate) THEN 1 ELSE 0 END) AS BIGINT) AS taken
-FROM sized d JOIN rates r ON d.source IS NOT DISTINCT FROM r.source
+), drawn AS (
+  SELECT d.doc_id, d.size, r.*, ('0x' || substr(md5('17:' || coalesce(CAST(d.doc_id AS VARCHAR), '')), 1, 13))::UBIGINT / 4503599627370496.0::DOUBLE AS u
+  FROM sized d JOIN rates r ON d.source IS NOT DISTINCT FROM r.source
+), turned AS (
+  SELECT *, u + j / 32.0::DOUBLE - floor(u + j / 32.0::DOUBLE) AS v FROM drawn CROSS JOIN range(32) t(j)
+), sums AS (
+  SELECT source, j, abs(sum(size * (floor(rate) + CASE WHEN v < rate - floor(rate) THEN 1 ELSE 0 END)) - any_value(target)) AS off FROM turned GROUP BY source, j
+), best AS (SELECT source, j FROM sums QUALIFY row_number() OVER (PARTITION BY source ORDER BY off, j) = 1)
+SELECT t.doc_id, t.size, t.source_size, t.target, CAST(t.size * (floor(t.rate) + CASE WHEN t.v < t.rate - floor(t.rate) THEN 1 ELSE 0 END) AS BIGINT) AS taken
+FROM turned t JOIN best b ON t.source IS NOT DISTINCT FROM b.source AND t.j = b.j
 """
 
 _TOKENS = r"""
