@@ -58,11 +58,11 @@ def instances(seq: DataFrame, patterns: DataFrame, I: int, L: int, match: str =
     few = F.broadcast(patterns) if patterns.count() <= BROADCAST_ROWS else patterns
     size = patterns.select(F.max(F.size("ev"))).first()[0] or 0
     seg = F.floor(F.col("t") / F.lit(L + I)).cast("long")
-    events = seq.select(F.col("sym").alias("next_sym"), F.col("t").alias("next_t"), F.col("row").alias("next_row"), F.explode(F.array(seg, seg - 1)).alias("seg"))
+    events = seq.select(F.col("sym").alias("next_sym"), F.col("t").alias("next_t"), F.col("row").alias("next_row"), F.explode(F.array(seg, seg - 1)).alias("next_seg"))
     found = seq.withColumn("seg", seg).join(few.select("pid", "ev", "gap"), F.col("sym") == F.col("ev")[0]).select("pid", "ev", "gap", "seg", F.col("t").alias("wid"), F.array("t").alias("at"), F.array("row").alias("rows"))
     for j in range(1, size):
         so_far = F.aggregate(F.slice("gap", 1, j), F.lit(0).cast("long"), lambda a, g: a + g)
-        joined = found.join(events, (found["seg"] == events["seg"]) & (found["ev"][j] == events["next_sym"])).drop(events["seg"])
+        joined = found.join(events, (F.col("seg") == F.col("next_seg")) & (F.col("ev")[j] == F.col("next_sym")))
         off = F.col("next_t") - F.col("wid")
         fits = (off == so_far) if match == "exact" else (off >= so_far - I) & (off < so_far + I)
         found = joined.filter(fits & (off >= 0) & (off < L)).select("pid", "ev", "gap", "seg", "wid", F.concat("at", F.array("next_t")).alias("at"), F.concat("rows", F.array("next_row")).alias("rows"))
