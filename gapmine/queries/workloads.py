@@ -179,7 +179,7 @@ def purity_fixed(spark, d):
     return metrics.session_purity(clicks(spark, d), few, 2, 12).select("instances", F.round("purity", 9).alias("purity"))
 
 
-PURITY_SQL = f"WITH e AS (SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS sym, epoch_us(ts) // {mining.WIDTH} AS t, event_id, user_id FROM events), p(x, y, g) AS (VALUES (1, 2, 2), (5, 9, 4)), o AS (SELECT a.user_id = b.user_id AS pure FROM p JOIN e a ON a.sym = x JOIN e b ON b.sym = y AND b.t - a.t >= greatest(g - 2, 0) AND b.t - a.t < least(g + 2, 12)) SELECT count(*) AS instances, round(avg(pure::INTEGER), 9) AS purity FROM o"
+PURITY_SQL = f"WITH e AS (SELECT CAST(json_extract_string(props, '$.k') AS INTEGER) AS sym, epoch_us(ts) // {mining.WIDTH} AS t, event_id, user_id FROM events), p(x, y, g) AS (VALUES (1, 2, 2), (5, 9, 4)), o AS (SELECT a.user_id = b.user_id AS pure FROM p JOIN e a ON a.sym = x JOIN e b ON b.sym = y AND b.t - a.t >= greatest(g - 2, 0) AND b.t - a.t < least(g + 2, 12)) SELECT count(*) AS instances, round(coalesce(avg(pure::INTEGER), 0), 9) AS purity FROM o"
 
 
 def rain(spark, d, days: int = 1) -> DataFrame:
@@ -233,7 +233,7 @@ def proximity(how: str, domain):
         rows = []
         for bins, L in ((1, 12), (3, 4)) if how == "mean" else ((1, 12), (2, 6)):
             for I in (1, 2, 3):
-                found = mine.top_patterns(domain(spark, d, bins), 3, 100, L, L - 1, min(I, L - 1), M=20_000).patterns
+                found = mine.top_patterns(domain(spark, d, bins), 3, 100, L, L - 1, min(I, L - 1), M=5000).patterns
                 rows.append(metrics.proximity(numbered(found), places(spark, d), 0.1 if how == "mean" else 0.3, how).select(F.lit(bins).alias("bin_days"), F.lit(I).alias("I"), "patterns", F.round("share", 6).alias("share")))
         return union(rows)
 
@@ -319,7 +319,7 @@ def methods_ndcg(spark, d):
     seq, _, _ = planted_seq(spark, d, "s1")
     delta, L = simulate.limits(s, BIN_MS)
     rows = [
-        ("tolerant", mine.top_patterns(seq, 5, 1000, L, delta, 1, M=budget.retention_budget(1e9, seq.select("t").distinct().count())).patterns),
+        ("tolerant", mine.top_patterns(seq, 5, 1000, L, delta, 1, M=budget.retention_budget(1e8, seq.select("t").distinct().count())).patterns),
         ("assembly", assembly.detect(seq, 5, delta, alpha=0.05, preset="poisson_bh")),
         ("random", plain.random_patterns(spark, 50, 5, 1000, delta).withColumn("freq", F.lit(0.0)).withColumn("sup", F.lit(0))),
     ]
@@ -337,7 +337,7 @@ def cost_model(spark, d):
     T, E = sequence.span(seq), seq.select("sym").distinct().count()
     n = seq.select("t").distinct().count()
     rows = []
-    for M in (20_000, 60_000):
+    for M in (3000, 7000):
         found = mine.top_patterns(seq, 3, 1000, L, delta, 2, M=M)
         rows.append((M, float(M) * E * delta * T * 3, float(M) * T, sum(x["posting_rows"] for x in found.stats), float((M / 2) * n / 8)))
     return spark.createDataFrame(rows, "M long, predicted_time double, predicted_space double, posting_rows long, bit_bytes double")
@@ -353,7 +353,7 @@ def node_saving(spark, d):
     """Saving of the prefix forest in percent, by setting, with an average row."""
     rows = []
     for name in ("s1", "s2_20", "s4"):
-        found, _, _, _ = run_setting(spark, d, name, bits=2e8, size=None)
+        found, _, _, _ = run_setting(spark, d, name, bits=1e8, size=None)
         levels = union([x.select("ev", "gap") for x in found.levels]).withColumn("pid", F.monotonically_increasing_id())
         rows.append(forest.space_reduction(levels).select(F.lit(name).alias("setting"), "saving"))
     return union(rows).rollup("setting").agg(F.round(F.avg("saving"), 3).alias("saving"))
@@ -397,11 +397,11 @@ PAIRS = {
     "baseline_assembly": (baseline_assembly, None),
     "baseline_scan_bins": (baseline_scan_bins, None),
     "methods_ndcg": (methods_ndcg, None),
-    "accuracy_s1": (compared(tolerant={"setting": "s1"}), None),
-    "accuracy_s2": (compared(tolerant={"setting": "s2_20", "bits": 2e8}, disjoint={"setting": "s2_20", "bits": 2e8, "match": "disjoint"}), None),
-    "accuracy_s4": (compared(tolerant={"setting": "s4", "bits": 2e8}, disjoint={"setting": "s4", "bits": 2e8, "match": "disjoint"}), None),
-    "ablation_threshold": (compared(adaptive={"setting": "s1", "bits": 2e8}, fixed_12={"setting": "s1", "theta_fixed": 12}, fixed_40={"setting": "s1", "theta_fixed": 40}), None),
-    "sweep_budget": (compared(**{f"m{b:.0e}": {"setting": "s2_10", "bits": b} for b in (5e7, 1e8, 2e8)}), None),
+    "accuracy_s1": (compared(tolerant={"setting": "s1", "bits": 2e8}), None),
+    "accuracy_s2": (compared(tolerant={"setting": "s2_20", "bits": 1e8}, disjoint={"setting": "s2_20", "bits": 1e8, "match": "disjoint"}), None),
+    "accuracy_s4": (compared(tolerant={"setting": "s4", "bits": 1e8}, disjoint={"setting": "s4", "bits": 1e8, "match": "disjoint"}), None),
+    "ablation_threshold": (compared(adaptive={"setting": "s1", "bits": 1e8}, fixed_12={"setting": "s1", "theta_fixed": 12}, fixed_40={"setting": "s1", "theta_fixed": 40}), None),
+    "sweep_budget": (compared(**{f"m{b:.0e}": {"setting": "s2_10", "bits": b} for b in (3e7, 6e7, 1e8)}), None),
     "sweep_bins": (compared(**{f"bin{b}": {"setting": "s2_10", "bin_ms": b, "bits": 1e8} for b in (25, 40)}), None),
     "sweep_size": (compared(size6={"setting": "s4", "size": 6, "bits": 5e7}), None),
     "cost_model": (cost_model, None),
