@@ -31,4 +31,5 @@ def components(edges: DataFrame) -> DataFrame:
         if now == before:
             break
         before = now
-    return current.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("component"))
+    reached = current.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("component"))
+    return reached.unionByName(current.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())

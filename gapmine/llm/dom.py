@@ -22,6 +22,8 @@ _ENDS = {
     "th": (frozenset({"td", "th"}), frozenset({"tr", "table"})),
     "option": (frozenset({"option"}), frozenset({"select", "datalist"})),
 }
+#: Start tags that may stand in the head; any other ends it.
+_IN_HEAD = frozenset("base basefont bgsound link meta noframes noscript script style template title head html".split())
 _CLOSES_P = BLOCK - {"body", "head", "html", "td", "th", "tr", "tbody", "thead", "tfoot", "caption", "option", "legend", "title"}
 _P_WALLS = frozenset({"button", "table", "td", "th", "object", "caption", "html"})
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*(?:>|\Z)|</[^>]*(?:>|\Z)", re.S)
@@ -126,6 +128,8 @@ def read(source: str | None, labelled: bool = False) -> Page:
                 close(p_only, _P_WALLS)
             if name in _ENDS:
                 close(*_ENDS[name])
+        if tag[stack[-1]] == "head" and name not in _IN_HEAD:
+            stack.pop()
         raw = m[3]
         bits, hidden, label = _attributes(raw, labelled) if raw and not raw.isspace() else (0, False, -1)
         tag.append(name)

@@ -127,7 +127,7 @@ class _Tile:
 
 
 def _exact_products(q: np.ndarray, c: np.ndarray) -> list[int]:
-    """Inner products as integers; beyond 64 bits they saturate."""
+    """Inner products as integers; beyond 64 bits they saturate, and their order is that of the ids only among those read."""
     if q.size and float(np.abs(q).max()) * float(np.abs(c).max(initial=0)) * max(1, len(q)) < 2**62:
         return (c @ q).tolist()
     top = 2**63 - 1
