@@ -120,8 +120,8 @@ def top_patterns(
     sizes = [sup1.count(), sup1.count()]
     old_posts: DataFrame | None = None
 
-    def grown(posts: DataFrame, i: int) -> DataFrame:
-        """(wid, code, ...) of everything that the windows of a level grow into."""
+    def grown(posts: DataFrame, i: int, known_good: bool = False) -> DataFrame:
+        """(wid, code, ...) of everything that the windows of a level grow into. known_good: a join with the survivors follows, which makes the checks of suffix and events unnecessary."""
         side = near if i == 2 else on_grid
         joined = posts.join(side.hint("shuffle_hash"), "wid")
         if match == "per_gap":
@@ -137,7 +137,9 @@ def top_patterns(
             keepers = keepers & ((F.col("sym") != F.col("last")) | (F.col("gi") > 0))
         step_code = F.col("sym") * F.lit(G) + F.col("gi")
         joined = joined.filter(keepers).withColumn("code", F.col("pid") * F.lit(width) + step_code)
-        if i > 2 and suffix_check:
+        if known_good:
+            pass
+        elif i > 2 and suffix_check:
             codes = _small(known.select(F.col("code").alias("suffix_code")), sizes[-1])
             joined = joined.withColumn("suffix_code", F.col("tail") * F.lit(width) + step_code).join(codes, "suffix_code", "left_semi")
         elif i > 3 and distinct_events:
@@ -188,7 +190,7 @@ def top_patterns(
         n = kept.count()
         sizes.append(n)
         names = kept.select("code", "pid", "span", "head", "last", "tail")
-        grow = grown(posts, i)
+        grow = grown(posts, i, known_good=True)
         new_posts = grow.join(_small(names, n), "code").select("wid", "pid", "span", "head", "last", "tail", "at" if match == "per_gap" else F.lit(0).cast("long").alias("at"))
         new_posts = new_posts.persist(StorageLevel.MEMORY_AND_DISK)
         seen_rows = new_posts.count()
