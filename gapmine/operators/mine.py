@@ -117,7 +117,7 @@ def top_patterns(
             held.append(on_grid)
     posts = first.select("wid", F.col("sym").cast("long").alias("pid"), F.lit(0).cast("long").alias("span"), F.col("sym").alias("head"), F.col("sym").alias("last"), F.lit(0).cast("long").alias("tail"), F.lit(0).cast("long").alias("at"))
     known = sup1.select(F.col("sym").cast("long").alias("pid"), F.array("sym").alias("ev"), F.array().cast("array<bigint>").alias("gap"), F.lit(0).cast("long").alias("span"), F.col("sym").alias("head"), (F.col("sup") / F.lit(float(T))).alias("share"), F.lit(0).cast("long").alias("tail"), F.col("sym").cast("long").alias("code"))
-    sizes = [sup1.count(), sup1.count()]
+    sizes = [sup1.count()]
     old_posts: DataFrame | None = None
 
     def grown(posts: DataFrame, i: int, known_good: bool = False) -> DataFrame:
@@ -173,7 +173,7 @@ def top_patterns(
             result.stats.append({"level": i, "budget": k, "theta": float(theta0), "candidates": seen, "kept": min(k, seen), "posting_rows": total, "seconds": time.time() - began})
             held.append(counts)
             break
-        m = None if theta_fixed is not None else budget.level_budget(i, l, k, M, w, sizes[-2], charge_postings)
+        m = None if theta_fixed is not None else budget.level_budget(i, l, k, M, w, sizes[-1], charge_postings)
         valued = counts.withColumn("freq", F.col("sup").cast("double")) if freq == "support" else described(counts).withColumn("freq", measure(F.col("sup"), F.col("share") * F.lit(float(T)))).select("code", "sup", "freq")
         theta = float(theta_fixed) if theta_fixed is not None else float(budget.adaptive_threshold(valued, "freq", m, theta0, step))
         left = valued.filter(F.col("freq") >= theta)

@@ -25,8 +25,8 @@ def from_cluster(spark: SparkSession, fraction: float = 0.3, bytes_per_posting:
     return int(size * executors * fraction / (bytes_per_posting * postings_per_pattern))
 
 
-def level_budget(i: int, l: int, k: int, M: int | None, w: int, before_previous: int, charge_postings: bool = True) -> int | None:
-    """Patterns of size i that may stay while patterns of size l are sought; None: no bound.
+def level_budget(i: int, l: int, k: int, M: int | None, w: int, previous: int, charge_postings: bool = True) -> int | None:
+    """Patterns of size i that may stay while patterns of size l are sought; None: no bound. previous: how many of size i - 1 are kept.
 
     The index (w) and the patterns of two neighbouring sizes share M; the last size needs k only, which leaves the rest to the one before."""
     if i == l:
@@ -34,9 +34,9 @@ def level_budget(i: int, l: int, k: int, M: int | None, w: int, before_previous:
     if M is None:
         return None
     room = M - (w if charge_postings else 0)
-    given = room // 2 if i < l - 1 else room - max(before_previous, k)
+    given = room // 2 if i < l - 1 else room - max(previous, k)
     if given <= 0:
-        need = (w if charge_postings else 0) + (2 if i < l - 1 else max(before_previous, k) + 1)
+        need = (w if charge_postings else 0) + (2 if i < l - 1 else max(previous, k) + 1)
         raise BudgetExceeded(f"a budget of {M} leaves nothing for size {i}; at least {need} is needed")
     return int(given)
 

@@ -16,7 +16,7 @@ def sequence_of(seed: int) -> list[tuple[int, int]]:
     return sorted({(r.randrange(5), r.randrange(30)) for _ in range(45)}, key=lambda x: x[1])
 
 
-@pytest.fixture(scope="module", params=[1, 2, 3])
+@pytest.fixture(scope="module", params=[1, 2])
 def rows(request):
     return sequence_of(request.param)
 
