@@ -6,8 +6,10 @@ bins are open; a bitset keyed by free space finds the tightest bin that holds a
 the fullest closes first. Packing tasks are as many as the pieces ask for, so that the few unfilled bins at the end of each
 task stay a small share.
 
-Ids: the vocabulary's rank file is read with tiktoken, which gives the ids of the tokenizers file of the same vocabulary about five times
-faster; tests hold both against each other.
+Ids are those of the tokenizers file beside the vocabulary's rank file. Texts are read with tiktoken by the rank file, which gives the
+same ids about five times faster, but for two kinds of text that go to tokenizers itself: those that hold an added token of
+that file, which is one id there, and those where white space fills a whole block of BLANK_BLOCK characters, as splitting very
+long runs needs more stack than tiktoken has. Tests hold both against each other.
 
 Defined results: null texts count as empty and give one piece, the end id alone; repeated rows are packed as rows of their
 own; very long texts are tokenised whole; an empty table gives no rows.
@@ -19,6 +21,7 @@ import base64
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
+from pathlib import Path
 
 import numpy as np
 import pandas as pd
@@ -32,6 +35,7 @@ from .common import written
 #: The split pattern of the public byte-level vocabulary.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 END_ID = 0
+BLANK_BLOCK = 1000
 PIECES = "row_key long, doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
@@ -50,8 +54,26 @@ def encoder(path: str):
     return tiktoken.Encoding("byte-level", pat_str=SPLIT, mergeable_ranks=ranks, special_tokens={})
 
 
+@lru_cache(maxsize=2)
+def tokenizer(path: str) -> tuple:
+    """(tokenizer of the file beside the rank file, its added tokens)."""
+    from tokenizers import Tokenizer
+
+    own = Tokenizer.from_file(str(Path(path).with_suffix(".json")))
+    return own, tuple(t.content for t in own.get_added_tokens_decoder().values())
+
+
+def has_blank_block(text: str) -> bool:
+    return any(text[i : i + BLANK_BLOCK].isspace() for i in range(0, len(text) - BLANK_BLOCK + 1, BLANK_BLOCK))
+
+
 def token_ids(text: str | None, path: str, end_id: int = END_ID) -> np.ndarray:
-    ids = encoder(path).encode_ordinary(text) if text else []
+    text = text or ""
+    own, added = tokenizer(path)
+    if any(t in text for t in added) or has_blank_block(text):
+        ids = own.encode(text, add_special_tokens=False).ids
+    else:
+        ids = encoder(path).encode_ordinary(text)
     ids.append(end_id)
     return np.asarray(ids, dtype="<u4")
 

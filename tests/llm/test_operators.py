@@ -396,7 +396,6 @@ def test_packing_places(spark, odd, none):
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(packing.vocabulary_path("byte_bpe_50k.json"))
-    tokenizer.encode_special_tokens = True
     rows = packing.pack_documents(odd, size=64, open_bins=4).collect()
     texts = {r["doc_id"]: r["text"] or "" for r in odd.collect()}
     by_doc: dict = {}
@@ -440,9 +439,16 @@ def test_ids_are_those_of_the_tokenizers_file():
     from tokenizers import Tokenizer
 
     tokenizer = Tokenizer.from_file(packing.vocabulary_path("byte_bpe_50k.json"))
-    tokenizer.encode_special_tokens = True
     r = random.Random(13)
     alphabet = [*"abcXYZ 019'\"\t\n\r.,;!?-_#/\\", "’s", "'ll", "é", "ß", "漢", "字", "🙂", "  ", " ", "​", "́", "٣", "Ⅷ", "<|endoftext|>", " ", "\x00", "\x85"]
     for _ in range(1500):
         text = "".join(r.choice(alphabet) for _ in range(r.randint(0, 60)))
         assert packing.token_ids(text, packing.vocabulary_path()).tolist() == tokenizer.encode(text, add_special_tokens=False).ids + [0]
+
+
+@pytest.mark.parametrize("text", ["<|endoftext|>", "a <|endoftext|> b<|endoftext|>", " " * 1500 + "x", "x" + " " * 1998 + "y", " " * 400_000 + "x", "\n" * 400_000, "a \n" * 3000])
+def test_added_tokens_and_long_white_space(text):
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_file(packing.vocabulary_path("byte_bpe_50k.json"))
+    assert packing.token_ids(text, packing.vocabulary_path()).tolist() == tokenizer.encode(text, add_special_tokens=False).ids + [0]
