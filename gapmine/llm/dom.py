@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import html as _html
 import re
+from collections import Counter
 from dataclasses import dataclass, field
 
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -26,7 +27,10 @@ _ENDS = {
 _IN_HEAD = frozenset("base basefont bgsound link meta noframes noscript script style template title head html".split())
 _CLOSES_P = BLOCK - {"body", "head", "html", "td", "th", "tr", "tbody", "thead", "tfoot", "caption", "option", "legend", "title"}
 _P_WALLS = frozenset({"button", "table", "td", "th", "object", "caption", "html"})
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*(?:>|\Z)|</[^>]*(?:>|\Z)", re.S)
+#: Attributes of a tag, up to its end. Quotes count only where a value begins; nothing is tried twice, so that a tag without an end costs one pass.
+_INSIDE = r"""(?:[\s/]++|[^\s/>][^\s/>=]*+(?:\s*+=\s*+(?:"[^"]*+"|'[^']*+'|[^\s>"'][^\s>]*+|(?=>)))?+)*+"""
+_TOKEN = re.compile(rf"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*+)({_INSIDE})>|<[!?][^>]*+(?:>|\Z)|</[^>]*+(?:>|\Z)", re.S)
+_REST = re.compile(r"<[!?/]")
 _ATTRIBUTE = re.compile(r"([^\s=\"'/>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 _WORDS = re.compile(r"[a-z]+")
 
@@ -83,27 +87,38 @@ def read(source: str | None, labelled: bool = False) -> Page:
         return page
     tag, parent, depth, segments = page.tag, page.parent, page.depth, page.segments
     stack, block, at, end = [0], 0, 0, len(source)
+    last = source.rfind(">") + 1  # no tag ends behind it
+    still = Counter()  # open elements by tag, so that a deep stack is searched only for what it holds
 
     def text_until(stop: int) -> None:
         if stop > at:
             segments.append((stack[-1], block, source[at:stop]))
 
+    def leave(k: int) -> None:
+        for element in stack[k:]:
+            still[tag[element]] -= 1
+        del stack[k:]
+
     def close(kinds: frozenset, walls: frozenset) -> None:
+        if not any(still[kind] for kind in kinds):
+            return
         for k in range(len(stack) - 1, 0, -1):
             name = tag[stack[k]]
             if name in kinds:
-                del stack[k:]
+                leave(k)
                 return
             if name in walls:
                 return
 
     p_only = frozenset({"p"})
     while at < end:
-        m = _TOKEN.search(source, at)
+        m = (_TOKEN if at < last else _REST).search(source, at)
         if m is None:
             text_until(end)
             break
         text_until(m.start())
+        if at >= last:
+            break
         at = m.end()
         name = m[2]
         if not name:
@@ -112,9 +127,9 @@ def read(source: str | None, labelled: bool = False) -> Page:
         if m[1]:  # an end tag
             if name in BLOCK:
                 block += 1
-            for k in range(len(stack) - 1, 0, -1):
+            for k in range(len(stack) - 1, 0, -1) if still[name] else ():
                 if tag[stack[k]] == name:
-                    del stack[k:]
+                    leave(k)
                     break
                 if name not in BLOCK and tag[stack[k]] in BLOCK:
                     break  # a stray end tag of an inline element
@@ -129,7 +144,7 @@ def read(source: str | None, labelled: bool = False) -> Page:
             if name in _ENDS:
                 close(*_ENDS[name])
         if tag[stack[-1]] == "head" and name not in _IN_HEAD:
-            stack.pop()
+            leave(len(stack) - 1)
         raw = m[3]
         bits, hidden, label = _attributes(raw, labelled) if raw and not raw.isspace() else (0, False, -1)
         tag.append(name)
@@ -147,10 +162,9 @@ def read(source: str | None, labelled: bool = False) -> Page:
             if stop:
                 gone = source.find(">", here)
                 at = end if gone < 0 else gone + 1
-        elif name not in VOID and not raw.endswith("/"):
+        elif name not in VOID and (name in BLOCK or not raw.endswith("/")):  # HTML ignores the slash of a block
             stack.append(len(tag) - 1)
-        elif name not in VOID and raw.endswith("/") and name in BLOCK:
-            stack.append(len(tag) - 1)  # HTML ignores the slash
+            still[name] += 1
     return page
 
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import random
+import time
 import zlib
 from collections import Counter
 
@@ -389,6 +390,24 @@ def test_components_of_a_long_path(spark):
     assert got == {**{i: 0 for i in range(61)}, 100: 100, 101: 100}
 
 
+def said_in(source: str) -> str:
+    return dom.text_of(page := dom.read(source), [True] * len(page.tag))
+
+
+def test_stray_quotes_do_not_swallow_text():
+    assert said_in('<p class="x"">one "two"</p><p>three</p>') == 'one "two" three'
+    assert said_in("<p title=don't>one</p><p>it's two</p>") == "one it's two"
+    assert said_in('<p title="a > b" data-x=\'>\'>one</p>') == "one"
+    assert said_in("<p>one</p>2 < 3 <b") == "one 2 < 3 <b" and said_in("<p>one</p>two</ three") == "one two"
+
+
+@pytest.mark.parametrize("source", ["<div>" * 50_000 + "x", "<div>" * 20_000 + "</section>" * 50_000 + "x", "x" + "<a " * 50_000, "x<a b='" * 20_000])
+def test_broken_pages_are_read_in_one_pass(source):
+    began = time.time()
+    assert said_in(source).startswith("x")
+    assert time.time() - began < 20
+
+
 # --- packing ---
 
 
