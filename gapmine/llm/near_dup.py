@@ -1,7 +1,8 @@
 """Near-duplicate detection with HyperMinHash sketches, banding and exact confirmation.
 
-1. Each text becomes the set of its hashed word shingles. Rows with equal sets form a class; its smallest id represents it, so
-   groups of exact copies, however large, cost one representative.
+1. Rows are stored with a number of their own; links, labels and drops go by it, never by the id, which may repeat or be null.
+   Each text becomes the set of its hashed word shingles. Rows with equal sets form a class; the row with the smallest id
+   represents it, so groups of exact copies, however large, cost one representative.
 2. The sketch splits the hashes over buckets and keeps, per bucket, the leading-zero count and the first mantissa bits of the
    smallest hash: 16 bits. Empty buckets borrow from others by a fixed probing order, for short texts.
 3. Bands of registers are hashed; representatives that share a band meet in a bucket.
@@ -14,8 +15,8 @@ Shingles are compared by 64-bit hashes of 64-bit word hashes. A pair at the thre
 about (1 - t^rows)^bands: 2e-9 at 0.85 and 3e-6 at 0.8 with 42 bands of 6.
 
 Defined results: null and empty texts have no shingles and are linked with nothing; texts with fewer words than a shingle
-count as one shingle; repeated rows are copies of each other; null ids are reported with a null component unless a copy has an id; an
-empty table gives an empty result.
+count as one shingle; repeated rows are copies of each other; rows of one id with different texts are judged apart; rows with a null id
+are reported with a null component unless a copy has an id; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -39,6 +40,7 @@ BANDS, ROWS = 42, 6
 ROUNDS = ((0, 1), (1, 6), (6, BANDS))
 CHUNK_DOCS, CHUNK_SHINGLES = 512, 2_000_000
 BROADCAST_IDS = 1_000_000
+ROW = "near_dup_row"
 _P1, _P2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
@@ -129,21 +131,23 @@ def estimated(a: np.ndarray, b: np.ndarray) -> tuple[float, int]:
 
 
 def signatures(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
+    """docs, numbered by ROW -> (row, doc_id, n_shingles, digest, bands)."""
+
     def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingle = Shingler(words)
         for batch in batches:
             sizes, digests, keys = [], [], []
-            for text in batch.column(1):
+            for text in batch.column(2):
                 own = shingle(text.as_py())
                 sizes.append(len(own))
                 digests.append(xxhash.xxh3_128_digest(own.tobytes()) if len(own) else None)
                 keys.append(band_keys(registers(own)) if len(own) else np.empty(0, "int64"))
             ends = np.concatenate(([0], np.cumsum([len(k) for k in keys]))).astype("int32")
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(keys) if keys else np.empty(0, "int64")))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists], names=["doc_id", "n_shingles", "digest", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists], names=["row", "doc_id", "n_shingles", "digest", "bands"])
 
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
-    return rows.mapInArrow(signed, "doc_id long, n_shingles long, digest binary, bands array<long>")
+    rows = docs.select(F.col(ROW).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
+    return rows.mapInArrow(signed, "row long, doc_id long, n_shingles long, digest binary, bands array<long>")
 
 
 class _Groups:
@@ -252,37 +256,44 @@ def _only(docs: DataFrame, ids: DataFrame, id_col: str, how: str) -> DataFrame:
     return docs.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, id_col, how)
 
 
-def near_duplicates(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per row of docs: doc_id, n_shingles, component_id (smallest id reachable), kept (doc_id = component_id)."""
+def _numbered(docs: DataFrame) -> DataFrame:
+    """docs stored with a number of each row, so that every later read sees the same one."""
+    return written(docs.withColumn(ROW, F.monotonically_increasing_id()), "rows")
+
+
+def _judged(docs: DataFrame, words: int, percent: int, id_col: str, text_col: str) -> DataFrame:
+    """(row, doc_id, n_shingles, component_id, kept) of numbered docs."""
     signed = written(signatures(docs, words, id_col, text_col), "signatures")
-    classes = written(signed.filter("digest is not null").groupBy("digest").agg(F.min("doc_id").alias("rep")), "classes")
-    banded = signed.select(F.col("doc_id").alias("rep"), "n_shingles", "digest", "bands").join(classes, ["digest", "rep"], "left_semi")
-    banded = banded.dropDuplicates(["rep"]) if (repeated := _repeats(signed)) else banded
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))
+    classes = written(signed.filter("digest is not null").groupBy("digest").agg(first.alias("first")).withColumn("rep", F.col("first.row")), "classes")
+    banded = signed.select(F.col("row").alias("rep"), "n_shingles", "digest", "bands").join(classes, ["digest", "rep"], "left_semi")
     rows = banded.select("rep", "n_shingles", F.posexplode("bands").alias("band", "key")).repartition("key")
     met = rows.groupBy("key").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).filter("a <> b").select("key")
     buckets = written(rows.join(met, "key").select("band", "key", "rep", "n_shingles"), "buckets")
     labels = written(buckets.select("rep").distinct().withColumn("comp", F.col("rep")), "labels")
-    plain = docs.select(F.col(id_col).cast("long").alias("rep"), F.col(text_col).cast("binary").alias("text"))
-    texts = _only(plain, labels.select("rep"), "rep", "left_semi")
-    texts = written(texts.dropDuplicates(["rep"]) if repeated else texts, "texts")
+    plain = docs.select(F.col(ROW).alias("rep"), F.col(text_col).cast("binary").alias("text"))
+    texts = written(_only(plain, labels.select("rep"), "rep", "left_semi"), "texts")
     for lo, hi in ROUNDS:
         links = _round(buckets.filter((F.col("band") >= lo) & (F.col("band") < hi)), labels, texts, words, percent)
         joined = components(links)
         moved = labels.join(joined, labels["comp"] == joined["node"], "left")
         labels = written(moved.select("rep", F.coalesce("component", "comp").alias("comp")), "labels")
-    out = signed.select("doc_id", "n_shingles", "digest").join(classes, "digest", "left").join(labels, "rep", "left")
-    component = F.coalesce("comp", "rep", "doc_id")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    # each class with the first row of its component, by id
+    reached = classes.join(labels, "rep", "left").select("digest", "first", F.coalesce("comp", "rep").alias("comp"))
+    best = reached.groupBy("comp").agg(F.min("first").alias("best"))
+    known = reached.join(best, "comp").select("digest", "best")
+    out = signed.select("row", "doc_id", "n_shingles", "digest").join(known, "digest", "left")
+    alone = F.col("digest").isNull()
+    return out.select("row", "doc_id", "n_shingles", F.when(alone, F.col("doc_id")).otherwise(F.col("best.doc_id")).alias("component_id"), (alone | (F.col("row") == F.col("best.row"))).alias("kept"))
 
 
-def _repeats(signed: DataFrame) -> bool:
-    """Whether an id stands in several rows."""
-    return not signed.groupBy("doc_id").count().filter("count > 1").isEmpty()
+def near_duplicates(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per row of docs: doc_id, n_shingles, component_id (smallest id reachable), kept (one row of each component, with that id)."""
+    return _judged(_numbered(docs.select(id_col, text_col)), words, percent, id_col, text_col).drop("row")
 
 
 def drop_near_duplicates(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with one row of each group of near-duplicates, the one with the smallest id."""
-    found = near_duplicates(docs, words=words, percent=percent, id_col=id_col, text_col=text_col)
-    stored = written(found.select(F.col("doc_id").alias(id_col), "kept"), "kept")
-    stay = _only(docs, stored.filter(~F.col("kept")).select(id_col).distinct(), id_col, "left_anti")
-    return stay.dropDuplicates([id_col]) if not stored.groupBy(id_col).count().filter("count > 1").isEmpty() else stay
+    rows = _numbered(docs)
+    gone = written(_judged(rows, words, percent, id_col, text_col).filter(~F.col("kept")).select(F.col("row").alias(ROW)), "gone")
+    return _only(rows, gone, ROW, "left_anti").drop(ROW)

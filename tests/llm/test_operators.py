@@ -384,6 +384,20 @@ def test_near_duplicates_of_odd_rows(odd, none):
     assert near_dup.near_duplicates(none).count() == 0
 
 
+def test_rows_that_share_an_id_are_judged_apart(spark):
+    r = random.Random(12)
+    a, b, c, d = (prose(r, 60) for _ in range(4))
+    rows = [(None, a), (None, b), (None, b + " tail"), (5, c), (5, d), (8, c), (9, d + " tail"), (6, ""), (6, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = near_dup.drop_near_duplicates(docs).collect()
+    assert sorted(str((x["doc_id"], x["text"])) for x in kept if x["text"] not in (b, b + " tail")) == sorted(str(x) for x in [(None, a), (5, c), (5, d), (6, ""), (6, None)])
+    assert sum(x["text"] in (b, b + " tail") for x in kept) == 1
+    found = near_dup.near_duplicates(docs).collect()
+    assert len(found) == len(rows) and sum(x["kept"] for x in found) == 6
+    assert all(x["component_id"] == 5 and not x["kept"] for x in found if x["doc_id"] in (8, 9))
+
+
+
 def test_components_of_a_long_path(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(0, 60)] + [(100, 101), (5, 5)], "u long, v long")
     got = {r["node"]: r["component"] for r in components.components(edges).collect()}
