@@ -1,7 +1,7 @@
 """URL filters: explicit rules first, then association rules mined from labelled URLs. DataFrame and SQL functions only.
 
 FP-growth mines the token combinations of labelled URLs together with a `block` item. Rules {tokens} -> block that pass the
-support, confidence and length bounds form an inverted index from each rule's key token (its rarest) to the rule. URLs are
+count and confidence bounds, of any length, form an inverted index from each rule's key token (its rarest) to the rule. URLs are
 reduced to distinct token sets; only rules whose key token occurs are tried on a set, then checked on the whole set.
 
 Defined results: a null url or one without `://` has an empty host and path, no tokens, and is allowed; null labels and labels
@@ -61,16 +61,17 @@ def labelled_urls(pages: DataFrame, labels: DataFrame) -> DataFrame:
     return known.join(wanted, "page_id").select("tokens", "blocked")
 
 
-def mine_rules(labelled: DataFrame, min_support: float = 0.02, min_confidence: float = 0.5, min_count: int = 10, max_tokens: int = 3) -> DataFrame:
-    """(antecedent array<string>, support, confidence): sets of up to max_tokens tokens that say block."""
+def mine_rules(labelled: DataFrame, min_confidence: float = 0.5, min_count: int = 10) -> DataFrame:
+    """(antecedent array<string>, support, confidence): sets of tokens that say block, on min_count blocked URLs at least, however large the table."""
     schema = "antecedent array<string>, support double, confidence double"
     total = labelled.count()
     if total == 0:
         return labelled.sparkSession.createDataFrame([], schema)
     items = labelled.select(F.when(F.col("blocked") == 1, F.concat("tokens", F.array(F.lit(BLOCK)))).otherwise(F.col("tokens")).alias("items"))
-    least = min(1.0, max(min_support, min_count / total))
+    # half a row less: the floor is rounded up to rows again, and a quotient may come out a little too large
+    least = min(1.0, (min_count - 0.5) / total)
     model = FPGrowth(itemsCol="items", minSupport=least, minConfidence=min_confidence).fit(items)
-    rules = model.associationRules.filter((F.size("consequent") == 1) & (F.col("consequent")[0] == BLOCK) & (F.size("antecedent") <= max_tokens))
+    rules = model.associationRules.filter((F.size("consequent") == 1) & (F.col("consequent")[0] == BLOCK))
     return rules.select(F.sort_array("antecedent").alias("antecedent"), "support", "confidence")
 
 

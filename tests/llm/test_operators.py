@@ -138,6 +138,18 @@ def test_mined_rules_block(spark):
     assert all((got[i] == "block") == (i % 3 == 0) for i in range(300))
 
 
+def test_rules_need_a_count_not_a_share(spark):
+    parts = ["a", "b", "c", "d"]
+    sets = [[p for p in parts if p != gone] for gone in parts]
+    rows = [f"https://{'spam' if i % 100 == 0 else 'fine'}.example.org/{'x' if i % 100 == 0 else 'y'}/{i}" for i in range(1200)]
+    rows += [f"https://long.example.com/{'/'.join(s)}/{i}" for s in sets for i in range(12)] + [f"https://long.example.com/a/b/c/d/{i}" for i in range(12)]
+    bad = {i for i in range(1200) if i % 100 == 0} | set(range(len(rows) - 12, len(rows)))
+    pages = spark.createDataFrame(list(enumerate(rows)), "page_id long, url string")
+    labels = spark.createDataFrame([(i, 1, int(i in bad)) for i in range(len(rows))], "doc_id long, quality int, toxic int")
+    got = {r["page_id"]: r["verdict"] for r in url_rules.judge(pages, labels, [], min_confidence=0.9).collect()}
+    assert {i for i, v in got.items() if v == "block"} == bad
+
+
 # --- class language model ---
 
 
