@@ -1,13 +1,17 @@
 """Brown class-based bigram language model with exchange clustering.
 
-All training words are counted. Items of the clustering are the `clustered` most frequent words, one item per surface bucket (ending of
+All training words are counted. The first items of the clustering are the `core` most frequent words, one item per surface bucket (ending of
 the word, punctuation) for all the rest, and the end of a text; item bigrams are counted over all training texts. Exchange clustering moves
-items between classes while the class-bigram likelihood grows. A word's probability is that of its class after the class before
+items between classes while the class-bigram likelihood grows. Then every other word that occurs `least` times leaves its bucket: it is
+an item of its own with a row of sparse bigrams. These words are exchanged in sweeps, against the class bigrams at the beginning
+of the sweep, half of the words each time; a sweep that doesn't raise the likelihood ends the exchange and is taken back. Words that
+occur less often, or never, keep the class of their bucket: a neighbour or two say nothing that held-out texts bear out. A word's probability is that of its class after the class before
 it, smoothed by class frequency, times its share of the class; half a count per word, and one for all unseen words of a
 class, smooth the shares, so they add up to one.
 
 The `broadcast_words` most frequent words go to the scoring tasks with their counts, a bound set by that parameter. All other words of the
-texts meet the table of counts in a join by word; none of these words is frequent, so no key is hot.
+texts meet the table of counts in a join by word; none of these words is frequent, so no key is hot. The classes of all words are
+broadcast as one byte a word, the one thing that grows with the vocabulary.
 
 Defined results: null and empty texts are scored as the end alone; repeated rows are scored one by one; without training texts each
 token has probability one half over one half in the base, and classes are uniform; an empty table gives an empty result.
@@ -23,7 +27,7 @@ from dataclasses import dataclass
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import written
@@ -134,6 +138,238 @@ def count_bigrams(texts: DataFrame, items) -> DataFrame:
     return texts.select("text").mapInArrow(counted, "a int, row binary").groupBy("a").applyInPandas(merged, "a int, row binary")
 
 
+def numbered_words(counts: DataFrame, items: Items) -> DataFrame:
+    """counts -> stored (word, c, id): ids 0.. of the words in items, then those of all others, without gaps; the end is left out."""
+    known = items.number
+    own = counts.sparkSession.sparkContext.broadcast(known)
+
+    def others(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = own.value
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([held.get(w) for w in batch.column(0).to_pylist()], pa.int64())], names=["word", "c", "id"])
+
+    found = written(counts.filter(F.length("word") > 0).mapInArrow(others, "word binary, c long, id long").withColumn("part", F.spark_partition_id()).withColumn("at", F.monotonically_increasing_id()), "numbered")
+    rest = found.filter("id is null")
+    sizes = dict(rest.groupBy("part").count().collect())
+    starts, total = [], len(known)
+    for part in sorted(sizes):
+        starts.append((part, total))
+        total += sizes[part]
+    place = F.row_number().over(Window.partitionBy("part").orderBy("at")) - 1
+    start = counts.sparkSession.createDataFrame(starts, "part int, start long")
+    numbered = rest.withColumn("place", place).join(F.broadcast(start), "part").select("word", "c", (F.col("start") + F.col("place")).cast("int").alias("id"))
+    return written(numbered.unionByName(found.filter("id is not null").select("word", "c", F.col("id").cast("int"))), "words")
+
+
+def encoded(texts: DataFrame, shared, words: DataFrame, keep: list[str]) -> DataFrame:
+    """texts (columns `keep`, text binary) -> row_key, keep, line, places, ids: line has 32-bit word ids as bytes, -1 - bucket at the words
+    that aren't among the known ones; of these, the training words come with their places and ids. shared: a broadcast Items."""
+    numbered = texts.select(F.monotonically_increasing_id().alias("row_key"), *keep, "text")
+    width = len(keep) + 1
+    names = ["row_key", *keep, "line", "word", "place"]
+
+    def scanned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own: Items = shared.value
+        for batch in batches:
+            lines, keys, rare, places = [], [], [], []
+            for key, text in zip(batch.column(0).to_pylist(), batch.column(width)):
+                tokens = tokens_of(text.as_py())
+                numbers, other, found = own.read(tokens)
+                line = numbers.astype("int32")
+                line[other] = -1 - (found[other] - own.first)
+                lines.append(line.tobytes())
+                by_word: dict[bytes, list[int]] = {}
+                for i in other.tolist():
+                    by_word.setdefault(tokens[i], []).append(i)
+                for word, at in by_word.items():
+                    keys.append(key)
+                    rare.append(word)
+                    places.append(np.array(at, "int32").tobytes())
+            n, more = batch.num_rows, len(keys)
+            first = [pa.concat_arrays([batch.column(i), pa.nulls(more, batch.column(i).type)]) for i in range(1, width)]
+            rest = [pa.array(lines + [None] * more, pa.binary()), pa.array([None] * n + rare, pa.binary()), pa.array([None] * n + places, pa.binary())]
+            yield pa.RecordBatch.from_arrays([pa.concat_arrays([batch.column(0), pa.array(keys, pa.int64())]), *first, *rest], names=names)
+
+    kinds = dict(texts.dtypes)
+    schema = ", ".join(["row_key long", *(f"`{c}` {kinds[c]}" for c in keep), "line binary, word binary, place binary"])
+    scan = written(numbered.mapInArrow(scanned, schema), "scan")
+    rest = scan.filter("word is not null").select("row_key", "word", "place").join(words, "word")
+    times = F.length("place") / 4
+    rest = rest.groupBy("row_key").agg(F.collect_list(F.struct("id", "place")).alias("rare"), F.sum(times).cast("long").alias("n_rest"), F.sum(times * (F.log10(F.col("c") + 0.5) - F.lit(float(np.log10(0.5))))).alias("log_rest"))
+    return scan.filter("word is null").select("row_key", *keep, "line").join(rest, "row_key", "left")
+
+
+def lines_of(batch: pa.RecordBatch, line: int, rare: int) -> Iterator[np.ndarray]:
+    """Word ids of each encoded row of a batch, -1 - bucket for words that no training text has."""
+    for text, found in zip(batch.column(line), batch.column(rare)):
+        ids = np.frombuffer(text.as_py(), "int32").copy()
+        for r in found.as_py() or ():
+            ids[np.frombuffer(r["place"], "int32")] = r["id"]
+        yield ids
+
+
+#: Words that one block of the neighbours' table holds at most, and neighbours from which a block is closed.
+BLOCK_WORDS, BLOCK_ROWS = 8192, 500_000
+
+
+def neighbours(lines: DataFrame, core: int, end: int) -> DataFrame:
+    """Encoded training texts -> stored blocks (w, other, n) of 32 bit numbers as bytes, by w: how often word w, beyond the core, stands before
+    `other` (2 * other) or after it (2 * other + 1). All rows of a word are in one block. end: the id of the end."""
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        waiting, many = [], 0
+
+        def out() -> pa.RecordBatch:
+            pairs, n = np.unique(np.concatenate(waiting), return_counts=True)
+            a, b = pairs >> 32, pairs & 0xFFFFFFFF
+            before, after = (a >= core) & (a != end), (b >= core) & (b != end)
+            w, other = np.concatenate((a[before], b[after])), np.concatenate((b[before] * 2, a[after] * 2 + 1))
+            return pa.RecordBatch.from_arrays([pa.array(w), pa.array(other), pa.array(np.concatenate((n[before], n[after])))], names=["w", "other", "n"])
+
+        for batch in batches:
+            for ids in lines_of(batch, 0, 1):
+                line = np.concatenate(([end], ids.astype("int64"), [end]))
+                waiting.append(line[:-1] << 32 | line[1:])
+                many += len(line)
+                if many > 2_000_000:
+                    yield out()
+                    waiting, many = [], 0
+        if waiting:
+            yield out()
+
+    def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [np.empty(0, "int64")] * 3
+
+        def out(parts) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([p.astype(t).tobytes()], pa.binary()) for p, t in zip(parts, ("int32", "uint32", "int32"))], names=["w", "other", "n"])
+
+        for batch in batches:
+            held = [np.concatenate((h, c.to_numpy())) for h, c in zip(held, batch.columns)]
+            if len(held[0]) > BLOCK_ROWS:
+                cut = int(np.searchsorted(held[0], held[0][-1]))
+                if cut:
+                    yield out([h[:cut] for h in held])
+                    held = [h[cut:] for h in held]
+        if len(held[0]):
+            yield out(held)
+
+    rows = lines.select("line", "rare").mapInArrow(counted, "w long, other long, n long")
+    dealt = rows.repartition("w").groupBy("w", "other").agg(F.sum("n").alias("n")).sortWithinPartitions("w")
+    return written(dealt.mapInArrow(packed, "w binary, other binary, n binary"), "neighbours")
+
+
+def _log_terms(x: np.ndarray) -> np.ndarray:
+    return x * np.log(np.maximum(x, 1e-300))
+
+
+def likelihood(between: np.ndarray) -> float:
+    """The part of the class-bigram log likelihood that depends on the classes."""
+    return float(_log_terms(between).sum() - _log_terms(between.sum(axis=0)).sum() - _log_terms(between.sum(axis=1)).sum())
+
+
+def _profiles(row, of: np.ndarray, classes: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Of a block: (words, classes after each, classes before each), some thousand words at a time."""
+    w, other, n = (np.frombuffer(row[c], t) for c, t in (("w", "int32"), ("other", "uint32"), ("n", "int32")))
+    words, at = np.unique(w, return_inverse=True)
+    starts = np.append(np.searchsorted(w, words), len(w))
+    key = at * (2 * classes) + (other & 1) * classes + of[other >> 1]
+    for lo in range(0, len(words), BLOCK_WORDS):
+        hi = min(lo + BLOCK_WORDS, len(words))
+        part = slice(starts[lo], starts[hi])
+        table = np.bincount(key[part] - lo * 2 * classes, n[part], (hi - lo) * 2 * classes).reshape(hi - lo, 2, classes)
+        yield words[lo:hi], table[:, 0], table[:, 1]
+
+
+def moved(out_to: np.ndarray, in_from: np.ndarray, k: np.ndarray, between: np.ndarray) -> np.ndarray:
+    """The best class of each word, the other words staying where they are. out_to, in_from: words x classes; k: the classes now.
+
+    The likelihood with a word is compared to that without it, class by class; its share in the rows and columns of other classes is not taken off."""
+    classes, lines = len(between), np.arange(len(k))
+    gain = np.zeros((len(k), classes))
+    for counts, table in ((out_to, between), (in_from, between.T)):
+        base = _log_terms(table)
+        for i, c in zip(*_by_count(counts)):
+            n = counts[i[0], c[0]]
+            # by class of the neighbour: what n more there bring to each class
+            step = np.ascontiguousarray((_log_terms(table + n) - base).T)
+            starts = np.flatnonzero(np.diff(i, prepend=-1))
+            gain[i[starts]] += np.add.reduceat(step[c], starts)
+            here = table[k[i], c]
+            more = 2 * _log_terms(here) - _log_terms(np.maximum(here - n, 0)) - _log_terms(here + n)
+            gain[lines, k] += np.bincount(i, more, len(k))
+    for counts, total in ((out_to.sum(axis=1), between.sum(axis=1)), (in_from.sum(axis=1), between.sum(axis=0))):
+        with_it = _log_terms(total[None, :] + counts[:, None]) - _log_terms(total)[None, :]
+        with_it[lines, k] = _log_terms(total[k]) - _log_terms(np.maximum(total[k] - counts, 0))
+        gain -= with_it
+    gain[:, 0] = -np.inf
+    best = gain.argmax(axis=1)
+    return np.where(gain[lines, best] > gain[lines, k] + 1e-9, best, k)
+
+
+def _by_count(counts: np.ndarray) -> tuple[list, list]:
+    """(lines, columns) of the entries of a table that isn't zero, by equal values."""
+    i, c = np.nonzero(counts)
+    value = counts[i, c]
+    order = np.argsort(value, kind="stable")
+    cuts = np.flatnonzero(np.diff(value[order])) + 1
+    return np.split(i[order], cuts) if len(i) else [], np.split(c[order], cuts) if len(i) else []
+
+
+def exchange_all(table: DataFrame, of: np.ndarray, between: np.ndarray, fixed: np.ndarray, core: int, end: int, least: int, sweeps: int = 4) -> tuple[np.ndarray, np.ndarray]:
+    """(classes of all words and the end, class bigrams) after exchanging the words beyond the core that occur `least` times. table: from neighbours(); of: the classes
+    at the start, one byte a word; between: their class bigrams; fixed: the part of it between core words and the end."""
+    context, classes = table.sparkSession.sparkContext, len(between)
+
+    def swept(of: np.ndarray, between: np.ndarray, half: int) -> np.ndarray:
+        shared = context.broadcast((of, between))
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            own, now = shared.value
+            for batch in batches:
+                for row in batch.to_pylist():
+                    for words, out_to, in_from in _profiles(row, own, classes):
+                        # each occurrence has one word or the end after it
+                        turn = (words % 2 == half) & (out_to.sum(axis=1) >= least)
+                        words, to = words[turn], moved(out_to[turn], in_from[turn], own[words[turn]].astype("int64"), now)
+                        other = to != own[words]
+                        yield pa.RecordBatch.from_arrays([pa.array([words[other].tobytes()], pa.binary()), pa.array([to[other].astype("uint8").tobytes()], pa.binary())], names=["w", "k"])
+
+        new = of.copy()
+        for r in table.mapInArrow(run, "w binary, k binary").toLocalIterator():
+            new[np.frombuffer(r["w"], "int32")] = np.frombuffer(r["k"], "uint8")
+        shared.unpersist()
+        return new
+
+    def bigrams_of(of: np.ndarray) -> np.ndarray:
+        shared = context.broadcast(of)
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            own, total = shared.value, np.zeros((classes, classes))
+            for batch in batches:
+                for row in batch.to_pylist():
+                    w, other, n = (np.frombuffer(row[c], t) for c, t in (("w", "int32"), ("other", "uint32"), ("n", "int32")))
+                    to, after = other >> 1, (other & 1).astype(bool)
+                    # a pair of two such words has two rows: the one of its first word counts
+                    use = ~after | (to < core) | (to == end)
+                    a, b = np.where(after, own[to], own[w])[use].astype("int64"), np.where(after, own[w], own[to])[use].astype("int64")
+                    total += np.bincount(a * classes + b, n[use], classes * classes).reshape(classes, classes)
+            yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], names=["total"])
+
+        found = fixed.copy()
+        for r in table.mapInArrow(run, "total binary").toLocalIterator():
+            found += np.frombuffer(r["total"], "float64").reshape(classes, classes)
+        shared.unpersist()
+        return found
+
+    for sweep in range(sweeps):
+        tried = swept(of, between, sweep % 2)
+        after = bigrams_of(tried)
+        if likelihood(after) <= likelihood(between):
+            break
+        of, between = tried, after
+    return of, between
+
+
 def exchange(bigrams: np.ndarray, classes: int, sweeps: int = 6) -> np.ndarray:
     """Class of each item, the last item (the end) alone in class 0. bigrams: items x items counts."""
     n = len(bigrams)
@@ -205,6 +441,7 @@ class ClassModel:
     end_count: int
     tokens: int
     words: int
+    word_class: np.ndarray | None = None  # by word id, the end last; None where words share the classes of their items
 
 
 def most_frequent(counts: DataFrame, most: int) -> pd.DataFrame:
@@ -223,13 +460,16 @@ def most_frequent(counts: DataFrame, most: int) -> pd.DataFrame:
     return found.sort_values(["c", "word"], ascending=[False, True], ignore_index=True)
 
 
-def fit(texts: DataFrame, *, clustered: int = 1000, buckets: int = 256, classes: int = 64, broadcast_words: int = 131_072, prior: float = 5.0) -> tuple[ClassModel, DataFrame]:
-    """(model, counts table). texts: the training texts, as column text binary."""
+def fit(texts: DataFrame, *, clustered: int | None = None, core: int = 1000, least: int = 2, buckets: int = 256, classes: int = 64, broadcast_words: int = 131_072, prior: float = 5.0) -> tuple[ClassModel, DataFrame]:
+    """(model, counts table). texts: the training texts, as column text binary. clustered: so many of the most frequent words are exchanged
+    and all others have the class of their bucket; by default every word that occurs `least` times is exchanged, the first `core` of them before the rest."""
+    if classes > 256:
+        raise ValueError(f"{classes} classes; at most 256")
     spark = texts.sparkSession
     counts = written(count_words(texts), "counts")
     tokens, words, end_count = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*"), F.coalesce(F.sum(F.when(F.length("word") == 0, F.col("c"))), F.lit(0))).first()
     frequent = most_frequent(counts, broadcast_words)
-    items = Items(frequent["word"].tolist(), clustered, buckets)
+    items = Items(frequent["word"].tolist(), core if clustered is None else clustered, buckets)
     shared = spark.sparkContext.broadcast(items)
     bigrams = np.zeros((items.size, items.size))
     for r in count_bigrams(texts, shared).toLocalIterator():
@@ -238,6 +478,15 @@ def fit(texts: DataFrame, *, clustered: int = 1000, buckets: int = 256, classes:
     member = np.zeros((items.size, classes))
     member[np.arange(items.size), class_of] = 1
     between = member.T @ bigrams @ member
+    word_class, table = None, counts
+    if clustered is None:
+        table = numbered_words(counts, items)
+        end = table.count()
+        inner = np.append(np.arange(items.first), items.end)
+        fixed = member[inner].T @ bigrams[np.ix_(inner, inner)] @ member[inner]
+        of = _first_classes(table, shared, class_of, end)
+        lines = encoded(texts.select("text"), shared, table, [])
+        word_class, between = exchange_all(neighbours(lines, items.first, end), of, between, fixed, items.first, end, least)
     share = (between.sum(axis=0) + 1) / (between.sum() + classes)
     log_next = np.log10((between + prior * share[None, :]) / (between.sum(axis=1)[:, None] + prior))
 
@@ -252,21 +501,90 @@ def fit(texts: DataFrame, *, clustered: int = 1000, buckets: int = 256, classes:
             np.add.at(v, found, 1)
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(own.size, dtype="int32")), pa.array(n), pa.array(v)], names=["item", "n", "v"])
 
-    weights = counts.filter(F.length("word") > 0).select("word", "c").mapInArrow(weighed, "item int, n long, v long").groupBy("item").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).toPandas()
     room = np.zeros(classes)
-    np.add.at(room, class_of[weights["item"].to_numpy("int64")], weights["n"].to_numpy() + 0.5 * weights["v"].to_numpy())
+    if clustered is None:
+        room += _room(table, word_class, classes)
+    else:
+        weights = counts.filter(F.length("word") > 0).select("word", "c").mapInArrow(weighed, "item int, n long, v long").groupBy("item").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).toPandas()
+        np.add.at(room, class_of[weights["item"].to_numpy("int64")], weights["n"].to_numpy() + 0.5 * weights["v"].to_numpy())
     open_classes = np.zeros(classes, bool)
+    # where unseen words may go
     open_classes[class_of[items.first : items.end]] = True
     open_classes[0] = end_count == 0
     room += np.where(open_classes, 0.5, 0.0)
     room[0] += end_count + 0.5 * (end_count > 0)
     log_room = np.log10(np.where(room > 0, room, 1.0))
     log_count = np.log10(frequent["c"].to_numpy("float64") + 0.5)
-    return ClassModel(items, class_of, log_next, log_room, log_count, int(end_count), int(tokens), int(words)), counts
+    return ClassModel(items, class_of, log_next, log_room, log_count, int(end_count), int(tokens), int(words), word_class), table
+
+
+def _first_classes(words: DataFrame, shared, class_of: np.ndarray, end: int) -> np.ndarray:
+    """The class of each word's item, by word id, and 0 for the end. words: from numbered_words(); shared: a broadcast Items."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own: Items = shared.value
+        for batch in batches:
+            found = own.read(batch.column(0).to_pylist())[2]
+            yield pa.RecordBatch.from_arrays([pa.array([batch.column(1).to_numpy().tobytes()], pa.binary()), pa.array([class_of[found].astype("uint8").tobytes()], pa.binary())], names=["id", "k"])
+
+    of = np.zeros(end + 1, "uint8")
+    for r in words.select("word", "id").mapInArrow(run, "id binary, k binary").toLocalIterator():
+        of[np.frombuffer(r["id"], "int32")] = np.frombuffer(r["k"], "uint8")
+    return of
+
+
+def _room(words: DataFrame, of: np.ndarray, classes: int) -> np.ndarray:
+    """By class: the counts of its words, and half a count for each."""
+    shared = words.sparkSession.sparkContext.broadcast(of)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(classes)
+        for batch in batches:
+            total += np.bincount(shared.value[batch.column(0).to_numpy()], batch.column(1).to_numpy() + 0.5, classes)
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(classes)), pa.array(total)], names=["k", "n"])
+
+    found = np.zeros(classes)
+    for r in words.select("id", "c").mapInArrow(run, "k long, n double").groupBy("k").agg(F.sum("n").alias("n")).collect():
+        found[r["k"]] = r["n"]
+    return found
+
+
+def _score_all(docs: DataFrame, model: ClassModel, words: DataFrame, keep: list[str], text_col: str) -> DataFrame:
+    """score() for a model in which each word has its own class."""
+    context = docs.sparkSession.sparkContext
+    shared, items = context.broadcast(model), context.broadcast(model.items)
+    lines = encoded(docs.select(*keep, F.col(text_col).cast("binary").alias("text")), items, words, keep)
+    width, names = len(keep), [*keep, "n_tokens", "n_known", "logs", "by_class"]
+
+    def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = shared.value
+        first, top, half = own.items.first, len(own.log_count), float(np.log10(0.5))
+        end_log, end_known = float(np.log10(own.end_count + 0.5)), int(own.end_count > 0)
+        for batch in batches:
+            rows = []
+            for ids, n_rest, log_rest in zip(lines_of(batch, width, width + 1), batch.column(width + 2).to_pylist(), batch.column(width + 3).to_pylist()):
+                seen = ids >= 0
+                line = np.zeros(len(ids) + 2, "int64")
+                line[1:-1][seen] = own.word_class[ids[seen]]
+                line[1:-1][~seen] = own.class_of[first - 1 - ids[~seen]]
+                known = ids[seen & (ids < top)]
+                # words beyond the broadcast ones have what they add to half a count in log_rest
+                logs = float(own.log_count[known].sum()) + half * (len(ids) - len(known)) + (log_rest or 0.0) + end_log
+                rows.append((len(ids) + 1, len(known) + end_known + (n_rest or 0), logs, float(own.log_next[line[:-1], line[1:]].sum() - own.log_room[line[1:]].sum())))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:width], *(pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.float64())))], names=names)
+
+    kinds = dict(docs.dtypes)
+    schema = ", ".join([*(f"`{c}` {kinds[c]}" for c in keep), "n_tokens long, n_known long, logs double, by_class double"])
+    found = lines.select(*keep, "line", "rare", "n_rest", "log_rest").mapInArrow(scored, schema)
+    room = float(np.log10(model.tokens + 0.5 * (model.words + 1)))
+    total = F.col("logs") + F.col("by_class")
+    return found.select(*keep, "n_tokens", "n_known", F.lit(model.tokens).cast("long").alias("train_tokens"), (F.col("logs") - F.col("n_tokens") * room).alias("base_score"), total.alias("score"), F.pow(F.lit(10.0), -total / F.col("n_tokens")).alias("perplexity"))
 
 
 def score(docs: DataFrame, model: ClassModel, counts: DataFrame, *, keep: list[str], text_col: str = "text") -> DataFrame:
     """docs (columns `keep` stay) with n_tokens, n_known, train_tokens, base_score, score, perplexity."""
+    if model.word_class is not None:
+        return _score_all(docs, model, counts, keep, text_col)
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(model)
     numbered = docs.select(F.monotonically_increasing_id().alias("row_key"), *keep, F.col(text_col).cast("binary").alias("scored_text"))

@@ -189,6 +189,40 @@ def test_class_probabilities_sum_to_one(spark):
         assert total + (0.5 / 10 ** model.log_room[k] if k in open_classes else 0) == pytest.approx(1.0)
 
 
+def test_words_beyond_the_core_are_exchanged(spark):
+    r = random.Random(6)
+    kinds = [[f"{k}{i}end" for i in range(30)] for k in "abc"]
+    texts = [" ".join(r.choice(kinds[(j + n) % 3]) for j in range(12)) for n in range(300)]
+    train = spark.createDataFrame([(t,) for t in texts], "text string").select(F.col("text").cast("binary").alias("text"))
+    model, words = class_lm.fit(train, core=5, buckets=4, classes=6, broadcast_words=20)
+    rows = words.collect()
+    c = Counter(w for t in texts for w in t.split())
+    assert {bytes(x["word"]).decode(): x["c"] for x in rows} == c and sorted(x["id"] for x in rows) == list(range(90))
+    # all words end alike, so buckets can't tell the three kinds apart; their neighbours do
+    of = {bytes(x["word"]).decode(): int(model.word_class[x["id"]]) for x in rows}
+    seen = Counter((w[0], of[w]) for w in of)
+    assert sum(max(n for (_, k), n in seen.items() if k == j) for j in set(of.values())) >= 85
+    room = {k: sum(c[w] + 0.5 for w in of if of[w] == k) for k in set(of.values())}
+    unseen = set(model.class_of[model.items.first : model.items.end].tolist())
+    assert all(10 ** model.log_room[k] == pytest.approx(n + 0.5 * (k in unseen)) for k, n in room.items())
+    assert np.allclose((10.0**model.log_next).sum(axis=1), 1.0)
+    # scores, and the class bigrams behind them, counted again one by one
+    between = Counter()
+    for t in texts:
+        line = [0, *(of[w] for w in t.split()), 0]
+        between.update(zip(line, line[1:]))
+    table = np.array([[between[a, b] for b in range(6)] for a in range(6)], float)
+    share = (table.sum(axis=0) + 1) / (table.sum() + 6)
+    assert np.allclose(10.0**model.log_next, (table + 5 * share) / (table.sum(axis=1)[:, None] + 5))
+    docs = spark.createDataFrame([(0, texts[0]), (1, texts[1] + " newword " + texts[2])], "doc_id long, text string")
+    got = {x["doc_id"]: x for x in class_lm.score(docs, model, words, keep=["doc_id"]).collect()}
+    line = [0, *(of[w] for w in texts[0].split()), 0]
+    want = sum(model.log_next[a, b] - model.log_room[b] for a, b in zip(line, line[1:])) + sum(math.log10(c[w] + 0.5) for w in texts[0].split()) + math.log10(300.5)
+    assert got[0]["score"] == pytest.approx(want) and got[1]["n_known"] == 25 and got[1]["n_tokens"] == 26
+    n = sum(c.values()) + 300
+    assert got[1]["base_score"] == pytest.approx(sum(math.log10(x + 0.5) for x in [*(c[w] for w in (texts[1] + " newword " + texts[2]).split()), 300]) - 26 * math.log10(n + 0.5 * 92))
+
+
 def test_class_model_of_nothing(none, odd):
     empty = none.select(F.col("text").cast("binary").alias("text"))
     model, counts = class_lm.fit(empty)
