@@ -2,19 +2,19 @@
 
 All training words are counted. The first items of the clustering are the `core` most frequent words, one item per surface bucket (ending of
 the word, punctuation) for all the rest, and the end of a text; item bigrams are counted over all training texts. Exchange clustering moves
-items between classes while the class-bigram likelihood grows. Then every other word that occurs `least` times leaves its bucket: it is
-an item of its own with a row of sparse bigrams. These words are exchanged in sweeps, against the class bigrams at the beginning
-of the sweep, half of the words each time; a sweep that doesn't raise the likelihood ends the exchange and is taken back. Words that
-occur less often, or never, keep the class of their bucket: a neighbour or two say nothing that held-out texts bear out. A word's probability is that of its class after the class before
-it, smoothed by class frequency, times its share of the class; half a count per word, and one for all unseen words of a
-class, smooth the shares, so they add up to one.
+items between classes while the class-bigram likelihood grows. Then every other word that occurs `least` times leaves its bucket: a sweep
+over the training texts gathers the classes before and after each word, added up by word in a shuffle, and the word goes to the
+class that raises the likelihood most, against the class bigrams at the beginning of the sweep. All sweeps but the last one move the `broadcast_words` most frequent
+words only. If the likelihood of the whole doesn't grow, the moves are taken back. Words that occur less often, or never, keep the class of their bucket: a neighbour or two say nothing that held-out texts bear out.
+A word's probability is that of its class after the class before it, smoothed by class frequency, times its share of the class; half a
+count per word, and one for all unseen words of a class, smooth the shares, so they add up to one.
 
-The `broadcast_words` most frequent words go to the scoring tasks with their counts, a bound set by that parameter. All other words of the
-texts meet the table of counts in a join by word; none of these words is frequent, so no key is hot. The classes of all words are
-broadcast as one byte a word, the one thing that grows with the vocabulary.
+The `broadcast_words` most frequent words go to the tasks with their counts and classes, a bound set by that parameter. All other words of the
+texts meet the table of words (word, c, k: the class) in a join by word; none of these words is frequent, so no key is hot.
 
 Defined results: null and empty texts are scored as the end alone; repeated rows are scored one by one; without training texts each
-token has probability one half over one half in the base, and classes are uniform; an empty table gives an empty result.
+token has probability one half over one half in the base, and classes are uniform; an empty table gives an empty result; kept columns whose names
+are those of the results (RESULTS) are replaced, any other name may be kept.
 """
 
 from __future__ import annotations
@@ -22,18 +22,21 @@ from __future__ import annotations
 import zlib
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
+from itertools import repeat
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import written
 
 END = b""  # no word is empty
 _PUNCTUATION = b".,;:!?\"')]}"
+RESULTS = ("n_tokens", "n_known", "train_tokens", "base_score", "score", "perplexity")
 
 
 def tokens_of(text: bytes | None) -> list[bytes]:
@@ -71,7 +74,7 @@ class Items:
     def read(self, tokens: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(numbers of known words or -1, positions of the others, items) of a text."""
         get = self.number.get
-        numbers = np.fromiter((get(t, -1) for t in tokens), "int64", len(tokens))
+        numbers = np.fromiter(map(get, tokens, repeat(-1)), "int64", len(tokens))
         other = np.flatnonzero(numbers < 0)
         items = self.item[numbers] if len(self.item) else np.zeros(len(tokens), "int64")
         if len(other):
@@ -138,126 +141,6 @@ def count_bigrams(texts: DataFrame, items) -> DataFrame:
     return texts.select("text").mapInArrow(counted, "a int, row binary").groupBy("a").applyInPandas(merged, "a int, row binary")
 
 
-def numbered_words(counts: DataFrame, items: Items) -> DataFrame:
-    """counts -> stored (word, c, id): ids 0.. of the words in items, then those of all others, without gaps; the end is left out."""
-    known = items.number
-    own = counts.sparkSession.sparkContext.broadcast(known)
-
-    def others(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = own.value
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([held.get(w) for w in batch.column(0).to_pylist()], pa.int64())], names=["word", "c", "id"])
-
-    found = written(counts.filter(F.length("word") > 0).mapInArrow(others, "word binary, c long, id long").withColumn("part", F.spark_partition_id()).withColumn("at", F.monotonically_increasing_id()), "numbered")
-    rest = found.filter("id is null")
-    sizes = dict(rest.groupBy("part").count().collect())
-    starts, total = [], len(known)
-    for part in sorted(sizes):
-        starts.append((part, total))
-        total += sizes[part]
-    place = F.row_number().over(Window.partitionBy("part").orderBy("at")) - 1
-    start = counts.sparkSession.createDataFrame(starts, "part int, start long")
-    numbered = rest.withColumn("place", place).join(F.broadcast(start), "part").select("word", "c", (F.col("start") + F.col("place")).cast("int").alias("id"))
-    return written(numbered.unionByName(found.filter("id is not null").select("word", "c", F.col("id").cast("int"))), "words")
-
-
-def encoded(texts: DataFrame, shared, words: DataFrame, keep: list[str]) -> DataFrame:
-    """texts (columns `keep`, text binary) -> row_key, keep, line, places, ids: line has 32-bit word ids as bytes, -1 - bucket at the words
-    that aren't among the known ones; of these, the training words come with their places and ids. shared: a broadcast Items."""
-    numbered = texts.select(F.monotonically_increasing_id().alias("row_key"), *keep, "text")
-    width = len(keep) + 1
-    names = ["row_key", *keep, "line", "word", "place"]
-
-    def scanned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own: Items = shared.value
-        for batch in batches:
-            lines, keys, rare, places = [], [], [], []
-            for key, text in zip(batch.column(0).to_pylist(), batch.column(width)):
-                tokens = tokens_of(text.as_py())
-                numbers, other, found = own.read(tokens)
-                line = numbers.astype("int32")
-                line[other] = -1 - (found[other] - own.first)
-                lines.append(line.tobytes())
-                by_word: dict[bytes, list[int]] = {}
-                for i in other.tolist():
-                    by_word.setdefault(tokens[i], []).append(i)
-                for word, at in by_word.items():
-                    keys.append(key)
-                    rare.append(word)
-                    places.append(np.array(at, "int32").tobytes())
-            n, more = batch.num_rows, len(keys)
-            first = [pa.concat_arrays([batch.column(i), pa.nulls(more, batch.column(i).type)]) for i in range(1, width)]
-            rest = [pa.array(lines + [None] * more, pa.binary()), pa.array([None] * n + rare, pa.binary()), pa.array([None] * n + places, pa.binary())]
-            yield pa.RecordBatch.from_arrays([pa.concat_arrays([batch.column(0), pa.array(keys, pa.int64())]), *first, *rest], names=names)
-
-    kinds = dict(texts.dtypes)
-    schema = ", ".join(["row_key long", *(f"`{c}` {kinds[c]}" for c in keep), "line binary, word binary, place binary"])
-    scan = written(numbered.mapInArrow(scanned, schema), "scan")
-    rest = scan.filter("word is not null").select("row_key", "word", "place").join(words, "word")
-    times = F.length("place") / 4
-    rest = rest.groupBy("row_key").agg(F.collect_list(F.struct("id", "place")).alias("rare"), F.sum(times).cast("long").alias("n_rest"), F.sum(times * (F.log10(F.col("c") + 0.5) - F.lit(float(np.log10(0.5))))).alias("log_rest"))
-    return scan.filter("word is null").select("row_key", *keep, "line").join(rest, "row_key", "left")
-
-
-def lines_of(batch: pa.RecordBatch, line: int, rare: int) -> Iterator[np.ndarray]:
-    """Word ids of each encoded row of a batch, -1 - bucket for words that no training text has."""
-    for text, found in zip(batch.column(line), batch.column(rare)):
-        ids = np.frombuffer(text.as_py(), "int32").copy()
-        for r in found.as_py() or ():
-            ids[np.frombuffer(r["place"], "int32")] = r["id"]
-        yield ids
-
-
-#: Words that one block of the neighbours' table holds at most, and neighbours from which a block is closed.
-BLOCK_WORDS, BLOCK_ROWS = 8192, 500_000
-
-
-def neighbours(lines: DataFrame, core: int, end: int) -> DataFrame:
-    """Encoded training texts -> stored blocks (w, other, n) of 32 bit numbers as bytes, by w: how often word w, beyond the core, stands before
-    `other` (2 * other) or after it (2 * other + 1). All rows of a word are in one block. end: the id of the end."""
-
-    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        waiting, many = [], 0
-
-        def out() -> pa.RecordBatch:
-            pairs, n = np.unique(np.concatenate(waiting), return_counts=True)
-            a, b = pairs >> 32, pairs & 0xFFFFFFFF
-            before, after = (a >= core) & (a != end), (b >= core) & (b != end)
-            w, other = np.concatenate((a[before], b[after])), np.concatenate((b[before] * 2, a[after] * 2 + 1))
-            return pa.RecordBatch.from_arrays([pa.array(w), pa.array(other), pa.array(np.concatenate((n[before], n[after])))], names=["w", "other", "n"])
-
-        for batch in batches:
-            for ids in lines_of(batch, 0, 1):
-                line = np.concatenate(([end], ids.astype("int64"), [end]))
-                waiting.append(line[:-1] << 32 | line[1:])
-                many += len(line)
-                if many > 2_000_000:
-                    yield out()
-                    waiting, many = [], 0
-        if waiting:
-            yield out()
-
-    def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [np.empty(0, "int64")] * 3
-
-        def out(parts) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array([p.astype(t).tobytes()], pa.binary()) for p, t in zip(parts, ("int32", "uint32", "int32"))], names=["w", "other", "n"])
-
-        for batch in batches:
-            held = [np.concatenate((h, c.to_numpy())) for h, c in zip(held, batch.columns)]
-            if len(held[0]) > BLOCK_ROWS:
-                cut = int(np.searchsorted(held[0], held[0][-1]))
-                if cut:
-                    yield out([h[:cut] for h in held])
-                    held = [h[cut:] for h in held]
-        if len(held[0]):
-            yield out(held)
-
-    rows = lines.select("line", "rare").mapInArrow(counted, "w long, other long, n long")
-    dealt = rows.repartition("w").groupBy("w", "other").agg(F.sum("n").alias("n")).sortWithinPartitions("w")
-    return written(dealt.mapInArrow(packed, "w binary, other binary, n binary"), "neighbours")
-
-
 def _log_terms(x: np.ndarray) -> np.ndarray:
     return x * np.log(np.maximum(x, 1e-300))
 
@@ -267,19 +150,6 @@ def likelihood(between: np.ndarray) -> float:
     return float(_log_terms(between).sum() - _log_terms(between.sum(axis=0)).sum() - _log_terms(between.sum(axis=1)).sum())
 
 
-def _profiles(row, of: np.ndarray, classes: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """Of a block: (words, classes after each, classes before each), some thousand words at a time."""
-    w, other, n = (np.frombuffer(row[c], t) for c, t in (("w", "int32"), ("other", "uint32"), ("n", "int32")))
-    words, at = np.unique(w, return_inverse=True)
-    starts = np.append(np.searchsorted(w, words), len(w))
-    key = at * (2 * classes) + (other & 1) * classes + of[other >> 1]
-    for lo in range(0, len(words), BLOCK_WORDS):
-        hi = min(lo + BLOCK_WORDS, len(words))
-        part = slice(starts[lo], starts[hi])
-        table = np.bincount(key[part] - lo * 2 * classes, n[part], (hi - lo) * 2 * classes).reshape(hi - lo, 2, classes)
-        yield words[lo:hi], table[:, 0], table[:, 1]
-
-
 def moved(out_to: np.ndarray, in_from: np.ndarray, k: np.ndarray, between: np.ndarray) -> np.ndarray:
     """The best class of each word, the other words staying where they are. out_to, in_from: words x classes; k: the classes now.
 
@@ -315,61 +185,6 @@ def _by_count(counts: np.ndarray) -> tuple[list, list]:
     return np.split(i[order], cuts) if len(i) else [], np.split(c[order], cuts) if len(i) else []
 
 
-def exchange_all(table: DataFrame, of: np.ndarray, between: np.ndarray, fixed: np.ndarray, core: int, end: int, least: int, sweeps: int = 4) -> tuple[np.ndarray, np.ndarray]:
-    """(classes of all words and the end, class bigrams) after exchanging the words beyond the core that occur `least` times. table: from neighbours(); of: the classes
-    at the start, one byte a word; between: their class bigrams; fixed: the part of it between core words and the end."""
-    context, classes = table.sparkSession.sparkContext, len(between)
-
-    def swept(of: np.ndarray, between: np.ndarray, half: int) -> np.ndarray:
-        shared = context.broadcast((of, between))
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            own, now = shared.value
-            for batch in batches:
-                for row in batch.to_pylist():
-                    for words, out_to, in_from in _profiles(row, own, classes):
-                        # each occurrence has one word or the end after it
-                        turn = (words % 2 == half) & (out_to.sum(axis=1) >= least)
-                        words, to = words[turn], moved(out_to[turn], in_from[turn], own[words[turn]].astype("int64"), now)
-                        other = to != own[words]
-                        yield pa.RecordBatch.from_arrays([pa.array([words[other].tobytes()], pa.binary()), pa.array([to[other].astype("uint8").tobytes()], pa.binary())], names=["w", "k"])
-
-        new = of.copy()
-        for r in table.mapInArrow(run, "w binary, k binary").toLocalIterator():
-            new[np.frombuffer(r["w"], "int32")] = np.frombuffer(r["k"], "uint8")
-        shared.unpersist()
-        return new
-
-    def bigrams_of(of: np.ndarray) -> np.ndarray:
-        shared = context.broadcast(of)
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            own, total = shared.value, np.zeros((classes, classes))
-            for batch in batches:
-                for row in batch.to_pylist():
-                    w, other, n = (np.frombuffer(row[c], t) for c, t in (("w", "int32"), ("other", "uint32"), ("n", "int32")))
-                    to, after = other >> 1, (other & 1).astype(bool)
-                    # a pair of two such words has two rows: the one of its first word counts
-                    use = ~after | (to < core) | (to == end)
-                    a, b = np.where(after, own[to], own[w])[use].astype("int64"), np.where(after, own[w], own[to])[use].astype("int64")
-                    total += np.bincount(a * classes + b, n[use], classes * classes).reshape(classes, classes)
-            yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], names=["total"])
-
-        found = fixed.copy()
-        for r in table.mapInArrow(run, "total binary").toLocalIterator():
-            found += np.frombuffer(r["total"], "float64").reshape(classes, classes)
-        shared.unpersist()
-        return found
-
-    for sweep in range(sweeps):
-        tried = swept(of, between, sweep % 2)
-        after = bigrams_of(tried)
-        if likelihood(after) <= likelihood(between):
-            break
-        of, between = tried, after
-    return of, between
-
-
 def exchange(bigrams: np.ndarray, classes: int, sweeps: int = 6) -> np.ndarray:
     """Class of each item, the last item (the end) alone in class 0. bigrams: items x items counts."""
     n = len(bigrams)
@@ -435,13 +250,13 @@ class ClassModel:
 
     items: Items
     class_of: np.ndarray  # by item
+    word_class: np.ndarray  # by known word
     log_next: np.ndarray  # class x class
     log_room: np.ndarray  # by class: the denominator of its shares
     log_count: np.ndarray  # by known word: log10(c + 0.5)
     end_count: int
     tokens: int
     words: int
-    word_class: np.ndarray | None = None  # by word id, the end last; None where words share the classes of their items
 
 
 def most_frequent(counts: DataFrame, most: int) -> pd.DataFrame:
@@ -460,53 +275,178 @@ def most_frequent(counts: DataFrame, most: int) -> pd.DataFrame:
     return found.sort_values(["c", "word"], ascending=[False, True], ignore_index=True)
 
 
-def fit(texts: DataFrame, *, clustered: int | None = None, core: int = 1000, least: int = 2, buckets: int = 256, classes: int = 64, broadcast_words: int = 131_072, prior: float = 5.0) -> tuple[ClassModel, DataFrame]:
-    """(model, counts table). texts: the training texts, as column text binary. clustered: so many of the most frequent words are exchanged
-    and all others have the class of their bucket; by default every word that occurs `least` times is exchanged, the first `core` of them before the rest."""
+#: Occurrences of a word in one part of a task from which its neighbours are sent as counts.
+MANY = 128
+
+
+def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000, held_words: int = 300_000) -> DataFrame:
+    """Training texts (text binary) -> stored (word, id, pairs, cells, n): the classes around each word beyond the core. shared: a broadcast (Items, classes of items,
+    classes of known words, number of classes). pairs: a byte for the class before and one for that after each occurrence; of a word that occurs often in a
+    part: cells (16 bit, class before, or number of classes + class after) and their 32-bit counts. id: the number of a known word. Rows
+    without a word hold class bigrams (cell: class * number of classes + next class). all_words: those that aren't among the known ones, too."""
+
+    def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, class_of, word_class, classes = shared.value
+        names, first, bigrams = list(own.number), own.first, np.zeros(shared.value[3] ** 2, "int64")
+        waiting: list[tuple[np.ndarray, np.ndarray]] = []
+        rare: dict[bytes, bytearray] = {}
+        waiting_cells: list[np.ndarray] = []
+        many = 0
+
+        def out() -> pa.RecordBatch:
+            if waiting_cells:
+                np.add(bigrams, np.bincount(np.concatenate(waiting_cells), minlength=len(bigrams)), out=bigrams)
+                waiting_cells.clear()
+            rows: list[tuple] = [(word, None, bytes(found), None, None) for word, found in rare.items()]
+            if waiting:
+                number, around = np.concatenate([w[0] for w in waiting]), np.concatenate([w[1] for w in waiting])
+                order = np.argsort(number, kind="stable")
+                number, around = number[order], around[order]
+                starts = np.flatnonzero(np.diff(number, prepend=-1))
+                for i, s, e in zip(number[starts].tolist(), starts.tolist(), [*starts[1:].tolist(), len(number)]):
+                    if e - s <= MANY:
+                        rows.append((names[i], i, around[s:e].tobytes(), None, None))
+                    else:
+                        cells, n = np.unique(around[s:e].astype("uint16") + np.array([0, classes], "uint16"), return_counts=True)
+                        rows.append((names[i], i, None, cells.tobytes(), n.astype("uint32").tobytes()))
+            rare.clear()
+            waiting.clear()
+            kinds = (pa.binary(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
+            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)], names=["word", "id", "pairs", "cells", "n"])
+
+        for batch in batches:
+            for text in batch.column(0):
+                tokens = tokens_of(text.as_py())
+                if not tokens:
+                    continue
+                numbers, other, found = own.read(tokens)
+                line = np.zeros(len(tokens) + 2, "int64")
+                line[1:-1] = np.where(numbers < 0, class_of[found], word_class[np.maximum(numbers, 0)] if len(word_class) else 0)
+                waiting_cells.append(line[:-1] * classes + line[1:])
+                line = line.astype("uint8")
+                around = np.column_stack((line[:-2], line[2:]))
+                beyond = numbers >= first
+                waiting.append((numbers[beyond], around[beyond]))
+                if all_words:
+                    for i, sides in zip(other.tolist(), around[other].tolist()):
+                        rare.setdefault(tokens[i], bytearray()).extend(sides)
+                many += len(tokens)
+                if many > held or len(rare) > held_words:
+                    yield out()
+                    many = 0
+        yield out()
+        cells = np.flatnonzero(bigrams)
+        values = (None, None, None, cells.astype("uint16").tobytes(), bigrams[cells].astype("uint32").tobytes())
+        yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, (pa.binary(), pa.int32(), pa.binary(), pa.binary(), pa.binary()))], names=["word", "id", "pairs", "cells", "n"])
+
+    return written(texts.select("text").mapInArrow(gathered, "word binary, id int, pairs binary, cells binary, n binary"), "neighbours")
+
+
+def gathered_bigrams(rows: DataFrame, classes: int) -> np.ndarray:
+    """The class bigrams in rows of neighbours()."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            cells, n = (_flat(batch.column(k), kind)[0].astype("int64") for k, kind in ((0, "uint16"), (1, "uint32")))
+            yield pa.RecordBatch.from_arrays([pa.array(cells), pa.array(n)], names=["cell", "n"])
+
+    return _table_of(rows.filter("word is null").select("cells", "n").mapInArrow(run, "cell long, n long"), classes)
+
+
+def _table_of(cells: DataFrame, classes: int) -> np.ndarray:
+    """(cell, n) rows as a classes x classes table."""
+    found = np.zeros(classes * classes)
+    for r in cells.groupBy("cell").agg(F.sum("n").alias("n")).collect():
+        found[r["cell"]] = r["n"]
+    return found.reshape(classes, classes)
+
+
+def _flat(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
+    """(values of all rows of a binary column in a row, how many each row has)."""
+    size = np.dtype(kind).itemsize
+    lengths = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype("int64") // size
+    return np.frombuffer(b"".join(column.drop_null().to_pylist()), kind), lengths
+
+
+def exchanged(rows: DataFrame, shared, between: np.ndarray, least: int) -> DataFrame:
+    """Rows of neighbours() -> (word, id, c, k): the count and class of each word. shared: as there; between: the class bigrams so far. A word
+    that occurs `least` times goes to the class that raises the likelihood most, any other keeps the one it has."""
+    bigrams = rows.sparkSession.sparkContext.broadcast(between)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, class_of, word_class, classes = shared.value
+        width, now = 2 * classes, bigrams.value
+
+        def out(words: list, ids: list, table: np.ndarray) -> pa.RecordBatch:
+            numbers, _, found = own.read(words)
+            of = class_of[found].astype("int64")
+            of[numbers >= 0] = word_class[numbers[numbers >= 0]]
+            c = table[:, :classes].sum(axis=1)
+            turn = c >= least
+            if turn.any():
+                of[turn] = moved(table[turn, classes:], table[turn, :classes], of[turn], now)
+            return pa.RecordBatch.from_arrays([pa.array(words, pa.binary()), pa.array(ids, pa.int32()), pa.array(c.astype("int64")), pa.array(of.astype("int32"))], names=["word", "id", "c", "k"])
+
+        last: tuple | None = None  # the last word so far, which the next batch may go on with
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            word = batch.column(0)
+            new = np.concatenate(([True], pc.not_equal(word[1:], word[:-1]).to_numpy(zero_copy_only=False).astype(bool)))
+            starts, at = np.flatnonzero(new), np.cumsum(new) - 1
+            table = np.zeros(len(starts) * width)
+            sides, lengths = _flat(batch.column(2), "uint8")
+            owner = np.repeat(at, lengths // 2) * width
+            sides = sides.reshape(-1, 2)
+            table += np.bincount(owner + sides[:, 0], minlength=len(table)) + np.bincount(owner + classes + sides[:, 1], minlength=len(table))
+            (cells, lengths), (n, _) = _flat(batch.column(3), "uint16"), _flat(batch.column(4), "uint32")
+            table += np.bincount(np.repeat(at, lengths) * width + cells, n, len(table))
+            table = table.reshape(len(starts), width)
+            words, ids = word.take(pa.array(starts)).to_pylist(), batch.column(1).take(pa.array(starts)).to_pylist()
+            if last is not None:
+                if words[0] == last[0]:
+                    table[0] += last[2]
+                else:
+                    yield out([last[0]], [last[1]], last[2][None, :])
+            last = words[-1], ids[-1], table[-1]
+            yield out(words[:-1], ids[:-1], table[:-1])
+        if last is not None:
+            yield out([last[0]], [last[1]], last[2][None, :])
+
+    return rows.filter("word is not null").repartition("word").sortWithinPartitions("word").mapInArrow(run, "word binary, id int, c long, k int")
+
+
+def _drafted(texts: DataFrame, core: int, least: int, sweeps: int, buckets: int, classes: int, broadcast_words: int) -> tuple[ClassModel, DataFrame, np.ndarray]:
+    """(model without transitions, stored words (word, id, c, k), class bigrams before the words beyond the core moved)."""
     if classes > 256:
         raise ValueError(f"{classes} classes; at most 256")
     spark = texts.sparkSession
     counts = written(count_words(texts), "counts")
     tokens, words, end_count = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*"), F.coalesce(F.sum(F.when(F.length("word") == 0, F.col("c"))), F.lit(0))).first()
     frequent = most_frequent(counts, broadcast_words)
-    items = Items(frequent["word"].tolist(), core if clustered is None else clustered, buckets)
-    shared = spark.sparkContext.broadcast(items)
+    items = Items(frequent["word"].tolist(), core, buckets)
+    held = spark.sparkContext.broadcast(items)
     bigrams = np.zeros((items.size, items.size))
-    for r in count_bigrams(texts, shared).toLocalIterator():
+    for r in count_bigrams(texts, held).toLocalIterator():
         bigrams[r["a"]] = np.frombuffer(r["row"], "int64")
     class_of = exchange(bigrams, classes)
     member = np.zeros((items.size, classes))
     member[np.arange(items.size), class_of] = 1
     between = member.T @ bigrams @ member
-    word_class, table = None, counts
-    if clustered is None:
-        table = numbered_words(counts, items)
-        end = table.count()
-        inner = np.append(np.arange(items.first), items.end)
-        fixed = member[inner].T @ bigrams[np.ix_(inner, inner)] @ member[inner]
-        of = _first_classes(table, shared, class_of, end)
-        lines = encoded(texts.select("text"), shared, table, [])
-        word_class, between = exchange_all(neighbours(lines, items.first, end), of, between, fixed, items.first, end, least)
-    share = (between.sum(axis=0) + 1) / (between.sum() + classes)
-    log_next = np.log10((between + prior * share[None, :]) / (between.sum(axis=1)[:, None] + prior))
-
-    def weighed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own: Items = shared.value
-        n, v = np.zeros(own.size, "int64"), np.zeros(own.size, "int64")
-        for batch in batches:
-            many = batch.column(1).to_numpy()
-            numbers, _, found = own.read(batch.column(0).to_pylist())
-            found = np.where(numbers < 0, found, own.item[np.maximum(numbers, 0)] if len(own.item) else found)
-            np.add.at(n, found, many)
-            np.add.at(v, found, 1)
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(own.size, dtype="int32")), pa.array(n), pa.array(v)], names=["item", "n", "v"])
-
+    word_class = class_of[items.item] if len(items.item) else np.zeros(0, "int64")
+    for sweep in range(sweeps):
+        shared = spark.sparkContext.broadcast((items, class_of, word_class, classes))
+        around = neighbours(texts, shared, sweep == sweeps - 1)
+        rest = exchanged(around, shared, gathered_bigrams(around, classes), least)
+        if sweep < sweeps - 1:
+            word_class = _classes_of(rest, word_class)
+    own = [(w, i, int(c), int(class_of[i])) for i, (w, c) in enumerate(zip(frequent["word"][: items.first], frequent["c"]))]
+    own += [(END, None, int(end_count), 0)] if end_count else []
+    table = written(rest.unionByName(spark.createDataFrame([(bytearray(w), *more) for w, *more in own], rest.schema)), "words")
+    word_class = _classes_of(table, word_class)
     room = np.zeros(classes)
-    if clustered is None:
-        room += _room(table, word_class, classes)
-    else:
-        weights = counts.filter(F.length("word") > 0).select("word", "c").mapInArrow(weighed, "item int, n long, v long").groupBy("item").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).toPandas()
-        np.add.at(room, class_of[weights["item"].to_numpy("int64")], weights["n"].to_numpy() + 0.5 * weights["v"].to_numpy())
+    for r in table.filter(F.length("word") > 0).groupBy("k").agg(F.sum(F.col("c") + 0.5).alias("n")).collect():
+        room[r["k"]] = r["n"]
     open_classes = np.zeros(classes, bool)
     # where unseen words may go
     open_classes[class_of[items.first : items.end]] = True
@@ -515,112 +455,152 @@ def fit(texts: DataFrame, *, clustered: int | None = None, core: int = 1000, lea
     room[0] += end_count + 0.5 * (end_count > 0)
     log_room = np.log10(np.where(room > 0, room, 1.0))
     log_count = np.log10(frequent["c"].to_numpy("float64") + 0.5)
-    return ClassModel(items, class_of, log_next, log_room, log_count, int(end_count), int(tokens), int(words), word_class), table
+    return ClassModel(items, class_of, word_class, np.zeros((classes, classes)), log_room, log_count, int(end_count), int(tokens), int(words)), table, between
 
 
-def _first_classes(words: DataFrame, shared, class_of: np.ndarray, end: int) -> np.ndarray:
-    """The class of each word's item, by word id, and 0 for the end. words: from numbered_words(); shared: a broadcast Items."""
+def _classes_of(words: DataFrame, word_class: np.ndarray) -> np.ndarray:
+    """word_class with the classes that known words have in a table (id, k): one row per known word, which `broadcast_words` bounds."""
+    found = words.filter("id is not null").select("id", "k").toPandas()
+    new = word_class.copy()
+    new[found["id"].to_numpy("int64")] = found["k"].to_numpy("int64")
+    return new
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own: Items = shared.value
-        for batch in batches:
-            found = own.read(batch.column(0).to_pylist())[2]
-            yield pa.RecordBatch.from_arrays([pa.array([batch.column(1).to_numpy().tobytes()], pa.binary()), pa.array([class_of[found].astype("uint8").tobytes()], pa.binary())], names=["id", "k"])
 
-    of = np.zeros(end + 1, "uint8")
-    for r in words.select("word", "id").mapInArrow(run, "id binary, k binary").toLocalIterator():
-        of[np.frombuffer(r["id"], "int32")] = np.frombuffer(r["k"], "uint8")
-    return of
+def encoded(docs: DataFrame, model: ClassModel, words: DataFrame, keep: list[str], text_col: str = "text") -> DataFrame:
+    """docs -> stored (kept struct, line, n_known, logs): the classes of a text's words as bytes, how many of its tokens, the end among them, are known, and the sum of
+    the log10 of their counts, half a count more each."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    kept = F.struct(*[F.col(f"`{c}`") for c in keep]) if keep else F.struct(F.lit(0).alias("none"))
+    numbered = docs.select(F.monotonically_increasing_id().alias("row_key"), kept.alias("kept"), F.col(text_col).cast("binary").alias("text"))
+    names = ["row_key", "kept", "line", "n_known", "logs", "word", "place"]
 
+    def scanned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = shared.value
+        end_log, end_known, half = float(np.log10(own.end_count + 0.5)), int(own.end_count > 0), float(np.log10(0.5))
+        class_of, word_class = own.class_of.astype("uint8"), own.word_class.astype("uint8")
+        for batch in batches:
+            lines, known, logs, keys, rare, places = [], [], [], [], [], []
+            for key, text in zip(batch.column(0).to_pylist(), batch.column(2)):
+                tokens = tokens_of(text.as_py())
+                numbers, other, found = own.items.read(tokens)
+                line, seen = class_of[found], numbers >= 0
+                line[seen] = word_class[numbers[seen]]
+                lines.append(line.tobytes())
+                known.append(len(tokens) - len(other) + end_known)
+                logs.append(float(own.log_count[numbers[seen]].sum()) + half * len(other) + end_log)
+                by_word: dict[bytes, list[int]] = {}
+                for i in other.tolist():
+                    by_word.setdefault(tokens[i], []).append(i)
+                keys += [key] * len(by_word)
+                rare += by_word
+                places += [np.array(at, "int32").tobytes() for at in by_word.values()]
+            n, more = batch.num_rows, len(keys)
+            first = [pa.array(v + [None] * more, t) for v, t in ((lines, pa.binary()), (known, pa.int64()), (logs, pa.float64()))]
+            side = pa.concat_arrays([batch.column(1), pa.nulls(more, batch.column(1).type)])
+            yield pa.RecordBatch.from_arrays([pa.concat_arrays([batch.column(0), pa.array(keys, pa.int64())]), side, *first, pa.array([None] * n + rare, pa.binary()), pa.array([None] * n + places, pa.binary())], names=names)
 
-def _room(words: DataFrame, of: np.ndarray, classes: int) -> np.ndarray:
-    """By class: the counts of its words, and half a count for each."""
-    shared = words.sparkSession.sparkContext.broadcast(of)
+    scan = written(numbered.mapInArrow(scanned, f"row_key long, kept {_quoted(numbered)}, line binary, n_known long, logs double, word binary, place binary"), "scan")
+    rest = scan.filter("word is not null").select("row_key", "word", "place").join(words.filter("id is null and length(word) > 0").select("word", "c", "k"), "word")
+    times = F.length("place") / 4
+    rest = rest.groupBy("row_key").agg(F.collect_list(F.struct("k", "place")).alias("rare"), F.sum(times).cast("long").alias("n_rest"), F.sum(times * (F.log10(F.col("c") + 0.5) - F.lit(float(np.log10(0.5))))).alias("log_rest"))
+    joined = scan.filter("word is null").select("row_key", "kept", "line", "n_known", "logs").join(rest, "row_key", "left")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(classes)
+    def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            total += np.bincount(shared.value[batch.column(0).to_numpy()], batch.column(1).to_numpy() + 0.5, classes)
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(classes)), pa.array(total)], names=["k", "n"])
+            lines = []
+            for text, rare in zip(batch.column(1), batch.column(4)):
+                line, found = text.as_py(), rare.as_py()
+                if found:
+                    own = np.frombuffer(line, "uint8").copy()
+                    for r in found:
+                        own[np.frombuffer(r["place"], "int32")] = r["k"]
+                    line = own.tobytes()
+                lines.append(line)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(lines, pa.binary()), batch.column(2), batch.column(3)], names=["kept", "line", "n_known", "logs"])
 
-    found = np.zeros(classes)
-    for r in words.select("id", "c").mapInArrow(run, "k long, n double").groupBy("k").agg(F.sum("n").alias("n")).collect():
-        found[r["k"]] = r["n"]
-    return found
+    known, logs = F.col("n_known") + F.coalesce("n_rest", F.lit(0)), F.col("logs") + F.coalesce("log_rest", F.lit(0.0))
+    whole = joined.select("kept", "line", known.alias("n_known"), logs.alias("logs"), "rare").mapInArrow(placed, f"kept {_quoted(numbered)}, line binary, n_known long, logs double")
+    return written(whole, "lines")
 
 
-def _score_all(docs: DataFrame, model: ClassModel, words: DataFrame, keep: list[str], text_col: str) -> DataFrame:
-    """score() for a model in which each word has its own class."""
-    context = docs.sparkSession.sparkContext
-    shared, items = context.broadcast(model), context.broadcast(model.items)
-    lines = encoded(docs.select(*keep, F.col(text_col).cast("binary").alias("text")), items, words, keep)
-    width, names = len(keep), [*keep, "n_tokens", "n_known", "logs", "by_class"]
+def _quoted(df: DataFrame) -> str:
+    """The type of the column kept, with quoted field names."""
+    return "struct<" + ", ".join(f"`{f.name}`: {f.dataType.simpleString()}" for f in df.schema["kept"].dataType.fields) + ">"
 
-    def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = shared.value
-        first, top, half = own.items.first, len(own.log_count), float(np.log10(0.5))
-        end_log, end_known = float(np.log10(own.end_count + 0.5)), int(own.end_count > 0)
+
+def class_bigrams(lines: DataFrame, classes: int) -> np.ndarray:
+    """How often each class follows each other one, texts beginning and ending with class 0. A task sends one row per cell of the table."""
+
+    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(classes * classes, "int64")
         for batch in batches:
-            rows = []
-            for ids, n_rest, log_rest in zip(lines_of(batch, width, width + 1), batch.column(width + 2).to_pylist(), batch.column(width + 3).to_pylist()):
-                seen = ids >= 0
-                line = np.zeros(len(ids) + 2, "int64")
-                line[1:-1][seen] = own.word_class[ids[seen]]
-                line[1:-1][~seen] = own.class_of[first - 1 - ids[~seen]]
-                known = ids[seen & (ids < top)]
-                # words beyond the broadcast ones have what they add to half a count in log_rest
-                logs = float(own.log_count[known].sum()) + half * (len(ids) - len(known)) + (log_rest or 0.0) + end_log
-                rows.append((len(ids) + 1, len(known) + end_known + (n_rest or 0), logs, float(own.log_next[line[:-1], line[1:]].sum() - own.log_room[line[1:]].sum())))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:width], *(pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.float64())))], names=names)
-
-    kinds = dict(docs.dtypes)
-    schema = ", ".join([*(f"`{c}` {kinds[c]}" for c in keep), "n_tokens long, n_known long, logs double, by_class double"])
-    found = lines.select(*keep, "line", "rare", "n_rest", "log_rest").mapInArrow(scored, schema)
+            # the end of a text is the beginning of the next one
+            parts = [b"\0".join([b"", *batch.column(0).to_pylist(), b""])] if batch.num_rows else []
+            for part in parts:
+                line = np.frombuffer(part, "uint8").astype("int64")
+                total += np.bincount(line[:-1] * classes + line[1:], minlength=len(total))
+        cells = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(cells), pa.array(total[cells])], names=["cell", "n"])
+
+    return _table_of(lines.select("line").mapInArrow(counted, "cell long, n long"), classes)
+
+
+def _finished(draft: ClassModel, between: np.ndarray, prior: float) -> ClassModel:
+    share = (between.sum(axis=0) + 1) / (between.sum() + len(between))
+    return replace(draft, log_next=np.log10((between + prior * share[None, :]) / (between.sum(axis=1)[:, None] + prior)))
+
+
+#: More often than any word occurs.
+NEVER = 2**62
+
+
+def _fitted(docs: DataFrame, train: Column | None, keep: list[str], text_col: str, clustered: int | None, core: int, least: int, sweeps: int, buckets: int, classes: int, broadcast_words: int, prior: float) -> tuple[ClassModel, DataFrame, DataFrame]:
+    """(model, words, encoded docs). train: which rows of docs to learn from; they are read by column."""
+    marked = docs.withColumn("train_row", F.lit(True) if train is None else F.coalesce(train, F.lit(False)))
+    texts = marked.filter("train_row").select(F.col(text_col).cast("binary").alias("text"))
+    core, least, sweeps = (core, least, sweeps) if clustered is None else (clustered, NEVER, 1)
+    while True:
+        draft, words, before = _drafted(texts, core, least, sweeps, buckets, classes, broadcast_words)
+        lines = encoded(marked, draft, words, [*keep, "train_row"], text_col)
+        between = class_bigrams(lines.filter("kept.train_row"), classes)
+        if least == NEVER or likelihood(between) > likelihood(before) or not before.any():
+            return _finished(draft, between, prior), words, lines
+        least, sweeps = NEVER, 1  # the exchange of the words beyond the core is taken back
+
+
+def fit(texts: DataFrame, *, clustered: int | None = None, core: int = 1000, least: int = 2, sweeps: int = 2, buckets: int = 256, classes: int = 64, broadcast_words: int = 131_072, prior: float = 5.0) -> tuple[ClassModel, DataFrame]:
+    """(model, words table). texts: the training texts, as column text binary. clustered: so many of the most frequent words are exchanged
+    and all others have the class of their bucket; by default every word that occurs `least` times is exchanged, the first `core` of them before the rest, in `sweeps` sweeps."""
+    return _fitted(texts, None, [], "text", clustered, core, least, sweeps, buckets, classes, broadcast_words, prior)[:2]
+
+
+def _scored(lines: DataFrame, model: ClassModel, keep: list[str]) -> DataFrame:
+    """Encoded docs -> keep, RESULTS."""
+    shared = lines.sparkSession.sparkContext.broadcast((model.log_next, model.log_room))
+
+    def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        log_next, log_room = shared.value
+        flat, classes = (log_next - log_room[None, :]).ravel(), len(log_room)
+        for lines in batches:
+            sums = []
+            for text in lines:
+                line = np.frombuffer(b"\0" + text.as_py() + b"\0", "uint8").astype("int64")
+                sums.append(float(flat[line[:-1] * classes + line[1:]].sum()))
+            yield pa.array(sums, pa.float64())
+
     room = float(np.log10(model.tokens + 0.5 * (model.words + 1)))
+    rows = lines.select("kept", (F.length("line") + 1).cast("long").alias("n_tokens"), "n_known", "logs", F.arrow_udf(run, "double")("line").alias("by_class"))
     total = F.col("logs") + F.col("by_class")
-    return found.select(*keep, "n_tokens", "n_known", F.lit(model.tokens).cast("long").alias("train_tokens"), (F.col("logs") - F.col("n_tokens") * room).alias("base_score"), total.alias("score"), F.pow(F.lit(10.0), -total / F.col("n_tokens")).alias("perplexity"))
+    own = [F.col(f"kept.`{c}`").alias(c) for c in keep if c not in RESULTS]
+    return rows.select(*own, "n_tokens", "n_known", F.lit(model.tokens).cast("long").alias("train_tokens"), (F.col("logs") - F.col("n_tokens") * room).alias("base_score"), total.alias("score"), F.pow(F.lit(10.0), -total / F.col("n_tokens")).alias("perplexity"))
 
 
-def score(docs: DataFrame, model: ClassModel, counts: DataFrame, *, keep: list[str], text_col: str = "text") -> DataFrame:
-    """docs (columns `keep` stay) with n_tokens, n_known, train_tokens, base_score, score, perplexity."""
-    if model.word_class is not None:
-        return _score_all(docs, model, counts, keep, text_col)
-    spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(model)
-    numbered = docs.select(F.monotonically_increasing_id().alias("row_key"), *keep, F.col(text_col).cast("binary").alias("scored_text"))
-    width = len(keep) + 1
+def score(docs: DataFrame, model: ClassModel, words: DataFrame, *, keep: list[str], text_col: str = "text") -> DataFrame:
+    """docs (columns `keep` stay) with RESULTS."""
+    return _scored(encoded(docs, model, words, keep, text_col), model, keep)
 
-    def scanned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = shared.value
-        items, class_of, end = own.items, own.class_of, own.items.end
-        end_log = float(np.log10(own.end_count + 0.5))
-        for batch in batches:
-            lines = []
-            keys, words, times = [], [], []
-            for key, text in zip(batch.column(0).to_pylist(), batch.column(width)):
-                tokens = tokens_of(text.as_py())
-                numbers, other, found = items.read(tokens)
-                line = class_of[np.concatenate(([end], found, [end]))]
-                by_class = float(own.log_next[line[:-1], line[1:]].sum() - own.log_room[line[1:]].sum())
-                known = numbers[numbers >= 0]
-                lines.append((len(tokens) + 1, len(known) + (own.end_count > 0), float(own.log_count[known].sum()) + end_log if len(known) else end_log, by_class))
-                for word, n in Counter([tokens[i] for i in other.tolist()]).items():
-                    keys.append(key)
-                    words.append(word)
-                    times.append(n)
-            n, more = batch.num_rows, len(keys)
-            first = [pa.concat_arrays([batch.column(i), pa.nulls(more, batch.column(i).type)]) for i in range(1, width)]
-            values = [pa.array([line[i] for line in lines] + [None] * more, t) for i, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.float64()))]
-            yield pa.RecordBatch.from_arrays([pa.concat_arrays([batch.column(0), pa.array(keys, pa.int64())]), *first, *values, pa.array([None] * n + words, pa.binary()), pa.array([None] * n + times, pa.int64())], names=names)
-
-    names = ["row_key", *keep, "n_tokens", "n_top", "log_top", "by_class", "word", "times"]
-    kinds = dict(docs.dtypes)
-    schema = ", ".join(["row_key long", *(f"`{c}` {kinds[c]}" for c in keep), "n_tokens long, n_top long, log_top double, by_class double, word binary, times long"])
-    scan = written(numbered.mapInArrow(scanned, schema), "scan")
-    rest = scan.filter("word is not null").select("row_key", "word", "times").join(counts, "word", "left")
-    rest = rest.groupBy("row_key").agg(F.sum(F.when(F.col("c").isNotNull(), F.col("times")).otherwise(0)).alias("n_rest"), F.sum(F.col("times") * F.log10(F.coalesce("c", F.lit(0)) + 0.5)).alias("log_rest"))
-    joined = scan.filter("word is null").select("row_key", *keep, "n_tokens", "n_top", "log_top", "by_class").join(rest, "row_key", "left")
-    logs = F.col("log_top") + F.coalesce("log_rest", F.lit(0.0))
-    room = float(np.log10(model.tokens + 0.5 * (model.words + 1)))
-    total = logs + F.col("by_class")
-    return joined.select(*keep, "n_tokens", (F.col("n_top") + F.coalesce("n_rest", F.lit(0))).cast("long").alias("n_known"), F.lit(model.tokens).cast("long").alias("train_tokens"), (logs - F.col("n_tokens") * room).alias("base_score"), total.alias("score"), F.pow(F.lit(10.0), -total / F.col("n_tokens")).alias("perplexity"))
+
+def fit_and_score(docs: DataFrame, train: Column, *, keep: list[str], text_col: str = "text", clustered: int | None = None, core: int = 1000, least: int = 2, sweeps: int = 2, buckets: int = 256, classes: int = 64, broadcast_words: int = 131_072, prior: float = 5.0) -> DataFrame:
+    """docs (columns `keep` stay) with RESULTS, by a model of the rows that `train` holds for: as fit() and score(), but texts are encoded once."""
+    model, _, lines = _fitted(docs, train, keep, text_col, clustered, core, least, sweeps, buckets, classes, broadcast_words, prior)
+    return _scored(lines, model, keep)

@@ -57,8 +57,7 @@ def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_class_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     docs = docs.withColumn("held_out", F.pmod(id_crc(F.col("doc_id")), F.lit(5)) == 1)
-    model, counts = class_lm.fit(docs.filter(~F.col("held_out")).select(F.col("text").cast("binary").alias("text")))
-    return class_lm.score(docs, model, counts, keep=["doc_id", "held_out"])
+    return class_lm.fit_and_score(docs, ~F.col("held_out"), keep=["doc_id", "held_out"])
 
 
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -197,9 +197,10 @@ def test_words_beyond_the_core_are_exchanged(spark):
     model, words = class_lm.fit(train, core=5, buckets=4, classes=6, broadcast_words=20)
     rows = words.collect()
     c = Counter(w for t in texts for w in t.split())
-    assert {bytes(x["word"]).decode(): x["c"] for x in rows} == c and sorted(x["id"] for x in rows) == list(range(90))
+    assert {bytes(x["word"]).decode(): x["c"] for x in rows if x["word"]} == c and sorted(x["id"] for x in rows if x["id"] is not None) == list(range(len(model.items.number)))
     # all words end alike, so buckets can't tell the three kinds apart; their neighbours do
-    of = {bytes(x["word"]).decode(): int(model.word_class[x["id"]]) for x in rows}
+    of = {bytes(x["word"]).decode(): x["k"] for x in rows if x["word"]}
+    assert all(model.word_class[x["id"]] == x["k"] for x in rows if x["id"] is not None)
     seen = Counter((w[0], of[w]) for w in of)
     assert sum(max(n for (_, k), n in seen.items() if k == j) for j in set(of.values())) >= 85
     room = {k: sum(c[w] + 0.5 for w in of if of[w] == k) for k in set(of.values())}
@@ -223,6 +224,29 @@ def test_words_beyond_the_core_are_exchanged(spark):
     assert got[1]["base_score"] == pytest.approx(sum(math.log10(x + 0.5) for x in [*(c[w] for w in (texts[1] + " newword " + texts[2]).split()), 300]) - 26 * math.log10(n + 0.5 * 92))
 
 
+def test_clashing_names_are_kept(spark):
+    texts = ["a b a c", "b a d", None]
+    docs = spark.createDataFrame([(i, t, "x", "y", "z", i) for i, t in enumerate(texts)], "word long, text string, line string, kept string, score string, `a b` int")
+    got = class_lm.fit_and_score(docs, F.col("word") < 2, keep=["word", "line", "kept", "score", "a b"])
+    rows = {r["word"]: r for r in got.collect()}
+    assert got.columns == ["word", "line", "kept", "a b", *class_lm.RESULTS] and rows[1]["line"] == "x" and rows[2]["a b"] == 2
+    model, words = class_lm.fit(docs.filter("word < 2").select(F.col("text").cast("binary").alias("text")))
+    alone = {r["word"]: r["score"] for r in class_lm.score(docs, model, words, keep=["word"]).collect()}
+    assert all(rows[i]["score"] == pytest.approx(alone[i]) for i in alone) and rows[2]["n_tokens"] == 1
+
+
+def test_frequent_words_are_sent_as_counts(spark, monkeypatch):
+    r = random.Random(8)
+    texts = [" ".join(r.choice("abcdefgh") * r.randint(1, 2) for _ in range(40)) for _ in range(50)]
+    train = spark.createDataFrame([(t,) for t in texts], "text string").select(F.col("text").cast("binary").alias("text"))
+    found = []
+    for many in (0, 128):
+        monkeypatch.setattr(class_lm, "MANY", many)
+        model, words = class_lm.fit(train, core=2, buckets=2, classes=4, broadcast_words=10)
+        found.append((sorted((bytes(x["word"]), x["c"], x["k"]) for x in words.collect()), model.log_next.tolist()))
+    assert found[0] == found[1]
+
+
 def test_class_model_of_nothing(none, odd):
     empty = none.select(F.col("text").cast("binary").alias("text"))
     model, counts = class_lm.fit(empty)
