@@ -345,8 +345,10 @@ def vectors(spark, seed=3, n=400, dim=16):
 def brute(rows, step, k, measure, zero):
     good = [(i, np.array(v, "float64")) for i, v in rows if i is not None and v is not None and all(x is not None and math.isfinite(x) for x in v) and (zero or any(v))]
     out = set()
-    for q, v in {(i, tuple(v)) for i, v in good if i % step == 0}:
-        found = sorted((measure(np.array(v), w), i) for i, w in good if i != q and len(w) == len(v))[:k]
+    for at, (q, v) in enumerate(good):
+        if q % step:
+            continue
+        found = sorted((measure(v, w), i) for n, (i, w) in enumerate(good) if n != at and len(w) == len(v))[:k]
         out |= {(q, n + 1, i, round(float(s), 9)) for n, (s, i) in enumerate(found)}
     return out
 
@@ -364,6 +366,39 @@ def test_nearest_equals_brute_force(spark):
     assert vector_search.nearest(df.limit(0), df.limit(0), 10).count() == 0
 
 
+def test_other_rows_of_the_querys_id_are_candidates(spark):
+    a, b, c = [1.0, 0.0], [0.9, 0.1], [0.0, 1.0]
+    df = spark.createDataFrame([(50, a, 1), (50, b, 1), (1, c, 1), (100, a, 2), (100, a, 2)], "vec_id long, embedding array<double>, rank int")
+    rows = vector_search.nearest(df, df.filter("vec_id % 50 = 0"), 10).collect()
+    assert sorted((r["query_id"], r["rank"], r["vec_id"]) for r in rows) == sorted(
+        [(50, 1, 100), (50, 2, 100), (50, 3, 50), (50, 4, 1)] + [(50, 1, 50), (50, 2, 100), (50, 3, 100), (50, 4, 1)] + 2 * [(100, 1, 50), (100, 2, 100), (100, 3, 50), (100, 4, 1)]
+    )
+    rows = vector_search.top_inner_products(df, df.filter("vec_id = 50"), 2).collect()
+    assert sorted((r["rank"], r["vec_id"], r["score"]) for r in rows) == [(1, 50, 256 * 230), (1, 100, 65536), (2, 100, 256 * 230), (2, 100, 65536)]
+
+
+def test_components_of_any_size(spark):
+    rows = [(0, [1e300, 2.0**60]), (1, [1.7e308, -1.0]), (2, [-1e300, 3.0]), (3, [2.0**50, 2.0**50]), (4, [0.5, 0.25]), (5, [-1e-9, 5.0]), (6, [2.0**47, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {(r[0], r[1], r[2], r[3]) for r in vector_search.top_inner_products(df, df, 4).collect()}
+    whole = {i: [int(x) * 256 if abs(x) > 2**53 else math.floor(256 * x) for x in v] for i, v in rows}
+    want = set()
+    for q, v in whole.items():
+        best = sorted((-max(-(2**63), min(2**63 - 1, sum(a * b for a, b in zip(v, w)))), i) for i, w in whole.items() if i != q)[:4]
+        want |= {(q, n + 1, i, -s) for n, (s, i) in enumerate(best)}
+    assert got == want
+
+
+def test_tiles_of_salted_queries(spark, monkeypatch):
+    for name, value in (("BROADCAST_BYTES", 0), ("SALT_BYTES", 20_000), ("QUERY_BLOCK", 4), ("CANDIDATE_BLOCK", 16), ("HELD_QUERIES", 6)):
+        monkeypatch.setattr(vector_search, name, value)
+    df, rows = vectors(spark, seed=5)
+    got = {(r[0], r[1], r[2], round(r[3], 9)) for r in vector_search.nearest(df, df.filter("vec_id % 20 = 0"), 10).collect()}
+    assert got == brute(rows, 20, 10, lambda a, b: math.sqrt(((a - b) ** 2).sum()), False)
+    got = {(r[0], r[1], r[2], round(-float(r[3]), 9)) for r in vector_search.top_inner_products(df, df.filter("vec_id % 20 = 0"), 5).collect()}
+    assert got == brute(rows, 20, 5, lambda a, b: -float(np.floor(256 * a) @ np.floor(256 * b)), True)
+
+
 def test_large_components(spark):
     rows = [(i, [float(2 ** (i // 2)), -float(3 * i)]) for i in range(0, 40, 2)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
