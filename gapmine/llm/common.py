@@ -37,18 +37,37 @@ def unit_hash(col: Column, seed: int) -> Column:
     return F.conv(F.substring(digest, 1, 13), 16, 10).cast("long") / F.lit(float(2**52))
 
 
+#: Bytes up to which a stored table is broadcast.
+BROADCAST_BYTES = 32_000_000
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir; a local one only where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir; a local one only where it is unset and everything runs on one machine (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         kept = spark.sparkContext.getCheckpointDir()
         if not kept:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="gapmine-"))
             kept = spark.sparkContext.getCheckpointDir()
         base = kept
     return base.rstrip("/")
 
 
+def small(stored: DataFrame, row_bytes: int, most: int = BROADCAST_BYTES) -> DataFrame:
+    """A stored table, broadcast while its rows, of row_bytes each at most, stay below `most` bytes; else Spark shuffles."""
+    return F.broadcast(stored) if stored.count() * row_bytes <= most else stored
+
+
+def unused(columns: list[str], name: str) -> str:
+    """name, lengthened until no column has it."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def written(df: DataFrame, name: str) -> DataFrame:
     """df as Parquet in the shared folder, read back: cuts the lineage, survives lost executors, keeps column pruning."""
     spark = df.sparkSession
