@@ -5,7 +5,7 @@ from __future__ import annotations
 import re
 
 from . import chat_format
-from .queries import CONTROL_TEXT, URL_RULES
+from .queries import CONTROL_TEXT, MADE_UP, URL_RULES
 
 OP5 = r"""
 WITH sized AS (
@@ -65,22 +65,30 @@ WITH parsed AS (
   FROM labels WHERE quality IS NOT NULL OR toxic IS NOT NULL GROUP BY doc_id
 ), known AS (
   SELECT row_number() OVER () AS k, tokens, blocked FROM tokened JOIN wanted USING (page_id) WHERE len(tokens) > 0
-), least_count AS (SELECT count(*) AS n, ceil(greatest(0.02 * count(*), 10)) AS c FROM known),
-flat AS (SELECT k, blocked, unnest(tokens) AS t FROM known),
-often AS (SELECT t FROM flat GROUP BY t HAVING count(*) >= (SELECT c FROM least_count)),
-kept AS (SELECT k, blocked, t FROM flat SEMI JOIN often USING (t)),
+), flat AS (SELECT k, blocked, unnest(tokens) AS t FROM known),
+often AS (SELECT t FROM flat GROUP BY t HAVING sum(blocked) >= 10),
+kept AS (SELECT k, any_value(blocked) AS blocked, list_sort(list(t)) AS ts FROM flat SEMI JOIN often USING (t) GROUP BY k),
 combos AS (
-  SELECT [t] AS s, k, blocked FROM kept
-  UNION ALL SELECT [a.t, b.t], a.k, a.blocked FROM kept a JOIN kept b ON a.k = b.k AND a.t < b.t
-  UNION ALL SELECT [a.t, b.t, c.t], a.k, a.blocked FROM kept a JOIN kept b ON a.k = b.k AND a.t < b.t JOIN kept c ON a.k = c.k AND b.t < c.t
+  SELECT list_filter(ts, lambda x, i: (m >> (i - 1)) % 2 = 1) AS s, blocked FROM (SELECT ts, blocked, unnest(range(1, 1 << len(ts))) AS m FROM kept)
 ), rules AS (
-  SELECT s FROM combos GROUP BY s HAVING sum(blocked) >= (SELECT c FROM least_count) AND sum(blocked)::DOUBLE / count(*) >= 0.5
+  SELECT s FROM combos GROUP BY s HAVING sum(blocked) >= 10 AND sum(blocked)::DOUBLE / count(*) >= 0.5
 ), hit AS (SELECT DISTINCT page_id, url FROM tokened JOIN rules ON list_has_all(tokens, s))
 SELECT page_id, host, path, {_explicit('rule')} AS rule,
   coalesce({_explicit('verdict')}, CASE WHEN (page_id, url) IN (SELECT (page_id, url) FROM hit) THEN 'block' ELSE 'allow' END) AS verdict
 FROM parsed
 """
 
+#: Verdicts of the labels that queries.url_rules_mined makes up: what one set of tokens says.
+URL_RULES_MINED = f"""
+WITH parsed AS (
+  SELECT page_id, url,
+    translate(coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)([^?#]*)', 1), ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+    coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)([^?#]*)', 2), '') AS path
+  FROM pages
+), tokened AS ({_TOKENS}), wide AS (SELECT * FROM tokened WHERE list_has_all(tokens, {list(MADE_UP)!r}))
+SELECT page_id, CASE WHEN (SELECT count(*) FROM wide) >= 10 AND (page_id, url) IN (SELECT (page_id, url) FROM wide) THEN 'block' ELSE 'allow' END AS verdict FROM pages
+"""
+
 OP8 = r"""
 WITH RECURSIVE words AS (
   SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents
@@ -142,4 +150,4 @@ SELECT conv_id, count(*) AS n_turns,
 FROM said GROUP BY conv_id
 """
 
-ORACLES = {"op2_chat_format": OP2, "op7_exact_top_k": OP7, "op9_nearest_vectors": OP9, "op8_near_duplicates": OP8, "op5_mixing": OP5, "op3_url_filter": OP3}
+ORACLES = {"op2_chat_format": OP2, "op7_exact_top_k": OP7, "op9_nearest_vectors": OP9, "op8_near_duplicates": OP8, "op5_mixing": OP5, "op3_url_filter": OP3, "url_rules_mined": URL_RULES_MINED}

@@ -54,6 +54,18 @@ def op3_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("page_id", "host", "path", "rule", "verdict")
 
 
+#: The tokens of the pages that url_rules_mined labels as unwanted.
+MADE_UP = ("h:example.com", "p:de")
+
+
+def url_rules_mined(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rules mined from labels that do depend on the url: a page is unwanted if it has the tokens MADE_UP. A rule has to be right on all labelled pages."""
+    pages = table(spark, sf_dir, "pages").select("page_id", "url")
+    bad = F.size(F.array_except(F.array(*[F.lit(t) for t in MADE_UP]), url_rules.tokens_of(F.col("url")))) == 0
+    labels = pages.groupBy(F.col("page_id").alias("doc_id")).agg(F.lit(1).alias("quality"), F.max(bad.cast("int")).alias("toxic"))
+    return url_rules.judge(pages, labels, [], min_confidence=1.0).select("page_id", "verdict")
+
+
 def op4_class_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     docs = docs.withColumn("held_out", F.pmod(id_crc(F.col("doc_id")), F.lit(5)) == 1)
@@ -94,6 +106,7 @@ QUERIES = {
     "op1_language_id": op1_language_id,
     "op2_chat_format": op2_chat_format,
     "op3_url_filter": op3_url_filter,
+    "url_rules_mined": url_rules_mined,
     "op4_class_lm": op4_class_lm,
     "op5_mixing": op5_mixing,
     "op6_html_extraction": op6_html_extraction,

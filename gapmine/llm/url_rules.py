@@ -5,7 +5,11 @@ count and confidence bounds, of any length, form an inverted index from each rul
 reduced to distinct token sets; only rules whose key token occurs are tried on a set, then checked on the whole set.
 
 Defined results: a null url or one without `://` has an empty host and path, no tokens, and is allowed; null labels and labels
-of unknown pages teach nothing; repeated pages are judged row by row; without labels, or with an empty table, no rule is mined.
+of unknown pages teach nothing; repeated pages are judged row by row; without labels, or with an empty table, no rule is mined;
+columns of the pages that have the names of the results are replaced.
+
+The rules, and the token sets that one of them fits, are stored and broadcast up to BROADCAST_BYTES, so that pages of a frequent token or token
+set aren't dealt to one task; beyond, Spark joins by shuffle and splits what is skewed.
 """
 
 from __future__ import annotations
@@ -14,7 +18,7 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower
+from .common import BROADCAST_BYTES, ascii_lower, written
 
 _URL = r"(?s)^.*?://([^/?#]*)([^?#]*)"
 BLOCK = "y:block"
@@ -75,11 +79,19 @@ def mine_rules(labelled: DataFrame, min_confidence: float = 0.5, min_count: int
     return rules.select(F.sort_array("antecedent").alias("antecedent"), "support", "confidence")
 
 
+def _measured(df: DataFrame, name: str, *texts: str) -> DataFrame:
+    """df stored, and broadcast up to BROADCAST_BYTES. texts: its columns of text."""
+    kept = written(df, name)
+    size = kept.agg(F.coalesce(F.sum(sum((F.length(t) for t in texts), F.lit(64))), F.lit(0))).first()[0]
+    return F.broadcast(kept) if size <= BROADCAST_BYTES else kept
+
+
 def match_rules(sets: DataFrame, rules: DataFrame) -> DataFrame:
     """Those of the distinct token sets (signature, tokens) that a rule fits: signature, mined_rule, confidence of the best rule."""
     use = rules.select(F.explode("antecedent").alias("token")).groupBy("token").count()
     keyed = rules.withColumn("rule", F.array_join("antecedent", " + ")).select("rule", "antecedent", "confidence", F.explode("antecedent").alias("token"))
     keyed = keyed.join(use, "token").groupBy("rule").agg(F.first("antecedent").alias("antecedent"), F.first("confidence").alias("confidence"), F.min_by("token", F.struct("count", "token")).alias("token"))
+    keyed = _measured(keyed, "rules", "rule", "rule", "token")
     tried = sets.select("signature", "tokens", F.explode("tokens").alias("token")).join(keyed, "token")
     hit = tried.filter(F.size(F.array_except("antecedent", "tokens")) == 0)
     best = F.max(F.struct("confidence", "rule"))
@@ -94,7 +106,7 @@ def judge(pages: DataFrame, labels: DataFrame, rules: list[tuple[str, str]], **m
     mined = mine_rules(labelled_urls(pages, labels), **mining)
     signed = pages.withColumn("signature", F.array_join(tokens_of(F.col("url")), "\x1f"))
     sets = pages.select(tokens_of(F.col("url")).alias("tokens")).filter(F.size("tokens") > 0).groupBy(F.array_join("tokens", "\x1f").alias("signature")).agg(F.first("tokens").alias("tokens"))
-    found = match_rules(sets, mined)
+    found = _measured(match_rules(sets, mined), "fits", "signature", "mined_rule")
     host, path = host_of(F.col("url")), path_of(F.col("url"))
     rule, verdict = explicit_rule(F.col("host"), F.col("path"), rules)
     out = signed.join(found, "signature", "left").drop("signature").withColumn("host", host).withColumn("path", path)
