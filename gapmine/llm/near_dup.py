@@ -7,8 +7,9 @@
    smallest hash: 16 bits. Empty buckets borrow from others by a fixed probing order, for short texts.
 3. Bands of registers are hashed; representatives that share a band meet in a bucket.
 4. In a few rounds over the bands, buckets that still hold several components are confirmed. Large buckets are split into
-   tiles, pairs of chunks, so no task holds an unbounded group; each tile estimates Jaccard by register agreement, corrected for
-   register collisions, confirms what may reach the threshold on full sets, and returns spanning links only.
+   tiles, pairs of chunks, so no task holds an unbounded group. A tile first reads the stored registers of its members: their agreement,
+   corrected for register collisions, estimates Jaccard for every pair, and members that no pair may bring to the threshold go (six
+   standard errors are allowed). Only then are texts read, of the members left; pairs are confirmed on full sets, and spanning links returned.
 5. Links are contracted into components between rounds.
 
 Shingles are compared by 64-bit hashes of 64-bit word hashes. A pair at the threshold itself is missed with a probability of
@@ -29,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import small, unused, written
 from .components import components
 
 BUCKET_BITS, MANTISSA_BITS = 8, 10
@@ -39,7 +40,6 @@ BANDS, ROWS = 42, 6
 #: Bands taken in each round of confirmation.
 ROUNDS = ((0, 1), (1, 6), (6, BANDS))
 CHUNK_DOCS, CHUNK_SHINGLES = 512, 2_000_000
-BROADCAST_IDS = 1_000_000
 ROW = "near_dup_row"
 _P1, _P2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -111,12 +111,17 @@ def filled(found: np.ndarray) -> np.ndarray:
     return found
 
 
+#: The last bits of a band's key are its number.
+BAND_MASK = 63
+
+
 def band_keys(found: np.ndarray) -> np.ndarray:
     rows = filled(found)[: BANDS * ROWS].reshape(BANDS, ROWS).astype("uint64")
-    total = np.arange(1, BANDS + 1, dtype="uint64")
+    band = np.arange(BANDS, dtype="uint64")
+    total = band + np.uint64(1)
     for j in range(ROWS):
         total = total * _P1 + rows[:, j] + np.uint64(1)
-    return _mixed(total).view("int64")
+    return (_mixed(total) & ~np.uint64(BAND_MASK) | band).view("int64")
 
 
 def estimated(a: np.ndarray, b: np.ndarray) -> tuple[float, int]:
@@ -130,24 +135,26 @@ def estimated(a: np.ndarray, b: np.ndarray) -> tuple[float, int]:
     return max(0.0, (same - n * chance) / (n * (1 - chance))), n
 
 
-def signatures(docs: DataFrame, words: int, id_col: str, text_col: str) -> DataFrame:
-    """docs, numbered by ROW -> (row, doc_id, n_shingles, digest, bands)."""
+def signatures(docs: DataFrame, row: str, words: int, id_col: str, text_col: str) -> DataFrame:
+    """docs, numbered by the column `row` -> (row, doc_id, n_shingles, digest, registers, bands)."""
 
     def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingle = Shingler(words)
         for batch in batches:
-            sizes, digests, keys = [], [], []
+            sizes, digests, sketches, keys = [], [], [], []
             for text in batch.column(2):
                 own = shingle(text.as_py())
                 sizes.append(len(own))
                 digests.append(xxhash.xxh3_128_digest(own.tobytes()) if len(own) else None)
-                keys.append(band_keys(registers(own)) if len(own) else np.empty(0, "int64"))
+                found = registers(own)
+                sketches.append(found.tobytes() if len(own) else None)
+                keys.append(band_keys(found) if len(own) else np.empty(0, "int64"))
             ends = np.concatenate(([0], np.cumsum([len(k) for k in keys]))).astype("int32")
             lists = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(keys) if keys else np.empty(0, "int64")))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), lists], names=["row", "doc_id", "n_shingles", "digest", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary()), pa.array(sketches, pa.binary()), lists], names=["row", "doc_id", "n_shingles", "digest", "registers", "bands"])
 
-    rows = docs.select(F.col(ROW).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
-    return rows.mapInArrow(signed, "row long, doc_id long, n_shingles long, digest binary, bands array<long>")
+    rows = docs.select(F.col(row).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
+    return rows.mapInArrow(signed, "row long, doc_id long, n_shingles long, digest binary, registers binary, bands array<long>")
 
 
 class _Groups:
@@ -186,6 +193,26 @@ def _shared_counts(sets: list[np.ndarray], width: int = 4096) -> np.ndarray:
     return total
 
 
+def hopeful(labels: np.ndarray, sides: np.ndarray, sizes: np.ndarray, sketches: np.ndarray, percent: int) -> np.ndarray:
+    """Which members of a tile have a partner, of another label and on another side, that may reach the threshold by size and by the estimate."""
+    out = np.zeros(len(labels), bool)
+    chance = 2.0**-MANTISSA_BITS / 3
+    for i in range(len(labels) - 1):
+        rest = slice(i + 1, None)
+        fits = (labels[rest] != labels[i]) & ((sides[rest] != sides[i]) | (sides[i] == 0)) & (100 * np.minimum(sizes[rest], sizes[i]) >= percent * np.maximum(sizes[rest], sizes[i]))
+        others = i + 1 + np.flatnonzero(fits)
+        if not len(others):
+            continue
+        a, b = sketches[i], sketches[others]
+        used = (a != EMPTY) | (b != EMPTY)
+        n = np.maximum(used.sum(axis=1), 1)
+        guess = (((a == b) & used).sum(axis=1) - n * chance) / (n * (1 - chance))
+        found = others[guess >= percent / 100 - 6 * 0.5 / np.sqrt(n)]
+        out[found] = True
+        out[i] |= len(found) > 0
+    return out
+
+
 def links_of(labels: list, sides: list[int], sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
     """Spanning links between the labels of one tile. percent: the threshold on Jaccard, in hundredths.
 
@@ -193,7 +220,6 @@ def links_of(labels: list, sides: list[int], sets: list[np.ndarray], percent: in
     groups, out, n = _Groups(), [], len(sets)
     if len({groups.top(x) for x in labels}) < 2:
         return out
-    sketches = np.array([registers(s) for s in sets])
     shared = _shared_counts(sets) if n > 24 else None
     for i in range(n):
         for j in range(i + 1, n):
@@ -202,20 +228,37 @@ def links_of(labels: list, sides: list[int], sets: list[np.ndarray], percent: in
             a, b = len(sets[i]), len(sets[j])
             if 100 * min(a, b) < percent * max(a, b):
                 continue
-            if shared is None:
-                guess, used = estimated(sketches[i], sketches[j])
-                if guess < percent / 100 - 6 * 0.5 / max(1, used) ** 0.5:
-                    continue
-                both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
-            else:
-                both = int(shared[i, j])
+            both = len(np.intersect1d(sets[i], sets[j], assume_unique=True)) if shared is None else int(shared[i, j])
             if 100 * both >= percent * (a + b - both) and groups.join(labels[i], labels[j]):
                 out.append((labels[i], labels[j]))
     return out
 
 
-def _round(buckets: DataFrame, labels: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
-    """Links (u, v) between components that share buckets of these bands."""
+#: Bytes of a tile's row, as an upper bound: tile, side, representative, component, and what a hash table adds.
+TILE_BYTES, ID_BYTES = 80, 24
+
+
+def _dealt(tiles: DataFrame, held: DataFrame) -> DataFrame:
+    """Stored tiles (tile, side, rep, comp) with what is held by rep, tile by tile. Small tiles' rows are broadcast, so that what is held is shuffled once, by tile."""
+    return small(tiles, TILE_BYTES).join(held, "rep").repartition("tile").sortWithinPartitions("tile")
+
+
+def _by_tile(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[tuple]]]:
+    """(tile, rows without the tile) of batches whose first column is the tile."""
+    current, held = None, []
+    for batch in batches:
+        for tile, *row in zip(*(c.to_pylist() for c in batch.columns)):
+            if tile != current:
+                if held:
+                    yield current, held
+                current, held = tile, []
+            held.append(tuple(row))
+    if held:
+        yield current, held
+
+
+def _round(buckets: DataFrame, labels: DataFrame, sketches: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
+    """Links (u, v) between components that share buckets of these bands. labels: rep, comp, n_shingles."""
     members = buckets.join(labels, "rep")
     tally = members.groupBy("key").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("weight"), F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.sum(F.xxhash64("rep") % 1_000_000_007).alias("s1"), F.sum(F.xxhash64("rep", "rep") % 998_244_353).alias("s2"))
     # one of the buckets with the same members is enough
@@ -226,58 +269,54 @@ def _round(buckets: DataFrame, labels: DataFrame, texts: DataFrame, words: int,
     tiles = tiles.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
     low, high = F.least("mine", "other"), F.greatest("mine", "other")
     side = F.when(low == high, 0).when(F.col("mine") == low, 1).otherwise(2)
-    tiles = tiles.select(F.xxhash64("key", low, high).alias("tile"), side.alias("side"), "rep", "comp")
+    tiles = written(tiles.select(F.xxhash64("key", low, high).alias("tile"), side.alias("side"), "rep", "comp"), "tiles")
 
-    def confirmed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingle = Shingler(words)
-        current, held = None, []
+    def estimates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for tile, held in _by_tile(batches):
+            sides, reps, comps, sizes = (np.array([h[k] for h in held], "int64") for k in range(4))
+            left = hopeful(comps, sides, sizes, np.stack([np.frombuffer(h[4], "uint16") for h in held]), percent)
+            columns = [np.full(int(left.sum()), tile, "int64"), sides[left].astype("int32"), reps[left], comps[left]]
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names=["tile", "side", "rep", "comp"])
 
-        def ended() -> list[tuple[int, int]]:
-            return links_of([h[0] for h in held], [h[1] for h in held], [h[2] for h in held], percent) if len(held) > 1 else []
+    near = _dealt(tiles, sketches).select("tile", "side", "rep", "comp", "n_shingles", "registers").mapInArrow(estimates, "tile long, side int, rep long, comp long")
+    near = written(near, "hopeful")
 
-        found: list[tuple[int, int]] = []
-        for batch in batches:
-            for tile, side, comp, text in zip(*(batch.column(k).to_pylist() for k in range(3)), batch.column(3)):
-                if tile != current:
-                    found += ended()
-                    current, held = tile, []
-                held.append((comp, side, shingle(text.as_py())))
+    def confirmed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingle = Shingler(words)
+        for _, held in _by_tile(batches):
+            found = links_of([h[1] for h in held], [h[0] for h in held], [shingle(h[2]) for h in held], percent) if len(held) > 1 else []
             yield pa.RecordBatch.from_arrays([pa.array([f[k] for f in found], pa.int64()) for k in (0, 1)], names=["u", "v"])
-            found = []
-        found = ended()
-        yield pa.RecordBatch.from_arrays([pa.array([f[k] for f in found], pa.int64()) for k in (0, 1)], names=["u", "v"])
-
-    dealt = tiles.join(texts, "rep").select("tile", "side", "comp", "text").repartition("tile").sortWithinPartitions("tile")
-    return dealt.mapInArrow(confirmed, "u long, v long")
-
 
-def _only(docs: DataFrame, ids: DataFrame, id_col: str, how: str) -> DataFrame:
-    """Semi or anti join with stored ids: broadcast up to BROADCAST_IDS of them, else shuffled."""
-    return docs.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, id_col, how)
+    return _dealt(near, texts).select("tile", "side", "comp", "text").mapInArrow(confirmed, "u long, v long")
 
 
-def _numbered(docs: DataFrame) -> DataFrame:
-    """docs stored with a number of each row, so that every later read sees the same one."""
-    return written(docs.withColumn(ROW, F.monotonically_increasing_id()), "rows")
+def _numbered(docs: DataFrame) -> tuple[DataFrame, str]:
+    """(docs stored with a number of each row, so that every later read sees the same one; the name of its column)."""
+    name = unused(docs.columns, ROW)
+    return written(docs.withColumn(name, F.monotonically_increasing_id()), "rows"), name
 
 
-def _judged(docs: DataFrame, words: int, percent: int, id_col: str, text_col: str) -> DataFrame:
+def _judged(docs: DataFrame, row: str, words: int, percent: int, id_col: str, text_col: str) -> DataFrame:
     """(row, doc_id, n_shingles, component_id, kept) of numbered docs."""
-    signed = written(signatures(docs, words, id_col, text_col), "signatures")
+    signed = written(signatures(docs, row, words, id_col, text_col), "signatures")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))
     classes = written(signed.filter("digest is not null").groupBy("digest").agg(first.alias("first")).withColumn("rep", F.col("first.row")), "classes")
-    banded = signed.select(F.col("row").alias("rep"), "n_shingles", "digest", "bands").join(classes, ["digest", "rep"], "left_semi")
-    rows = banded.select("rep", "n_shingles", F.posexplode("bands").alias("band", "key")).repartition("key")
+    first_rows = written(classes.select("rep"), "representatives")
+    banded = signed.filter("digest is not null").select(F.col("row").alias("rep"), "bands").join(small(first_rows, ID_BYTES), "rep", "left_semi")
+    rows = banded.select(F.explode("bands").alias("key"), "rep").repartition("key")
     met = rows.groupBy("key").agg(F.min("rep").alias("a"), F.max("rep").alias("b")).filter("a <> b").select("key")
-    buckets = written(rows.join(met, "key").select("band", "key", "rep", "n_shingles"), "buckets")
-    labels = written(buckets.select("rep").distinct().withColumn("comp", F.col("rep")), "labels")
-    plain = docs.select(F.col(ROW).alias("rep"), F.col(text_col).cast("binary").alias("text"))
-    texts = written(_only(plain, labels.select("rep"), "rep", "left_semi"), "texts")
+    buckets = written(rows.join(met, "key").select("key", "rep"), "buckets")
+    known = written(buckets.select("rep").distinct(), "known")
+    few = small(known, ID_BYTES)
+    sketches = written(signed.select(F.col("row").alias("rep"), "n_shingles", "registers").join(few, "rep", "left_semi"), "sketches")
+    texts = written(docs.select(F.col(row).alias("rep"), F.col(text_col).cast("binary").alias("text")).join(few, "rep", "left_semi"), "texts")
+    labels = written(sketches.select("rep", F.col("rep").alias("comp"), "n_shingles"), "labels")
+    band = F.col("key").bitwiseAND(F.lit(BAND_MASK).cast("long"))
     for lo, hi in ROUNDS:
-        links = _round(buckets.filter((F.col("band") >= lo) & (F.col("band") < hi)), labels, texts, words, percent)
-        joined = components(links)
-        moved = labels.join(joined, labels["comp"] == joined["node"], "left")
-        labels = written(moved.select("rep", F.coalesce("component", "comp").alias("comp")), "labels")
+        links = _round(buckets.filter((band >= lo) & (band < hi)), labels, sketches, texts, words, percent)
+        joined = written(components(links), "joined")
+        moved = labels.join(small(joined, 2 * ID_BYTES), labels["comp"] == joined["node"], "left")
+        labels = written(moved.select("rep", F.coalesce("component", "comp").alias("comp"), "n_shingles"), "labels")
     # each class with the first row of its component, by id
     reached = classes.join(labels, "rep", "left").select("digest", "first", F.coalesce("comp", "rep").alias("comp"))
     best = reached.groupBy("comp").agg(F.min("first").alias("best"))
@@ -289,11 +328,11 @@ def _judged(docs: DataFrame, words: int, percent: int, id_col: str, text_col: st
 
 def near_duplicates(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per row of docs: doc_id, n_shingles, component_id (smallest id reachable), kept (one row of each component, with that id)."""
-    return _judged(_numbered(docs.select(id_col, text_col)), words, percent, id_col, text_col).drop("row")
+    return _judged(*_numbered(docs.select(id_col, text_col)), words, percent, id_col, text_col).drop("row")
 
 
 def drop_near_duplicates(docs: DataFrame, *, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with one row of each group of near-duplicates, the one with the smallest id."""
-    rows = _numbered(docs)
-    gone = written(_judged(rows, words, percent, id_col, text_col).filter(~F.col("kept")).select(F.col("row").alias(ROW)), "gone")
-    return _only(rows, gone, ROW, "left_anti").drop(ROW)
+    rows, row = _numbered(docs)
+    gone = written(_judged(rows, row, words, percent, id_col, text_col).filter(~F.col("kept")).select(F.col("row").alias(row)), "gone")
+    return rows.join(small(gone, ID_BYTES), row, "left_anti").drop(row)

@@ -290,6 +290,15 @@ def test_mix_takes_near_the_target(spark, odd, none):
     assert mixing.plan_mix(none).count() == 0 and mixing.mix(none).count() == 0
 
 
+def test_mix_keeps_columns_of_any_name(spark):
+    names = ["mix_rate", "mix_target", "mix_turn", "mix_source_size", "goal_source", "mix_key", "mix_goal", "mix_plan", "mix_copies", "mix_size", "rate", "turn"]
+    docs = spark.createDataFrame([(i, "a b c", "s", *range(len(names))) for i in range(20)], "doc_id long, text string, source string, " + ", ".join(f"{n} long" for n in names))
+    rows = mixing.mix(docs).collect()
+    assert len(rows) == 20 and all([r[n] for n in names] == list(range(len(names))) for r in rows)
+    plan = mixing.plan_mix(docs).collect()
+    assert all(r["mix_size"] == 3 and r["mix_source_size"] == 60 and r["mix_copies"] == 1 and r["goal_source"] == 4 and r["mix_rate"] == 0 for r in plan)
+
+
 # --- HTML ---
 
 
@@ -481,6 +490,21 @@ def test_sketches_estimate_jaccard():
     assert guess == pytest.approx(2400 / 3600, abs=0.15) and n == near_dup.BUCKETS
 
 
+def test_members_without_a_near_partner_are_not_read(spark):
+    shingle = near_dup.Shingler(1)
+    line = lambda a, b: shingle(" ".join(f"t{i}" for i in range(a, b)).encode())
+    sets = [line(0, 2000), line(100, 2100), line(1500, 3500), line(5000, 7000), line(0, 500), line(7, 9), line(8, 10)]
+    left = near_dup.hopeful(np.arange(7), np.zeros(7, "int64"), np.array([len(s) for s in sets]), np.stack([near_dup.registers(s) for s in sets]), 85)
+    assert left.tolist() == [True, True, False, False, False, True, True]
+    one = near_dup.hopeful(np.zeros(7, "int64"), np.zeros(7, "int64"), np.array([len(s) for s in sets]), np.stack([near_dup.registers(s) for s in sets]), 85)
+    assert not one.any()
+
+
+def test_dropping_keeps_columns_of_any_name(spark):
+    docs = spark.createDataFrame([(1, "a b c d e f", 5, 6, 7), (2, "a b c d e f", 5, 6, 7), (3, None, 1, 1, 1)], "doc_id long, text string, rep long, row long, near_dup_row long")
+    assert sorted(tuple(r) for r in near_dup.drop_near_duplicates(docs).collect()) == [(1, "a b c d e f", 5, 6, 7), (3, None, 1, 1, 1)]
+
+
 def test_near_duplicates_of_odd_rows(odd, none):
     rows = near_dup.near_duplicates(odd).collect()
     assert len(rows) == 9 and {r["n_shingles"] for r in rows if r["doc_id"] in (1, 2, 3)} == {0}
