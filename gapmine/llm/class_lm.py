@@ -63,12 +63,15 @@ class Items:
 
     def of_other(self, word: bytes) -> int:
         """The item of a word that isn't among the known ones."""
-        seen = self._seen
-        found = seen.get(word)
+        ending = word[-4:]
+        found = self._seen.get(ending)
         if found is None:
-            if len(seen) > 300_000:
-                seen.clear()
-            found = seen[word] = self.first + bucket_of(word, self.buckets)
+            found = self.first + bucket_of(word, self.buckets)
+            # four bytes say it all where three of them aren't punctuation
+            if len(ending.rstrip(_PUNCTUATION)) >= 3:
+                if len(self._seen) > 300_000:
+                    self._seen.clear()
+                self._seen[ending] = found
         return found
 
     def read(self, tokens: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -78,7 +81,7 @@ class Items:
         other = np.flatnonzero(numbers < 0)
         items = self.item[numbers] if len(self.item) else np.zeros(len(tokens), "int64")
         if len(other):
-            items[other] = [self.of_other(tokens[i]) for i in other.tolist()]
+            items[other] = list(map(self.of_other, map(tokens.__getitem__, other.tolist())))
         return numbers, other, items
 
 
@@ -104,43 +107,6 @@ def count_words(texts: DataFrame, held: int = 300_000) -> DataFrame:
     return texts.select("text").mapInArrow(counted, "word binary, n long").groupBy("word").agg(F.sum("n").alias("c"))
 
 
-def count_bigrams(texts: DataFrame, items) -> DataFrame:
-    """texts -> (a, row): how often each item follows item a, as 64-bit counts; texts begin after an end. items: a broadcast Items.
-
-    Tasks send one row per item, so the table that reaches the driver has a size that the number of items bounds."""
-
-    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own: Items = items.value
-        total, waiting, many = np.zeros(own.size**2, "int64"), [], 0
-
-        def add() -> None:
-            nonlocal many
-            if waiting:
-                np.add(total, np.bincount(np.concatenate(waiting), minlength=len(total)), out=total)
-                waiting.clear()
-                many = 0
-
-        for batch in batches:
-            for text in batch.column(0):
-                line = own.read(tokens_of(text.as_py()))[2]
-                line = np.concatenate(([own.end], line, [own.end]))
-                waiting.append(line[:-1] * own.size + line[1:])
-                many += len(line)
-                if many > 1_000_000:
-                    add()
-        add()
-        table = total.reshape(own.size, own.size)
-        for at in range(0, own.size, 256):
-            rows = [r for r in range(at, min(at + 256, own.size)) if table[r].any()]
-            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int32()), pa.array([table[r].tobytes() for r in rows], pa.binary())], names=["a", "row"])
-
-    def merged(parts: pd.DataFrame) -> pd.DataFrame:
-        total = sum(np.frombuffer(r, "int64") for r in parts["row"])
-        return pd.DataFrame({"a": parts["a"].iloc[:1], "row": [total.tobytes()]})
-
-    return texts.select("text").mapInArrow(counted, "a int, row binary").groupBy("a").applyInPandas(merged, "a int, row binary")
-
-
 def _log_terms(x: np.ndarray) -> np.ndarray:
     return x * np.log(np.maximum(x, 1e-300))
 
@@ -281,24 +247,27 @@ MANY = 128
 
 def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000, held_words: int = 300_000) -> DataFrame:
     """Training texts (text binary) -> stored (word, id, pairs, cells, n): the classes around each word beyond the core. shared: a broadcast (Items, classes of items,
-    classes of known words, number of classes). pairs: a byte for the class before and one for that after each occurrence; of a word that occurs often in a
-    part: cells (16 bit, class before, or number of classes + class after) and their 32-bit counts. id: the number of a known word. Rows
-    without a word hold class bigrams (cell: class * number of classes + next class). all_words: those that aren't among the known ones, too."""
+    classes of known words, number of classes); the items themselves may stand for classes. pairs: the class before and that after each occurrence; of a word that
+    occurs often in a part: cells (class before, or number of classes + class after) and their counts. id: the number of a known word. Rows
+    without a word hold the class bigrams of a task: n has how often each class follows class id. all_words: those that aren't among the known ones, too."""
 
     def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, class_of, word_class, classes = shared.value
-        names, first, bigrams = list(own.number), own.first, np.zeros(shared.value[3] ** 2, "int64")
+        names, first, kind = list(own.number), own.first, _kind(classes)
         waiting: list[tuple[np.ndarray, np.ndarray]] = []
+        steps: list[np.ndarray] = []
+        bigrams = np.zeros(classes**2, "int64")
         rare: dict[bytes, bytearray] = {}
-        waiting_cells: list[np.ndarray] = []
         many = 0
 
+        def made(rows: list[tuple]) -> pa.RecordBatch:
+            kinds = (pa.binary(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
+            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)], names=["word", "id", "pairs", "cells", "n"])
+
         def out() -> pa.RecordBatch:
-            if waiting_cells:
-                np.add(bigrams, np.bincount(np.concatenate(waiting_cells), minlength=len(bigrams)), out=bigrams)
-                waiting_cells.clear()
             rows: list[tuple] = [(word, None, bytes(found), None, None) for word, found in rare.items()]
             if waiting:
+                np.add(bigrams, np.bincount(np.concatenate(steps), minlength=len(bigrams)), out=bigrams)
                 number, around = np.concatenate([w[0] for w in waiting]), np.concatenate([w[1] for w in waiting])
                 order = np.argsort(number, kind="stable")
                 number, around = number[order], around[order]
@@ -311,8 +280,8 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000,
                         rows.append((names[i], i, None, cells.tobytes(), n.astype("uint32").tobytes()))
             rare.clear()
             waiting.clear()
-            kinds = (pa.binary(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
-            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)], names=["word", "id", "pairs", "cells", "n"])
+            steps.clear()
+            return made(rows)
 
         for batch in batches:
             for text in batch.column(0):
@@ -321,44 +290,49 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000,
                     continue
                 numbers, other, found = own.read(tokens)
                 line = np.zeros(len(tokens) + 2, "int64")
-                line[1:-1] = np.where(numbers < 0, class_of[found], word_class[np.maximum(numbers, 0)] if len(word_class) else 0)
-                waiting_cells.append(line[:-1] * classes + line[1:])
-                line = line.astype("uint8")
+                line[0] = line[-1] = class_of[own.end]
+                line[1:-1] = class_of[found]
+                known = np.flatnonzero(numbers >= first)
+                line[known + 1] = word_class[numbers[known]]
+                steps.append(line[:-1] * classes + line[1:])
+                line = line.astype(kind)
                 around = np.column_stack((line[:-2], line[2:]))
-                beyond = numbers >= first
-                waiting.append((numbers[beyond], around[beyond]))
-                if all_words:
-                    for i, sides in zip(other.tolist(), around[other].tolist()):
-                        rare.setdefault(tokens[i], bytearray()).extend(sides)
+                waiting.append((numbers[known], around[known]))
+                if all_words and len(other):
+                    sides, width = around[other].tobytes(), 2 * line.itemsize
+                    for at, i in enumerate(other.tolist()):
+                        word, side = tokens[i], sides[at * width : (at + 1) * width]
+                        if word in rare:
+                            rare[word] += side
+                        else:
+                            rare[word] = bytearray(side)
                 many += len(tokens)
                 if many > held or len(rare) > held_words:
                     yield out()
                     many = 0
         yield out()
-        cells = np.flatnonzero(bigrams)
-        values = (None, None, None, cells.astype("uint16").tobytes(), bigrams[cells].astype("uint32").tobytes())
-        yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, (pa.binary(), pa.int32(), pa.binary(), pa.binary(), pa.binary()))], names=["word", "id", "pairs", "cells", "n"])
+        table = bigrams.reshape(classes, classes)
+        for at in range(0, classes, 256):
+            yield made([(None, a, None, None, table[a].tobytes()) for a in range(at, min(at + 256, classes)) if table[a].any()])
 
     return written(texts.select("text").mapInArrow(gathered, "word binary, id int, pairs binary, cells binary, n binary"), "neighbours")
 
 
-def gathered_bigrams(rows: DataFrame, classes: int) -> np.ndarray:
-    """The class bigrams in rows of neighbours()."""
+def _kind(classes: int) -> str:
+    return "uint8" if classes <= 256 else "uint16"
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            cells, n = (_flat(batch.column(k), kind)[0].astype("int64") for k, kind in ((0, "uint16"), (1, "uint32")))
-            yield pa.RecordBatch.from_arrays([pa.array(cells), pa.array(n)], names=["cell", "n"])
 
-    return _table_of(rows.filter("word is null").select("cells", "n").mapInArrow(run, "cell long, n long"), classes)
+def gathered_bigrams(rows: DataFrame, classes: int) -> np.ndarray:
+    """The class bigrams in rows of neighbours(): one row per class reaches the driver."""
 
+    def merged(parts: pd.DataFrame) -> pd.DataFrame:
+        total = sum(np.frombuffer(r, "int64") for r in parts["n"])
+        return pd.DataFrame({"id": parts["id"].iloc[:1], "n": [total.tobytes()]})
 
-def _table_of(cells: DataFrame, classes: int) -> np.ndarray:
-    """(cell, n) rows as a classes x classes table."""
-    found = np.zeros(classes * classes)
-    for r in cells.groupBy("cell").agg(F.sum("n").alias("n")).collect():
-        found[r["cell"]] = r["n"]
-    return found.reshape(classes, classes)
+    found = np.zeros((classes, classes))
+    for r in rows.filter("word is null").select("id", "n").groupBy("id").applyInPandas(merged, "id int, n binary").toLocalIterator():
+        found[r["id"]] = np.frombuffer(r["n"], "int64")
+    return found
 
 
 def _flat(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
@@ -368,8 +342,8 @@ def _flat(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(b"".join(column.drop_null().to_pylist()), kind), lengths
 
 
-def exchanged(rows: DataFrame, shared, between: np.ndarray, least: int) -> DataFrame:
-    """Rows of neighbours() -> (word, id, c, k): the count and class of each word. shared: as there; between: the class bigrams so far. A word
+def exchanged(rows: DataFrame, shared, between: np.ndarray, least: int, by_item: bool) -> DataFrame:
+    """Rows of neighbours() -> (word, id, c, k): the count and class of each word. shared: as there; between: the class bigrams so far. by_item: the rows were gathered by item. A word
     that occurs `least` times goes to the class that raises the likelihood most, any other keeps the one it has."""
     bigrams = rows.sparkSession.sparkContext.broadcast(between)
 
@@ -395,11 +369,16 @@ def exchanged(rows: DataFrame, shared, between: np.ndarray, least: int) -> DataF
             new = np.concatenate(([True], pc.not_equal(word[1:], word[:-1]).to_numpy(zero_copy_only=False).astype(bool)))
             starts, at = np.flatnonzero(new), np.cumsum(new) - 1
             table = np.zeros(len(starts) * width)
-            sides, lengths = _flat(batch.column(2), "uint8")
+            contexts = own.size if by_item else classes
+            sides, lengths = _flat(batch.column(2), _kind(contexts))
             owner = np.repeat(at, lengths // 2) * width
             sides = sides.reshape(-1, 2)
+            if by_item:
+                sides = class_of[sides]
             table += np.bincount(owner + sides[:, 0], minlength=len(table)) + np.bincount(owner + classes + sides[:, 1], minlength=len(table))
             (cells, lengths), (n, _) = _flat(batch.column(3), "uint16"), _flat(batch.column(4), "uint32")
+            if by_item:
+                cells = cells // contexts * classes + class_of[cells % contexts]
             table += np.bincount(np.repeat(at, lengths) * width + cells, n, len(table))
             table = table.reshape(len(starts), width)
             words, ids = word.take(pa.array(starts)).to_pylist(), batch.column(1).take(pa.array(starts)).to_pylist()
@@ -425,19 +404,21 @@ def _drafted(texts: DataFrame, core: int, least: int, sweeps: int, buckets: int,
     tokens, words, end_count = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*"), F.coalesce(F.sum(F.when(F.length("word") == 0, F.col("c"))), F.lit(0))).first()
     frequent = most_frequent(counts, broadcast_words)
     items = Items(frequent["word"].tolist(), core, buckets)
-    held = spark.sparkContext.broadcast(items)
-    bigrams = np.zeros((items.size, items.size))
-    for r in count_bigrams(texts, held).toLocalIterator():
-        bigrams[r["a"]] = np.frombuffer(r["row"], "int64")
+    # the first sweep gathers items, whose classes its bigrams give
+    same = np.arange(items.size)
+    around = neighbours(texts, spark.sparkContext.broadcast((items, same, items.item, items.size)), sweeps == 1)
+    bigrams = gathered_bigrams(around, items.size)
     class_of = exchange(bigrams, classes)
     member = np.zeros((items.size, classes))
     member[np.arange(items.size), class_of] = 1
-    between = member.T @ bigrams @ member
+    between = now = member.T @ bigrams @ member
     word_class = class_of[items.item] if len(items.item) else np.zeros(0, "int64")
     for sweep in range(sweeps):
         shared = spark.sparkContext.broadcast((items, class_of, word_class, classes))
-        around = neighbours(texts, shared, sweep == sweeps - 1)
-        rest = exchanged(around, shared, gathered_bigrams(around, classes), least)
+        if sweep:
+            around = neighbours(texts, shared, sweep == sweeps - 1)
+            now = gathered_bigrams(around, classes)
+        rest = exchanged(around, shared, now, least, sweep == 0)
         if sweep < sweeps - 1:
             word_class = _classes_of(rest, word_class)
     own = [(w, i, int(c), int(class_of[i])) for i, (w, c) in enumerate(zip(frequent["word"][: items.first], frequent["c"]))]
@@ -488,35 +469,34 @@ def encoded(docs: DataFrame, model: ClassModel, words: DataFrame, keep: list[str
                 lines.append(line.tobytes())
                 known.append(len(tokens) - len(other) + end_known)
                 logs.append(float(own.log_count[numbers[seen]].sum()) + half * len(other) + end_log)
-                by_word: dict[bytes, list[int]] = {}
-                for i in other.tolist():
-                    by_word.setdefault(tokens[i], []).append(i)
-                keys += [key] * len(by_word)
-                rare += by_word
-                places += [np.array(at, "int32").tobytes() for at in by_word.values()]
-            n, more = batch.num_rows, len(keys)
+                keys.append(np.full(len(other), key, "int64"))
+                rare += map(tokens.__getitem__, other.tolist())
+                places.append(other)
+            n, more = batch.num_rows, len(rare)
             first = [pa.array(v + [None] * more, t) for v, t in ((lines, pa.binary()), (known, pa.int64()), (logs, pa.float64()))]
             side = pa.concat_arrays([batch.column(1), pa.nulls(more, batch.column(1).type)])
-            yield pa.RecordBatch.from_arrays([pa.concat_arrays([batch.column(0), pa.array(keys, pa.int64())]), side, *first, pa.array([None] * n + rare, pa.binary()), pa.array([None] * n + places, pa.binary())], names=names)
+            words_of = pa.concat_arrays([pa.nulls(n, pa.binary()), pa.array(rare, pa.binary())])
+            places_of = pa.concat_arrays([pa.nulls(n, pa.int32()), pa.array(np.concatenate([*places, np.empty(0, "int64")]).astype("int32"))])
+            yield pa.RecordBatch.from_arrays([pa.concat_arrays([batch.column(0), pa.array(np.concatenate([*keys, np.empty(0, "int64")]))]), side, *first, words_of, places_of], names=names)
 
-    scan = written(numbered.mapInArrow(scanned, f"row_key long, kept {_quoted(numbered)}, line binary, n_known long, logs double, word binary, place binary"), "scan")
+    scan = written(numbered.mapInArrow(scanned, f"row_key long, kept {_quoted(numbered)}, line binary, n_known long, logs double, word binary, place int"), "scan")
     rest = scan.filter("word is not null").select("row_key", "word", "place").join(words.filter("id is null and length(word) > 0").select("word", "c", "k"), "word")
-    times = F.length("place") / 4
-    rest = rest.groupBy("row_key").agg(F.collect_list(F.struct("k", "place")).alias("rare"), F.sum(times).cast("long").alias("n_rest"), F.sum(times * (F.log10(F.col("c") + 0.5) - F.lit(float(np.log10(0.5))))).alias("log_rest"))
+    # a place and its class in one number
+    at = F.col("place").cast("long") * 256 + F.col("k")
+    rest = rest.groupBy("row_key").agg(F.collect_list(at).alias("rare"), F.count("*").alias("n_rest"), F.sum(F.log10(F.col("c") + 0.5) - F.lit(float(np.log10(0.5)))).alias("log_rest"))
     joined = scan.filter("word is null").select("row_key", "kept", "line", "n_known", "logs").join(rest, "row_key", "left")
 
     def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            lines = []
-            for text, rare in zip(batch.column(1), batch.column(4)):
-                line, found = text.as_py(), rare.as_py()
-                if found:
-                    own = np.frombuffer(line, "uint8").copy()
-                    for r in found:
-                        own[np.frombuffer(r["place"], "int32")] = r["k"]
-                    line = own.tobytes()
-                lines.append(line)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(lines, pa.binary()), batch.column(2), batch.column(3)], names=["kept", "line", "n_known", "logs"])
+            line, rare = batch.column(1), batch.column(4)
+            lengths = pc.binary_length(line).to_numpy(zero_copy_only=False).astype("int64")
+            ends = np.concatenate(([0], np.cumsum(lengths)))
+            whole = np.frombuffer(b"".join(line.to_pylist()), "uint8").copy()
+            many = pc.fill_null(pc.list_value_length(rare), 0).to_numpy(zero_copy_only=False).astype("int64")
+            found = pc.list_flatten(rare).to_numpy(zero_copy_only=False).astype("int64")
+            whole[np.repeat(ends[:-1], many) + (found >> 8)] = found & 255
+            lines = pa.BinaryArray.from_buffers(pa.binary(), len(line), [None, pa.py_buffer(ends.astype("int32").tobytes()), pa.py_buffer(whole.tobytes())])
+            yield pa.RecordBatch.from_arrays([batch.column(0), lines, batch.column(2), batch.column(3)], names=["kept", "line", "n_known", "logs"])
 
     known, logs = F.col("n_known") + F.coalesce("n_rest", F.lit(0)), F.col("logs") + F.coalesce("log_rest", F.lit(0.0))
     whole = joined.select("kept", "line", known.alias("n_known"), logs.alias("logs"), "rare").mapInArrow(placed, f"kept {_quoted(numbered)}, line binary, n_known long, logs double")
@@ -542,7 +522,10 @@ def class_bigrams(lines: DataFrame, classes: int) -> np.ndarray:
         cells = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(cells), pa.array(total[cells])], names=["cell", "n"])
 
-    return _table_of(lines.select("line").mapInArrow(counted, "cell long, n long"), classes)
+    found = np.zeros(classes * classes)
+    for r in lines.select("line").mapInArrow(counted, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect():
+        found[r["cell"]] = r["n"]
+    return found.reshape(classes, classes)
 
 
 def _finished(draft: ClassModel, between: np.ndarray, prior: float) -> ClassModel:
