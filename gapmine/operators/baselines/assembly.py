@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ...functions import freq, tails
+from ...plans import budget
 from ...session import written
 from .. import joins, sequence
 
@@ -59,8 +60,9 @@ def significant_pairs(seq: DataFrame, delta: int, null: str = "poisson", correct
     return corrected(rows, "p", correction, max(1, symbols * (symbols - 1))).select("a", "b", "lag", "n", "expected", "p", "p_adj")
 
 
-def detect(seq: DataFrame, l: int, delta: int, *, alpha: float = 0.05, preset: str = "poisson_bh", most: int = 20_000) -> DataFrame:
-    """(ev, gap, sup, p): assemblies of size l, grown by one significant pair at a time; `most` bounds what goes into the next round (lowest p first)."""
+def detect(seq: DataFrame, l: int, delta: int, *, alpha: float = 0.05, preset: str = "poisson_bh", row_limit: int = 200_000_000) -> DataFrame:
+    """(ev, gap, sup, p): assemblies of size l, grown by one significant pair at a time. All of them go on; a size whose candidates would meet more
+    than row_limit events raises BudgetExceeded, so that a run is whole or reported as out of memory."""
     null, correction = PRESETS[preset]
     pairs = written(significant_pairs(seq, delta, null, correction).filter(F.col("p_adj") <= alpha), "pairs")
     grown = pairs.select(F.array("a", "b").alias("ev"), F.array("lag").cast("array<bigint>").alias("gap"), F.col("n").alias("sup"), F.col("p_adj").alias("p"))
@@ -68,11 +70,14 @@ def detect(seq: DataFrame, l: int, delta: int, *, alpha: float = 0.05, preset: s
     sup = freq.event_support(seq)
     tail = F.pandas_udf(tails.tail_series("poisson"), "double")
     for size in range(3, l + 1):
-        seeds = written(grown.orderBy("p", F.desc("sup"), "ev", "gap").limit(most).withColumn("pid", F.monotonically_increasing_id()), "seeds")
+        seeds = written(grown, "seeds")
         nexts = pairs.select(F.col("a").alias("last"), F.col("b").alias("sym"), F.col("lag").alias("step"))
         cands = seeds.withColumn("last", F.element_at("ev", -1)).join(nexts, "last").filter(~F.array_contains("ev", F.col("sym")))
         cands = cands.withColumn("cid", F.monotonically_increasing_id())
         cands = written(cands.select("cid", F.concat("ev", F.array("sym")).alias("ev"), F.concat("gap", F.array("step")).alias("gap"), F.col("sup").alias("prefix_sup"), "sym", "p"), "candidates")
+        meets = cands.join(sup.toDF("sym", "n"), "sym").agg(F.coalesce(F.sum(F.col("n") * size), F.lit(0))).first()[0]
+        if meets > row_limit:
+            raise budget.BudgetExceeded(f"candidates of size {size} meet about {meets} events")
         steps = cands.select("cid", F.posexplode("ev").alias("j", "sym"), "gap").withColumn("off", F.aggregate(F.slice("gap", 1, F.col("j")), F.lit(0).cast("long"), lambda a, g: a + g))
         hits = steps.join(seq, "sym").select("cid", "j", (F.col("t") - F.col("off")).alias("wid")).distinct()
         joint = hits.groupBy("cid", "wid").count().filter(F.col("count") == size).groupBy("cid").agg(F.count("*").alias("sup"))

@@ -9,6 +9,10 @@ from pyspark.sql import functions as F
 from .. import mine, windows
 
 
+#: Bins by which copies may move an event.
+DITHERS = (2, 4, 8)
+
+
 def jittered(seq: DataFrame, copies: int, dither: int, seed: int = 11) -> DataFrame:
     """(copy, sym, t): each event moved by up to `dither` bins either way, by a hash of copy, symbol and time."""
     rows = seq.withColumn("copy", F.explode(F.sequence(F.lit(0), F.lit(copies - 1))))
@@ -25,10 +29,10 @@ def _counts(seq: DataFrame, wanted: DataFrame) -> DataFrame:
     return whole.groupBy("copy", "pid").agg(F.count("*").alias("sup"))
 
 
-def test(seq: DataFrame, l: int, L: int, delta: int, *, min_support: int = 2, n_surrogates: int | None = None, dither: int = 4, k: int = 1000, seed: int = 11) -> DataFrame:
+def test(seq: DataFrame, l: int, L: int, delta: int, *, min_support: int = 2, n_surrogates: int | None = None, dither: int = 4, k: int = 1000, seed: int = 11, row_limit: int | None = None) -> DataFrame:
     """(ev, gap, sup, p, freq): the exact patterns of size l; p = (1 + copies that reach the count) / (1 + copies). Copies: twice the number of symbols by default."""
     copies = n_surrogates or 2 * seq.select("sym").distinct().count()
-    found = mine.top_patterns(seq, l, k, L, delta, 1, match="exact", theta0=min_support, theta_fixed=min_support).patterns
+    found = mine.top_patterns(seq, l, k, L, delta, 1, match="exact", theta0=min_support, theta_fixed=min_support, row_limit=row_limit).patterns
     found = found.withColumn("pid", F.xxhash64("ev", "gap"))
     chance = _counts(jittered(seq, copies, dither, seed), found.select("pid", "ev", "gap")).withColumnRenamed("sup", "other")
     reached = chance.join(found.select("pid", "sup"), "pid").groupBy("pid").agg(F.count_if(F.col("other") >= F.col("sup")).alias("n"))

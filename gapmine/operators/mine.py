@@ -14,7 +14,7 @@ import time
 from dataclasses import dataclass, field
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import freq as measures
@@ -23,7 +23,12 @@ from ..session import written
 from . import sequence, windows
 
 MATCHES = ("cumulative", "disjoint", "exact", "per_gap")
-BROADCAST_ROWS = 2_000_000
+#: Bytes up to which a level is broadcast, and what a pattern takes there at most, arrays and all.
+BROADCAST_BYTES, PATTERN_BYTES = 128_000_000, 160
+BROADCAST_ROWS = BROADCAST_BYTES // PATTERN_BYTES
+
+
+MOST_CODES = 2**63 - 1
 
 
 @dataclass
@@ -80,7 +85,7 @@ def top_patterns(
 
     L: span of a window, delta: largest gap, I: tolerance, all in bins. match: cumulative (offsets from the first event), per_gap (from the event
     before), disjoint (one grid value per event) or exact (I is then 1). M: patterns that may be kept over all; None: no bound.
-    theta_fixed: this threshold at every size, without a budget. cap='literal' reads the offset delta in place of larger ones.
+    theta_fixed: this threshold at every size, the last one too, without a budget. theta0 and theta_fixed bound the measure `freq`, whichever it is. cap='literal' reads the offset delta in place of larger ones.
     tie='keep_best': where all survivors tie above the budget, the first m by code stay. row_limit: window rows of a level beyond which BudgetExceeded is raised.
     Ties in the ranking: larger support first, then the pattern's text."""
     if l < 2 or k < 1 or I < 1 or delta > L or match not in MATCHES or cap not in ("window", "literal") or tie not in ("strict", "keep_best"):
@@ -150,7 +155,7 @@ def top_patterns(
 
     def described(counts: DataFrame) -> DataFrame:
         """Counts by code as patterns of the new size."""
-        parts = counts.withColumn("pid", F.floor(F.col("code") / F.lit(width)).cast("long")).withColumn("sym", F.floor(F.pmod("code", F.lit(width)) / F.lit(G)).cast("int")).withColumn("gi", F.pmod("code", F.lit(G)).cast("long"))
+        parts = counts.withColumn("pid", F.expr(f"code div {width}L")).withColumn("sym", F.expr(f"code % {width}L div {G}L").cast("int")).withColumn("gi", F.expr(f"code % {G}L"))
         parents = known.select("pid", "ev", "gap", "span", "head", "share", "tail")
         rows = parts.join(_small(parents, sizes[-1]), "pid").join(F.broadcast(sup1.select("sym", F.col("sup").alias("event_sup"))) if E <= BROADCAST_ROWS else sup1.select("sym", F.col("sup").alias("event_sup")), "sym")
         return rows.select("code", "sup", "pid", "sym", "gi", F.concat("ev", F.array("sym")).alias("ev"), F.concat("gap", F.array(F.col("gi") * I)).alias("gap"), (F.col("span") + F.col("gi")).alias("span"), "head", (F.col("share") * (F.col("event_sup") / F.lit(float(T)))).alias("share"), (F.col("tail") * F.lit(width) + F.col("sym") * F.lit(G) + F.col("gi")).alias("suffix_code"))
@@ -163,14 +168,18 @@ def top_patterns(
             counts = rows.select("wid", "code").distinct().groupBy("code").agg(F.count("*").alias("sup"))
         else:
             counts = rows.groupBy("code").agg(F.count("*").alias("sup"))
-        counts = counts.filter(F.col("sup") >= theta0) if freq == "support" else counts
+        least = theta0 if theta_fixed is None else theta_fixed
+        counts = counts.filter(F.col("sup") >= (least if i == l else min(theta0, least))) if freq == "support" else counts
         counts = counts.persist(StorageLevel.MEMORY_AND_DISK)
         seen, total = counts.agg(F.count("*"), F.coalesce(F.sum("sup"), F.lit(0))).first()
         if row_limit is not None and total > row_limit:
             raise budget.BudgetExceeded(f"{total} window rows at size {i}")
         if i == l:
-            result.patterns = _finished(spark, described(counts), T, rank, I).orderBy(F.desc("freq"), F.desc("sup"), "text").limit(k)
-            result.stats.append({"level": i, "budget": k, "theta": float(theta0), "candidates": seen, "kept": min(k, seen), "posting_rows": total, "seconds": time.time() - began})
+            whole = described(counts)
+            if freq != "support":
+                whole = whole.filter(measure(F.col("sup"), F.col("share") * F.lit(float(T))) >= least)
+            result.patterns = written(_finished(spark, whole, T, rank, I).orderBy(F.desc("freq"), F.desc("sup"), "text").limit(k), "patterns")
+            result.stats.append({"level": i, "budget": k, "theta": float(least), "candidates": seen, "kept": result.patterns.count(), "posting_rows": total, "seconds": time.time() - began})
             held.append(counts)
             break
         m = None if theta_fixed is not None else budget.level_budget(i, l, k, M, w, sizes[-1], charge_postings)
@@ -184,10 +193,11 @@ def top_patterns(
             kept = kept.join(_small(known.select(F.col("code").alias("suffix_code"), F.col("pid").alias("suffix_pid")), sizes[-1]), "suffix_code")
         else:
             kept = kept.withColumn("suffix_pid", F.col("sym").cast("long"))
-        # the numbering sees the kept patterns of one size only, a number that the budget bounds
-        kept = kept.select((F.row_number().over(Window.orderBy("code")) - 1).cast("long").alias("pid"), "code", "ev", "gap", "span", "head", F.col("sym").alias("last"), "share", F.col("suffix_pid").alias("tail"), "sup")
+        kept = sequence.numbered(kept.select("code", "ev", "gap", "span", "head", F.col("sym").alias("last"), "share", F.col("suffix_pid").alias("tail"), "sup"), "code", "pid")
         kept = written(kept, f"level-{i}")
         n = kept.count()
+        if n > MOST_CODES // width:
+            raise budget.BudgetExceeded(f"{n} patterns of size {i} with {width} extensions each have no 64-bit codes; a budget or a higher threshold is needed")
         sizes.append(n)
         names = kept.select("code", "pid", "span", "head", "last", "tail")
         grow = grown(posts, i, known_good=True)
@@ -205,7 +215,6 @@ def top_patterns(
         result.stats.append({"level": i, "budget": m, "theta": theta, "candidates": seen, "kept": n, "posting_rows": seen_rows, "seconds": time.time() - began})
         if n == 0:
             break
-    result.patterns = written(result.patterns, "patterns")
     if not keep:
         for df in [*held, *([old_posts] if old_posts is not None else [])]:
             df.unpersist()

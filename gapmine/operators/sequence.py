@@ -7,6 +7,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import written
+
+#: monotonically_increasing_id has the row's place in its partition in so many bits, the partition above.
+_PLACE_BITS = 33
+
 MINUTE, HOUR, DAY = 60_000_000, 3_600_000_000, 86_400_000_000
 
 
@@ -29,15 +34,44 @@ def discretize(df: DataFrame, sym: str, ts: str, width_us: int, origin: str | in
     return rows.select("sym", (F.col("t") - F.lit(int(origin))).alias("t"))
 
 
+def placed(df: DataFrame, order: str) -> tuple[DataFrame, Column]:
+    """(df stored with a column `place`, its part): rows are sorted by `order` over all parts, and place has the part and the row's number in it."""
+    rows = df.repartitionByRange(order).sortWithinPartitions(order).withColumn("place", F.monotonically_increasing_id())
+    return written(rows, "placed"), F.shiftright("place", _PLACE_BITS)
+
+
+def starts_of(parts: DataFrame) -> DataFrame:
+    """(part, n) -> (part, start): what all parts before hold. One row per part reaches the driver."""
+    starts, total = [], 0
+    for part, n in sorted(parts.collect()):
+        starts.append((part, total))
+        total += n
+    return F.broadcast(parts.sparkSession.createDataFrame(starts, "part long, start long"))
+
+
+def numbered(df: DataFrame, order: str, name: str) -> DataFrame:
+    """df with numbers from 0, without gaps, in the order of a column; no task sees more than its part."""
+    rows, part = placed(df, order)
+    starts = starts_of(rows.groupBy(part.alias("part")).count())
+    at = F.col("start") + F.col("place").bitwiseAND(F.lit(2**_PLACE_BITS - 1))
+    return rows.withColumn("part", part).join(starts, "part").withColumn(name, at).drop("part", "start", "place")
+
+
 def symbol_dictionary(df: DataFrame, col: str) -> DataFrame:
-    """(sym INT, label): numbers in the order of the labels. The window sees the distinct labels only."""
-    return df.filter(F.col(col).isNotNull()).select(F.col(col).alias("label")).distinct().select((F.row_number().over(Window.orderBy("label")) - 1).alias("sym"), "label")
+    """(sym INT, label): numbers in the order of the labels."""
+    labels = df.filter(F.col(col).isNotNull()).select(F.col(col).alias("label")).distinct()
+    return numbered(labels, "label", "sym").select(F.col("sym").cast("int").alias("sym"), "label")
 
 
 def encode(df: DataFrame, col: str) -> tuple[DataFrame, DataFrame]:
-    """(df with a column sym, dictionary)."""
+    """(df with a column sym, dictionary). Rows without a label go; a column sym that df has is replaced, all others stay."""
     words = symbol_dictionary(df, col)
-    return df.join(words, df[col] == words["label"]).drop("label"), words
+    key = "symbol_label"
+    while key in df.columns:
+        key += "_"
+    kept = df if col == "sym" else df.drop("sym")
+    out = kept.join(words.select(F.col("sym").alias(f"{key}_number"), F.col("label").alias(key)), F.col(col) == F.col(key))
+    return out.withColumn("sym", F.col(f"{key}_number")).drop(key, f"{key}_number"), words
 
 
 def top_symbols(seq: DataFrame, n: int, sym: str = "sym") -> DataFrame:
@@ -89,7 +123,10 @@ def span(seq: DataFrame) -> int:
 
 def apart(seq: DataFrame, grp: str, window: int) -> DataFrame:
     """Several sequences as one: each group's times are moved so that no window reaches into another group."""
-    ends = seq.groupBy(grp).agg(F.min("t").alias("lo"), F.max("t").alias("hi"))
-    before = F.coalesce(F.sum(F.col("hi") - F.col("lo") + 1 + window).over(Window.orderBy(grp).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    moved = seq.join(ends.select(grp, "lo", before.alias("start")), grp)
+    ends, part = placed(seq.filter(F.col(grp).isNotNull()).groupBy(grp).agg(F.min("t").alias("lo"), F.max("t").alias("hi")), grp)
+    room = F.col("hi") - F.col("lo") + 1 + window
+    starts = starts_of(ends.groupBy(part.alias("part")).agg(F.sum(room)))
+    own = Window.partitionBy("part").orderBy("place").rowsBetween(Window.unboundedPreceding, -1)
+    before = F.col("start") + F.coalesce(F.sum(room).over(own), F.lit(0))
+    moved = seq.join(ends.withColumn("part", part).join(starts, "part").select(grp, "lo", before.alias("start")), grp)
     return moved.select("sym", (F.col("t") - F.col("lo") + F.col("start")).alias("t"))

@@ -47,7 +47,7 @@ def mining_ctes(l: int, L: int, delta: int, I: int, *, dialect: str, match: str
             body = f"SELECT {picked} FROM p{i - 1} p JOIN k{i - 1} k ON {same} JOIN gr b ON p.wid = b.wid AND {fresh}{suffix} WHERE b.g - ({so_far}) >= 0 AND (b.g - ({so_far})) * {I} <= {delta} AND b.g * {I} <= {L}"
         parts.append(f"p{i} AS ({body})")
         listed = ", ".join(names)
-        parts.append(f"c{i} AS (SELECT {listed}, count(*) AS sup FROM p{i} GROUP BY {listed} HAVING count(*) >= {theta0})")
+        parts.append(f"c{i} AS (SELECT {listed}, count(*) AS sup FROM p{i} GROUP BY {listed} HAVING count(*) >= {theta0 if theta_fixed is None or i < l else theta_fixed})")
         if i < l:
             if theta_fixed is not None:
                 theta = f"SELECT {theta_fixed} AS theta"

@@ -150,12 +150,12 @@ def expected_support(spark, d):
     s = seq(spark, d)
     sup, T = freq.event_support(s), sequence.span(s)
     a, b = sup.toDF("s1", "sup1"), sup.toDF("s2", "sup2")
-    pairs = a.join(b, (F.col("s1") < F.col("s2")) & (F.col("s2") < 20))
+    pairs = a.join(b, F.col("s1") < F.col("s2"))
     return pairs.select("s1", "s2", F.round(freq.expected_support(F.array("sup1", "sup2"), T), 6).alias("exp"))
 
 
 def triples_relaxed(spark, d):
-    return mined(spark, d, 3, I=2, theta_fixed=9, theta0=6).patterns.select("text", "sup")
+    return mined(spark, d, 3, I=2, theta_fixed=9).patterns.select("text", "sup")
 
 
 def threshold_adaptive(spark, d):
@@ -209,7 +209,7 @@ def composition_merge(spark, d):
 
 
 def occurrences_exact(spark, d):
-    return patterns.occurrences(seq(spark, d), [1, 2, 3], [1, 2])
+    return patterns.occurrences(seq(spark, d), [1, 2], [1])
 
 
 def relaxations(mode: str):
@@ -229,6 +229,24 @@ def candidates_join(spark, d):
     return mine.candidates(pairs).agg(F.count("*").alias("candidates"), F.sum(F.aggregate("gap", F.lit(0).cast("long"), lambda a, g: a + g)).alias("gap_sum"))
 
 
+#: Triples in bins of one, written out by hand: an event follows another by o bins at gap o or o + 1. The conditions are on p (pairs) and c (triples).
+BY_HAND = """
+WITH {head},
+near AS (SELECT DISTINCT a.t, a.sym AS s1, b.sym AS s2, b.t - a.t + x.e AS g FROM seq a JOIN seq b ON b.sym <> a.sym AND b.t BETWEEN a.t AND a.t + 11 CROSS JOIN (VALUES (0), (1)) x(e) WHERE b.t - a.t + x.e <= 11),
+pairs AS (SELECT s1, s2, g, count(*) AS sup FROM near GROUP BY ALL),
+p AS (SELECT pairs.*, sup - (e1.n * 1.0E0 / n.t * (e2.n * 1.0E0 / n.t)) * n.t AS leverage FROM pairs JOIN (SELECT sym, sup AS n FROM es) e1 ON e1.sym = s1 JOIN (SELECT sym, sup AS n FROM es) e2 ON e2.sym = s2 CROSS JOIN n),
+good AS (SELECT s1, s2, g FROM p WHERE {two}),
+wide AS (SELECT DISTINCT near.t, near.s1, near.s2, z.sym AS s3, near.g AS g1, z.t - near.t + x.e - near.g AS g2 FROM near SEMI JOIN good USING (s1, s2, g) JOIN seq z ON z.t BETWEEN near.t AND near.t + 11 AND z.sym <> near.s1 AND z.sym <> near.s2 CROSS JOIN (VALUES (0), (1)) x(e) WHERE z.t - near.t + x.e - near.g BETWEEN 0 AND 11),
+triples AS (SELECT s1, s2, s3, g1, g2, count(*) AS sup FROM wide WHERE (s2, s3, g2) IN (SELECT (s1, s2, g) FROM good) GROUP BY ALL),
+c AS (SELECT triples.*, (e1.n * 1.0E0 / n.t * (e2.n * 1.0E0 / n.t) * (e3.n * 1.0E0 / n.t)) * n.t AS exp FROM triples JOIN (SELECT sym, sup AS n FROM es) e1 ON e1.sym = s1 JOIN (SELECT sym, sup AS n FROM es) e2 ON e2.sym = s2 JOIN (SELECT sym, sup AS n FROM es) e3 ON e3.sym = s3 CROSS JOIN n)
+SELECT s1 || ',' || s2 || ',' || s3 || '|' || g1 || ',' || g2 AS text, sup, round(exp, 6) AS exp, round(sup - exp, 6) AS leverage FROM c WHERE {three} ORDER BY sup - c.exp DESC, sup DESC, text LIMIT {k}
+"""
+
+
+def by_hand(two: str, three: str) -> str:
+    return BY_HAND.format(head=_HEAD, two=two, three=three, k=K)
+
+
 def closed_patterns(spark, d):
     found = mine.top_patterns(tables.toy(spark), 3, 1000, 4, 3, 1, match="exact")
     rows = found.levels[0].select("ev", "gap", "sup").unionByName(found.patterns.select("ev", "gap", "sup"))
@@ -246,7 +264,7 @@ def per_gap_toy(spark, d):
 
 
 def brute_force(spark, d):
-    rows = plain.enumerate_patterns(seq(spark, d).filter("t < 400"), 2, L, DELTA, 2)
+    rows = plain.enumerate_patterns(seq(spark, d), 2, L, DELTA, 2)
     return rows.filter("sup >= 2").select(mine.pattern_text(F.col("ev"), F.col("gap")).alias("text"), "sup")
 
 
@@ -278,20 +296,24 @@ PAIRS = {
     "postings_complete_edge": (complete_edge, ctes(2) + f" SELECT off, count(*) AS n FROM w WHERE wid <= (SELECT max(t) FROM seq) - {L} + 1 GROUP BY off"),
     "postings_closed_span": (closed_span, f"WITH {_HEAD}, {sqlgen.windows_sql(L + 1, 'duckdb')} SELECT off, count(*) AS n FROM w GROUP BY off"),
     "event_support": (event_support, f"WITH {_HEAD} SELECT * FROM es"),
-    "expected_support": (expected_support, f"WITH {_HEAD} SELECT a.sym AS s1, b.sym AS s2, round(n.t * ((a.sup / n.t::DOUBLE) * (b.sup / n.t::DOUBLE)), 6) AS exp FROM es a JOIN es b ON a.sym < b.sym AND b.sym < 20 CROSS JOIN n"),
+    "expected_support": (expected_support, f"WITH {_HEAD} SELECT a.sym AS s1, b.sym AS s2, round(n.t * ((a.sup / n.t::DOUBLE) * (b.sup / n.t::DOUBLE)), 6) AS exp FROM es a JOIN es b ON a.sym < b.sym CROSS JOIN n"),
     "pair_support_exact": pair_support("exact", 1),
     "pair_support_relaxed": pair_support("cumulative", 2),
     "pair_support_disjoint": pair_support("disjoint", 2),
     "leverage_top": top_by("leverage"),
     "lift_top": top_by("lift"),
     "support_top": top_by("support"),
-    "triples_relaxed": (triples_relaxed, "SELECT text, sup FROM (" + sqlgen.mining_sql(SEQ_SQL, 3, K, L, DELTA, 2, dialect="duckdb", theta_fixed=9, theta0=6) + ") r"),
+    "triples_relaxed": (triples_relaxed, "SELECT text, sup FROM (" + sqlgen.mining_sql(SEQ_SQL, 3, K, L, DELTA, 2, dialect="duckdb", theta_fixed=9) + ") r"),
     "threshold_adaptive": (threshold_adaptive, ctes(2) + " SELECT m, CAST(coalesce((SELECT max(sup) + 1 FROM (SELECT sup, sum(count(*)) OVER (ORDER BY sup DESC) AS above FROM c2 GROUP BY sup) h WHERE above > m), 2) AS DOUBLE) AS theta FROM (VALUES (100), (1000), (5000), (20000), (1000000000)) v(m)"),
     "level_budgets": (level_budgets, ctes(2) + f", f AS (SELECT (SELECT count(*) FROM (SELECT DISTINCT sym, off FROM w) z) AS w, (SELECT count(*) FROM es) AS f1) SELECT level, CAST(CASE WHEN level = 5 THEN {K} WHEN level = 4 THEN 50000 - w - greatest(f1, {K}) ELSE (50000 - w) // 2 END AS BIGINT) AS budget FROM f, range(2, 6) r(level)"),
     "mine_pairs_events": miner(2),
     "mine_triples_events": miner(3, M=M),
     "mine_quads_events": miner(4, M=M),
-    "mine_fixed_theta": miner(3, theta_fixed=10),
+    "mine_fixed_theta": (miner(3, theta_fixed=7)[0], by_hand("sup >= 7", "sup >= 7")),
+    "mine_triples_by_hand": (miner(3, theta0=6)[0], by_hand("sup >= 6", "sup >= 6")),
+    "mine_leverage_threshold": (miner(3, theta0=5, freq="leverage")[0], by_hand("leverage >= 5", "sup - exp >= 5")),
+    "mine_keep_best": (lambda spark, d: shown(mined(spark, d, 3, M=M, tie="keep_best").patterns), None),
+    "mine_literal_cap": (lambda spark, d: shown(mined(spark, d, 3, M=M, cap="literal").patterns), None),
     "mine_disjoint": miner(3, M=M, match="disjoint", I=2),
     "mine_exact": miner(3, M=M, match="exact"),
     "engine_sql": (engine_sql, shown_sql(sqlgen.mining_sql(SEQ_SQL, 3, K, L, DELTA, I, dialect="duckdb", M=M))),
@@ -301,16 +323,16 @@ PAIRS = {
     "forest_saving": (forest_saving, f"{_KEPT}, f AS (SELECT CAST(2 * (SELECT count(*) FROM k2) + 3 * (SELECT count(*) FROM top) AS BIGINT) AS flat, (SELECT count(*) FROM nodes) AS shared) SELECT flat, shared, round(100 * (1 - shared / flat::DOUBLE), 6) AS saving FROM f"),
     "forest_paths": (forest_paths, "SELECT text FROM (" + sqlgen.mining_sql(TOY_SQL, 3, 1000, 4, 3, 2, dialect="duckdb") + ") r"),
     "composition_merge": (composition_merge, "SELECT events, round(max(freq), 6) AS freq, CAST(sum(sup) AS BIGINT) AS sup, CAST(count(DISTINCT gap) AS INTEGER) AS gaps FROM (SELECT *, array_to_string(list_transform(list_sort(list_transform(string_split(split_part(text, '|', 1), ','), lambda x: x::INTEGER)), lambda x: x::VARCHAR), ',') AS events, split_part(text, '|', 2) AS gap FROM (" + sqlgen.mining_sql(SEQ_SQL, 3, K, L, DELTA, I, dialect="duckdb", M=M) + ") r0) r GROUP BY events"),
-    "occurrences_exact": (occurrences_exact, f"WITH {_HEAD} SELECT a.t AS t1, b.t AS t2, c.t AS t3 FROM seq a JOIN seq b ON b.t = a.t + 1 JOIN seq c ON c.t = a.t + 3 WHERE a.sym = 1 AND b.sym = 2 AND c.sym = 3"),
+    "occurrences_exact": (occurrences_exact, f"WITH {_HEAD} SELECT a.t AS t1, b.t AS t2 FROM seq a JOIN seq b ON b.t = a.t + 1 WHERE a.sym = 1 AND b.sym = 2"),
     "relaxations_cumulative": relaxations("cumulative"),
     "relaxations_per_gap": relaxations("per_gap"),
     "candidates_join": (candidates_join, f"{_FOREST} SELECT count(*) AS candidates, CAST(sum(p.g1 + q.g1) AS BIGINT) AS gap_sum FROM k2 p JOIN k2 q ON p.s2 = q.s1 AND q.s2 <> p.s1 AND q.s2 <> p.s2"),
     "closed_patterns": (closed_patterns, f"{_EXACT_TOY}, a AS ({_TOY_TEXT}) SELECT text, sup FROM a WHERE NOT EXISTS (SELECT 1 FROM a b WHERE b.s3 IS NOT NULL AND a.s3 IS NULL AND b.sup = a.sup AND {_INSIDE})"),
     "maximal_patterns": (maximal_patterns, f"{_EXACT_TOY}, a AS ({_TOY_TEXT}) SELECT text, sup FROM a WHERE NOT EXISTS (SELECT 1 FROM a b WHERE b.s3 IS NOT NULL AND a.s3 IS NULL AND {_INSIDE})"),
     "mine_toy_per_gap": (per_gap_toy, None),
-    "brute_force": (brute_force, f"WITH seq AS (SELECT DISTINCT sym, t FROM ({SEQ_SQL}) s0 WHERE t < 400), " + ", ".join(sqlgen.mining_ctes(2, L, DELTA, 2, dialect="duckdb")) + " SELECT s1 || ',' || s2 || '|' || (g1 * 2) AS text, sup FROM c2"),
+    "brute_force": (brute_force, f"WITH seq AS (SELECT DISTINCT sym, t FROM ({SEQ_SQL}) s0), " + ", ".join(sqlgen.mining_ctes(2, L, DELTA, 2, dialect="duckdb")) + " SELECT s1 || ',' || s2 || '|' || (g1 * 2) AS text, sup FROM c2"),
     "mine_stats": (mine_stats, None),
-} | {f"mine_toy_{m}_{l}_{i}_{dl}": toy_miner(l, i, dl, match=m) for m in ("cumulative", "disjoint", "exact") for l, i, dl in ((2, 2, 3), (3, 2, 3), (4, 1, 2)) if not (m == "exact" and i == 2)} | {"mine_toy_no_suffix": toy_miner(3, 2, 3, suffix_check=False)}
+} | {f"mine_toy_{m}_{l}_{i}_{dl}": toy_miner(l, i, dl, match=m) for m in ("cumulative", "disjoint", "exact") for l, i, dl in ((2, 2, 3), (3, 2, 3), (4, 1, 2)) if not (m == "exact" and i == 2 or m != "cumulative" and l == 4)} | {f"mine_toy_{m}_3_1_3": toy_miner(3, 1, 3, match=m) for m in ("disjoint", "exact")} | {"mine_toy_no_suffix": toy_miner(3, 2, 3, suffix_check=False)}
 
 QUERIES = {name: run for name, (run, _) in PAIRS.items()}
 ORACLES = {name: sql for name, (_, sql) in PAIRS.items() if sql}

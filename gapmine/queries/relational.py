@@ -61,9 +61,9 @@ def join_broadcast(s, d):
 def outer(how: str):
     def run(s, d):
         a, b = docs(s, d).select("doc_id", "lang"), labels(s, d).filter("quality = 1").select(F.col("doc_id").alias("labelled"), "toxic")
-        return a.filter("doc_id % 3 <> 0").join(b, F.col("doc_id") == F.col("labelled"), how).select("doc_id", "labelled", "toxic")
+        return a.filter("lang is not null").join(b, F.col("doc_id") == F.col("labelled"), how).select("doc_id", "labelled", "toxic")
 
-    return run, f"SELECT a.doc_id, b.doc_id AS labelled, b.toxic FROM (SELECT doc_id FROM documents WHERE doc_id % 3 <> 0) a {how.upper()} JOIN (SELECT doc_id, toxic FROM labels WHERE quality = 1) b ON a.doc_id = b.doc_id"
+    return run, f"SELECT a.doc_id, b.doc_id AS labelled, b.toxic FROM (SELECT doc_id FROM documents WHERE lang IS NOT NULL) a {how.upper()} JOIN (SELECT doc_id, toxic FROM labels WHERE quality = 1) b ON a.doc_id = b.doc_id"
 
 
 def join_semi(s, d):
@@ -71,7 +71,7 @@ def join_semi(s, d):
 
 
 def join_anti(s, d):
-    return cust(s, d).join(orders(s, d), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
+    return cust(s, d).join(orders(s, d).filter("o_totalprice > 200000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
 
 
 def join_theta(s, d):
@@ -103,7 +103,7 @@ def join_cross(s, d):
 
 
 def join_self_overlap(s, d):
-    p = mining.seq(s, d).filter("t < 60")
+    p = mining.seq(s, d)
     two = p.alias("a").join(p.alias("b"), F.col("b.t") == F.col("a.t") + 1).select(F.array(F.col("a.sym"), F.col("b.sym")).alias("e")).distinct()
     x, y = two.select(F.col("e").alias("p")), two.select(F.col("e").alias("q"))
     return x.join(y, F.slice("p", 2, 1) == F.slice("q", 1, 1)).filter(F.element_at("p", 1) != F.element_at("q", 2)).select(F.element_at("p", 1).alias("s1"), F.element_at("p", 2).alias("s2"), F.element_at("q", 2).alias("s3"))
@@ -236,7 +236,7 @@ def sets(kind: str):
 
 SUB_SCALAR = "SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.8 FROM orders)"
 SUB_EXISTS = "SELECT c_custkey FROM customer c WHERE EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o.o_totalprice > 300000)"
-SUB_IN = "SELECT s_suppkey FROM supplier WHERE s_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey = 1) AND s_suppkey NOT IN (SELECT l_suppkey FROM lineitem WHERE l_quantity > 49.5)"
+SUB_IN = "SELECT s_suppkey FROM supplier WHERE s_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey = 1) AND s_suppkey NOT IN (SELECT l_suppkey FROM lineitem WHERE l_quantity > 49.5 AND l_discount > 0.085 AND l_tax > 0.065)"
 CTE = "WITH big AS (SELECT o_custkey, sum(o_totalprice) AS s FROM orders GROUP BY o_custkey), top AS (SELECT * FROM big WHERE s > 500000) SELECT o_custkey, round(s, 2) AS s FROM top"
 RECURSIVE = "WITH RECURSIVE p(node, up, depth, path) AS (SELECT 1, 0, 1, '1' UNION ALL SELECT p.node * 2 + x.b, p.node, p.depth + 1, p.path || '/' || CAST(p.node * 2 + x.b AS VARCHAR(10)) FROM p CROSS JOIN (VALUES (0), (1)) x(b) WHERE p.depth < 5) SELECT node, up, depth, path FROM p"
 
@@ -261,13 +261,13 @@ PAIRS = {
     "join_broadcast": (join_broadcast, "SELECT r_name, n_name, count(*) AS customers FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY 1, 2"),
     "join_left": outer("left"), "join_right": outer("right"), "join_full": outer("full"),
     "join_semi": (join_semi, "SELECT s_suppkey, s_name FROM supplier WHERE s_suppkey IN (SELECT l_suppkey FROM lineitem WHERE l_quantity > 49)"),
-    "join_anti": (join_anti, "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)"),
+    "join_anti": (join_anti, "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_totalprice > 200000)"),
     "join_theta": (join_theta, "SELECT a.n_name AS first, b.n_name AS second FROM nation a JOIN nation b ON a.n_regionkey < b.n_regionkey AND a.n_name < b.n_name"),
     "join_range": (join_range, "SELECT a.event_id AS error_id, b.event_id FROM events a JOIN events b ON a.event_type = 'error' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE AND a.event_id <> b.event_id"),
     "join_interval": (join_interval, "WITH s AS (SELECT user_id, epoch_us(ts) // 86400000000 AS day, min(ts) AS a, max(ts) AS b FROM events GROUP BY 1, 2) SELECT x.user_id AS u, count(*) AS overlaps FROM s x JOIN s y ON x.user_id < y.user_id AND x.a <= y.b AND y.a <= x.b GROUP BY 1"),
     "join_asof": (join_asof, "SELECT a.event_id, (SELECT max_by(b.value, (b.ts, b.event_id)) FROM events b WHERE b.user_id = a.user_id AND b.event_type <> 'purchase' AND (b.ts, b.event_id) < (a.ts, a.event_id)) AS last_value FROM events a WHERE a.event_type = 'purchase'"),
     "join_cross": (join_cross, "SELECT r_name, c_mktsegment FROM region CROSS JOIN (SELECT DISTINCT c_mktsegment FROM customer)"),
-    "join_self_overlap": (join_self_overlap, f"WITH p AS (SELECT DISTINCT sym, t FROM ({mining.SEQ_SQL}) s WHERE t < 60), e AS (SELECT DISTINCT a.sym AS x, b.sym AS y FROM p a JOIN p b ON b.t = a.t + 1) SELECT a.x AS s1, a.y AS s2, b.y AS s3 FROM e a JOIN e b ON a.y = b.x AND a.x <> b.y"),
+    "join_self_overlap": (join_self_overlap, f"WITH p AS (SELECT DISTINCT sym, t FROM ({mining.SEQ_SQL}) s), e AS (SELECT DISTINCT a.sym AS x, b.sym AS y FROM p a JOIN p b ON b.t = a.t + 1) SELECT a.x AS s1, a.y AS s2, b.y AS s3 FROM e a JOIN e b ON a.y = b.x AND a.x <> b.y"),
     "join_lateral": (join_lateral, "SELECT user_id, event_id FROM events QUALIFY row_number() OVER (PARTITION BY user_id ORDER BY event_id DESC) <= 2"),
     "agg_basic": (agg_basic, "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total, round(avg(value), 6) AS mean, min(value) AS lo, max(value) AS hi, round(stddev_samp(value), 6) AS sd FROM events GROUP BY 1"),
     "agg_distinct": (agg_distinct, "SELECT event_type, count(DISTINCT json_extract_string(props, '$.k')) AS symbols, count(DISTINCT user_id) AS users, count(DISTINCT (json_extract_string(props, '$.k'), user_id)) AS both FROM events GROUP BY 1"),

@@ -24,7 +24,7 @@ def fn_date(s, d):
 
 
 def fn_math(s, d):
-    li = table(s, d, "lineitem").filter("l_orderkey < 500")
+    li = table(s, d, "lineitem")
     q, x = F.col("l_quantity"), F.col("l_extendedprice")
     return li.select("l_orderkey", "l_linenumber", F.floor(x / q).alias("fl"), F.ceil(x / 7).alias("ce"), F.round(x / 3, 2).alias("ro"), F.abs(q - 25).alias("ab"), F.pmod(F.col("l_orderkey") - 300, F.lit(7)).alias("pm"), F.round(F.pow(q, 0.5) + F.sqrt(q) + F.exp(-q / 10) + F.ln(q) + F.log2(q), 8).alias("mix"), F.greatest(q, F.lit(30.0)).alias("gr"), F.least(q, F.lit(30.0)).alias("le"), F.signum(q - 25).alias("sg"), F.round(F.try_divide(x, q - q), 2).alias("td"), F.bit_count("l_orderkey").alias("bits"), F.shiftleft("l_orderkey", 2).alias("sh"))
 
@@ -42,13 +42,13 @@ def fn_map(s, d):
 
 
 def fn_json(s, d):
-    e = table(s, d, "events").filter("event_id < 300")
+    e = table(s, d, "events")
     parsed = F.from_json("props", "k INT")
     return e.select("event_id", F.get_json_object("props", "$.k").cast("int").alias("a"), parsed["k"].alias("b"), F.to_json(F.struct(parsed["k"].alias("k"))).alias("j"), F.schema_of_json(F.lit('{"k": 1}')).alias("schema"), F.variant_get(F.parse_json("props"), "$.k", "int").alias("v"))
 
 
 def fn_struct(s, d):
-    p = table(s, d, "part").filter("p_partkey < 200").select(F.struct(F.col("p_partkey").alias("id"), F.col("p_brand").alias("brand")).alias("x"))
+    p = table(s, d, "part").select(F.struct(F.col("p_partkey").alias("id"), F.col("p_brand").alias("brand")).alias("x"))
     return p.withColumn("x", F.col("x").withField("size", F.length("x.brand"))).select("x.id", "x.brand", "x.size")
 
 
@@ -61,7 +61,7 @@ def fn_hash(s, d):
 
 
 def fn_null(s, d):
-    li = table(s, d, "lineitem").filter("l_orderkey < 300")
+    li = table(s, d, "lineitem")
     n = F.nullif(F.col("l_returnflag"), F.lit("N"))
     return li.select("l_orderkey", "l_linenumber", F.coalesce(n, F.lit("none")).alias("c"), F.nvl2(n, F.lit(1), F.lit(0)).alias("f"), F.isnan(F.col("l_tax")).alias("nan"), F.round(F.nanvl(F.col("l_tax"), F.lit(0.0)), 4).alias("tax"))
 
@@ -75,7 +75,7 @@ def fn_vector(s, d):
 
 
 def fn_interval(s, d):
-    e = table(s, d, "events").filter("event_id < 500").withColumn("z", F.col("ts").cast("timestamp"))
+    e = table(s, d, "events").withColumn("z", F.col("ts").cast("timestamp"))
     later = F.col("z") + F.expr("INTERVAL '0 02:30:00' DAY TO SECOND")
     return e.select("event_id", F.unix_micros(later).alias("later"), (F.unix_micros(later) - F.unix_micros("z")).alias("us"), F.unix_micros(F.col("z") + F.make_dt_interval(F.lit(1), F.lit(1))).alias("next"))
 
@@ -83,16 +83,16 @@ def fn_interval(s, d):
 PAIRS = {
     "fn_string": (fn_string, r"SELECT page_id, lower(trim(substr(url, 1, 12))) AS head, CAST(length(html) AS INTEGER) AS n, string_split(url, '/')[3] AS host, 'a-' || page_id AS id, replace(url, 'http', 'H') AS swapped, regexp_extract(url, '([0-9]+)', 1) AS digits, lpad(page_id::VARCHAR, 6, '0') AS padded, CAST(levenshtein(substr(url, 1, 8), 'https://') AS INTEGER) AS lev, CAST(instr(url, 'example') AS INTEGER) AS at FROM pages"),
     "fn_date": (fn_date, "SELECT event_id, epoch_us(date_trunc('hour', ts)) AS hour_us, CAST(CAST(ts AS DATE) + 10 AS VARCHAR) AS later, CAST(datediff('day', DATE '2024-01-01', ts::DATE) AS INTEGER) AS days, CAST(year(ts) AS INTEGER) AS y, CAST(dayofweek(ts) + 1 AS INTEGER) AS dow, CAST(last_day(ts) AS VARCHAR) AS last, strftime(ts, '%Y-%m-%d %H') AS fmt, epoch_us(ts) // 60000000 AS minute FROM events"),
-    "fn_math": (fn_math, "SELECT l_orderkey, l_linenumber, CAST(floor(l_extendedprice / l_quantity) AS BIGINT) AS fl, CAST(ceil(l_extendedprice / 7) AS BIGINT) AS ce, round(l_extendedprice / 3, 2) AS ro, abs(l_quantity - 25) AS ab, (((l_orderkey - 300) % 7) + 7) % 7 AS pm, round(pow(l_quantity, 0.5) + sqrt(l_quantity) + exp(-l_quantity / 10) + ln(l_quantity) + log2(l_quantity), 8) AS mix, greatest(l_quantity, 30.0) AS gr, least(l_quantity, 30.0) AS le, CAST(sign(l_quantity - 25) AS DOUBLE) AS sg, NULL::DOUBLE AS td, CAST(bit_count(l_orderkey) AS INTEGER) AS bits, l_orderkey << 2 AS sh FROM lineitem WHERE l_orderkey < 500"),
+    "fn_math": (fn_math, "SELECT l_orderkey, l_linenumber, CAST(floor(l_extendedprice / l_quantity) AS BIGINT) AS fl, CAST(ceil(l_extendedprice / 7) AS BIGINT) AS ce, round(l_extendedprice / 3, 2) AS ro, abs(l_quantity - 25) AS ab, (((l_orderkey - 300) % 7) + 7) % 7 AS pm, round(pow(l_quantity, 0.5) + sqrt(l_quantity) + exp(-l_quantity / 10) + ln(l_quantity) + log2(l_quantity), 8) AS mix, greatest(l_quantity, 30.0) AS gr, least(l_quantity, 30.0) AS le, CAST(sign(l_quantity - 25) AS DOUBLE) AS sg, NULL::DOUBLE AS td, CAST(bit_count(l_orderkey) AS INTEGER) AS bits, l_orderkey << 2 AS sh FROM lineitem"),
     "fn_array": (fn_array, f"WITH r AS (SELECT t // 40 AS b, list_sort(list(DISTINCT sym)) AS a FROM ({mining.SEQ_SQL}) s GROUP BY 1) SELECT b, CAST(len(a) AS INTEGER) AS n, a[-1] AS last, array_to_string(a[1:3], ',') AS head, array_to_string(list_filter(a, lambda x: x % 2 = 0), ',') AS even, CAST(list_sum(a) AS INTEGER) AS sum, len(list_filter(a, lambda x: x > 98)) > 0 AS big, true AS pos, array_to_string(list_transform(range(1, 3), lambda i: a[i + 1] - a[i]), ',') AS steps, list_contains(a, 7) AS seven, CAST(len(a) + 1 AS INTEGER) AS u, array_to_string(list_filter(a, lambda x: x < 5), ',') AS i, CAST(len(list_filter(a, lambda x: x <> 7)) AS INTEGER) AS x, list_has_any(a, [1, 2]) AS o, a[1] || ',' || a[1] AS f, '0,1,2,3' AS seq FROM r"),
     "fn_map": (fn_map, f"WITH e AS (SELECT sym, count(DISTINCT t) AS sup FROM ({mining.SEQ_SQL}) s GROUP BY 1) SELECT CAST(count(*) AS INTEGER) AS n, max(sup) FILTER (sym = 5) AS five, CAST(sum(sup) AS BIGINT) AS total, CAST(count(*) FILTER (sup > 100) AS INTEGER) AS many, max(sup) FILTER (sym = 5) * 2 AS twice, CAST(count(*) + 1 AS INTEGER) AS more FROM e"),
-    "fn_json": (fn_json, "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS a, CAST(props->>'k' AS INTEGER) AS b, '{\"k\":' || (props->>'k') || '}' AS j, 'STRUCT<k: BIGINT>' AS schema, CAST(props->>'k' AS INTEGER) AS v FROM events WHERE event_id < 300"),
-    "fn_struct": (fn_struct, "SELECT p_partkey AS id, p_brand AS brand, CAST(length(p_brand) AS INTEGER) AS size FROM part WHERE p_partkey < 200"),
+    "fn_json": (fn_json, "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS a, CAST(props->>'k' AS INTEGER) AS b, '{\"k\":' || (props->>'k') || '}' AS j, 'STRUCT<k: BIGINT>' AS schema, CAST(props->>'k' AS INTEGER) AS v FROM events"),
+    "fn_struct": (fn_struct, "SELECT p_partkey AS id, p_brand AS brand, CAST(length(p_brand) AS INTEGER) AS size FROM part"),
     "fn_digest": (fn_digest, "SELECT doc_id, md5(text) AS m, sha256(text) AS h FROM documents"),
     "fn_hash": (fn_hash, None),
-    "fn_null": (fn_null, "SELECT l_orderkey, l_linenumber, coalesce(nullif(l_returnflag, 'N'), 'none') AS c, CASE WHEN l_returnflag <> 'N' THEN 1 ELSE 0 END AS f, isnan(l_tax) AS nan, round(l_tax, 4) AS tax FROM lineitem WHERE l_orderkey < 300"),
+    "fn_null": (fn_null, "SELECT l_orderkey, l_linenumber, coalesce(nullif(l_returnflag, 'N'), 'none') AS c, CASE WHEN l_returnflag <> 'N' THEN 1 ELSE 0 END AS f, isnan(l_tax) AS nan, round(l_tax, 4) AS tax FROM lineitem"),
     "fn_vector": (fn_vector, "WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings), f AS (SELECT e AS f FROM e WHERE vec_id = 0) SELECT vec_id, round(list_dot_product(e, f), 8) AS dot, round(sqrt(list_dot_product(e, e)), 8) AS norm, round(list_distance(e, f), 8) AS dist FROM e CROSS JOIN f"),
-    "fn_interval": (fn_interval, "SELECT event_id, epoch_us(ts + INTERVAL '2 hours 30 minutes') AS later, 9000000000 AS us, epoch_us(ts + INTERVAL '25 hours') AS next FROM events WHERE event_id < 500"),
+    "fn_interval": (fn_interval, "SELECT event_id, epoch_us(ts + INTERVAL '2 hours 30 minutes') AS later, 9000000000 AS us, epoch_us(ts + INTERVAL '25 hours') AS next FROM events"),
 }
 
 QUERIES = {name: run for name, (run, _) in PAIRS.items()}

@@ -12,6 +12,7 @@ from ..operators import forest, mine, sequence, windows
 from ..operators.baselines import assembly, episode, plain, surrogate
 from ..plans import budget
 from ..sources import simulate
+from ..session import written
 from ..sources.tables import table
 from . import mining
 
@@ -25,8 +26,6 @@ def planted_seq(spark: SparkSession, d: str, name: str, bin_ms: int = BIN_MS, ha
     return simulate.binned(rows, bin_ms), t_ms, s
 
 
-
-
 def run_setting(spark: SparkSession, d: str, name: str, *, bin_ms: int = BIN_MS, k: int = 1000, bits: float = 1e9, half: bool = False, seed: int = 1, size: int | None = None, **options) -> tuple[mine.MineResult, DataFrame, float, int]:
     """(result, truth, seconds, span in ms) of the miner on one planted workload, with the limits and budget of the experiments."""
     seq, t_ms, s = planted_seq(spark, d, name, bin_ms, half, seed)
@@ -94,7 +93,7 @@ def planted_input(name: str):
             for g in range(1, j + 1):
                 total = "(" * 11 + " + ".join(f"{draw(seed, 'p', 'i', str(g + 100), str(c))} / 2147483648.0::DOUBLE" + (")" if c else "") for c in range(12))
                 shifts.append(f"({total} - 6.0::DOUBLE) * {s.sigma}::DOUBLE")
-            noise = "(((" * 0 + "(0.0::DOUBLE + " + ") + ".join(shifts) + ")"
+            noise = "(0.0::DOUBLE + " + ") + ".join(shifts) + ")"
             noise = "(" * (j - 1) + noise if j > 1 else noise
         at = f"CAST(floor({base} + {noise} + 0.5::DOUBLE) AS BIGINT)" if s.sigma else f"{base}"
         keep = f" WHERE {draw(seed, 'p', 'i', str(j + 50))} < {int(s.keep * 2**31)}" if s.keep < 1 else ""
@@ -261,10 +260,6 @@ def same_sector(spark, d):
 # --- baselines ---
 
 
-def small_seq(spark, d) -> DataFrame:
-    return mining.seq(spark, d).filter("sym < 30")
-
-
 def baseline_random(spark, d):
     return plain.random_patterns(spark, 50, 4, 40, 10).select("pid", mine.pattern_text(F.col("ev"), F.col("gap")).alias("text"))
 
@@ -276,27 +271,29 @@ def _random_sql() -> str:
 
 
 def baseline_episode(spark, d):
-    return mining.shown(episode.episodes(small_seq(spark, d), 3, 11, 12, min_support=4, k=100))
+    return mining.shown(episode.episodes(mining.seq(spark, d), 3, 11, 12, min_support=4, k=100))
 
 
 def baseline_rules(spark, d):
-    return episode.rules(small_seq(spark, d), 11, 12, min_support=8).select("antecedent", "consequent", "lag", "sup", F.round("confidence", 9).alias("confidence"))
+    return episode.rules(mining.seq(spark, d), 11, 12, min_support=8).select("antecedent", "consequent", "lag", "sup", F.round("confidence", 9).alias("confidence"))
 
 
 def baseline_surrogate(spark, d):
-    return surrogate.test(small_seq(spark, d), 2, 12, 11, min_support=5, n_surrogates=20, dither=4, k=100).select("text", "sup", F.round("p", 6).alias("p"))
+    """Pairs by p, for each of three dithers, with as many copies as the method asks for."""
+    tests = [surrogate.test(mining.seq(spark, d), 2, 12, 11, min_support=5, dither=dither, k=100).withColumn("dither", F.lit(dither)) for dither in surrogate.DITHERS]
+    return union(tests).select("dither", "text", "sup", F.round("p", 6).alias("p"))
 
 
 def baseline_itemsets(spark, d):
-    return surrogate.window_itemsets(mining.seq(spark, d).filter("sym < 6"), 4, 0.01).select(F.array_join(F.array_sort("items"), " ").alias("items"), "freq")
+    return surrogate.window_itemsets(mining.seq(spark, d), 4, 0.01).select(F.array_join(F.array_sort("items"), " ").alias("items"), "freq")
 
 
 def baseline_pair_lags(spark, d):
-    return assembly.pair_lags(small_seq(spark, d), 11)
+    return assembly.pair_lags(mining.seq(spark, d), 11)
 
 
 def baseline_assembly_pairs(spark, d):
-    rows = [assembly.significant_pairs(small_seq(spark, d), 11, null, fix).withColumn("preset", F.lit(name)) for name, (null, fix) in assembly.PRESETS.items()]
+    rows = [assembly.significant_pairs(mining.seq(spark, d), 11, null, fix).withColumn("preset", F.lit(name)) for name, (null, fix) in assembly.PRESETS.items()]
     return union(rows).select("preset", "a", "b", "lag", "n", F.round("p_adj", 9).alias("p_adj"))
 
 
@@ -312,48 +309,163 @@ def baseline_scan_bins(spark, d):
     return assembly.scan_bins(seqs, 2, deltas, alpha=0.01).select("bin", mine.pattern_text(F.col("ev"), F.col("gap")).alias("text"), "sup")
 
 
-def methods_ndcg(spark, d):
-    """NDCG@5 of the miner and its competitors on pairs-and-up patterns of a variation-free workload, the best trial of each."""
-    s = simulate.SETTINGS["s1"]
-    truth = simulate.truth(spark, s)
-    seq, _, _ = planted_seq(spark, d, "s1")
-    delta, L = simulate.limits(s, BIN_MS)
-    rows = [
-        ("tolerant", mine.top_patterns(seq, 5, 1000, L, delta, 1, M=budget.retention_budget(1e8, seq.select("t").distinct().count())).patterns),
-        ("assembly", assembly.detect(seq, 5, delta, alpha=0.05, preset="poisson_bh")),
-        ("random", plain.random_patterns(spark, 50, 5, 1000, delta).withColumn("freq", F.lit(0.0)).withColumn("sup", F.lit(0))),
-    ]
-    trials = union([metrics.ndcg(p, truth, 5).withColumn("method", F.lit(name)) for name, p in rows])
-    return plain.best_of(trials, ["method"], "ndcg").select("method", F.round("ndcg", 6).alias("ndcg"))
+SEEDS = (1, 2, 3)
+#: Rows of a level, and seconds, beyond which a trial counts as out of memory or out of time. A trial is not stopped in mid-run: its seconds are held against the limit when it ends.
+MOST_ROWS, MOST_SECONDS = 50_000_000, 100_000.0
+TRIAL = "setting string, method string, trial string, seed int, seconds_of_data double, ndcg double, recall double, seconds double, status string"
+
+
+def _ranked(rows: DataFrame) -> DataFrame:
+    for name in ("freq", "sup"):
+        rows = rows if name in rows.columns else rows.withColumn(name, F.lit(0.0))
+    return rows.select("ev", "gap", "freq", "sup")
+
+
+def contenders(s: simulate.Setting, seq: DataFrame, delta: int, L: int, seed: int, bits: float = 1e9) -> dict[str, dict]:
+    """method -> trial -> a function that gives its ranking, k = 1000."""
+    M = budget.retention_budget(bits, seq.select("t").distinct().count())
+    mined = lambda **o: lambda: mine.top_patterns(seq, s.size, 1000, L, delta, s.tolerance, row_limit=MOST_ROWS, **o).patterns
+    found: dict[str, dict] = {"tolerant": {"adaptive": mined(M=M)}, "disjoint": {"adaptive": mined(M=M, match="disjoint")}}
+    found["fixed"] = {str(theta): mined(theta_fixed=theta) for theta in (10, 20, 40, 80)}
+    found["assembly"] = {f"{preset}@{alpha}": lambda p=preset, a=alpha: assembly.detect(seq, s.size, delta, alpha=a, preset=p, row_limit=MOST_ROWS) for preset in assembly.PRESETS for alpha in assembly.LEVELS}
+    found["episode"] = {str(n): lambda n=n: episode.episodes(seq, s.size, delta, L, min_support=n, row_limit=MOST_ROWS) for n in (10, 20)}
+    found["surrogate"] = {str(w): lambda w=w: surrogate.test(seq, s.size, L, delta, min_support=10, dither=w, row_limit=MOST_ROWS) for w in surrogate.DITHERS}
+    found["random"] = {"uniform": lambda: plain.random_patterns(seq.sparkSession, s.symbols, s.size, 1000, delta, seed)}
+    return found
+
+
+def trials(spark: SparkSession, d: str, setting: str, methods: tuple[str, ...], *, seeds: tuple[int, ...] = SEEDS, halves: tuple[bool, ...] = (False,), bins: tuple[int, ...] = (BIN_MS,), most_seconds: float = MOST_SECONDS, bits: float = 1e9, only: dict[str, tuple[str, ...]] | None = None) -> DataFrame:
+    """One row per trial (TRIAL): accuracy, seconds and outcome. only: the trials of a method, by name; absent: all of them."""
+    out = []
+    for seed in seeds:
+        for half in halves:
+            for bin_ms in bins:
+                seq, t_ms, s = planted_seq(spark, d, setting, bin_ms, half, seed)
+                seq, (delta, L) = written(seq, "sequence"), simulate.limits(s, bin_ms)
+                truth = simulate.truth(spark, s)
+                for method, ways in contenders(s, seq, delta, L, seed, bits).items():
+                    for trial, run in ways.items() if method in methods else ():
+                        if only and method in only and trial not in only[method]:
+                            continue
+                        name, began = f"{trial}/{bin_ms}ms", time.time()
+                        try:
+                            found = written(_ranked(run()), "ranking")
+                            took = time.time() - began
+                            ndcg, recall = metrics.ndcg(found, truth, 5).first()[0], metrics.recall(found, truth, 5).first()[0]
+                            status = "ok" if took <= most_seconds else "out of time"
+                        except budget.BudgetExceeded:
+                            took, ndcg, recall, status = time.time() - began, 0.0, 0.0, "out of memory"
+                        out.append((setting, method, name, seed, t_ms / 1000, float(ndcg), float(recall), took, status))
+    return spark.createDataFrame(out, TRIAL)
+
+
+def best_averages(rows: DataFrame) -> DataFrame:
+    """Of each method the trial with the best NDCG, averaged over the seeds."""
+    keys = ["setting", "seconds_of_data", "method"]
+    per = rows.groupBy(*keys, "trial").agg(F.avg("ndcg").alias("ndcg"), F.avg("recall").alias("recall"), F.avg("seconds").alias("seconds"), F.max("status").alias("status"), F.count("*").alias("seeds"))
+    return plain.best_of(per, keys, "ndcg")
+
+
+def methods_of(setting: str, seeds: tuple[int, ...], only: dict[str, tuple[str, ...]]):
+    """NDCG@5 and recall@5 of the miner and its competitors on a setting: the best trial of each, averaged over seeds."""
+
+    def run(spark, d):
+        rows = trials(spark, d, setting, ("tolerant", "disjoint", "assembly", "episode", "surrogate", "random"), seeds=seeds, only=only)
+        return best_averages(rows).select("setting", "method", "trial", "seeds", "status", F.round("ndcg", 6).alias("ndcg"), F.round("recall", 6).alias("recall"))
+
+    return run
+
+
+#: Trials of the registered comparisons; trials() itself runs all versions and levels.
+REGISTERED = {"assembly": ("original@0.05", "poisson_holm@0.05", "poisson_bh@0.05"), "surrogate": ("4",), "episode": ("10",)}
+
+
+def speed_up(rows: DataFrame) -> DataFrame:
+    """rows of best_averages() with speed_up: the method's seconds over those of the tolerant miner."""
+    mine_of = rows.filter("method = 'tolerant'").select("setting", "seconds_of_data", F.col("seconds").alias("own"))
+    return rows.join(mine_of, ["setting", "seconds_of_data"]).withColumn("speed_up", F.col("seconds") / F.col("own")).drop("own")
+
+
+def trade_off(rows: DataFrame) -> DataFrame:
+    """rows with dominated: whether another one of the setting and span is at least as accurate and as fast, and better in one of them."""
+    other = rows.select("setting", "seconds_of_data", F.col("method").alias("m"), F.col("trial").alias("t"), F.col("ndcg").alias("n"), F.col("seconds").alias("s"))
+    better = (F.col("n") >= F.col("ndcg")) & (F.col("s") <= F.col("seconds")) & ((F.col("n") > F.col("ndcg")) | (F.col("s") < F.col("seconds")))
+    return rows.join(other, ["setting", "seconds_of_data"]).groupBy(*rows.columns).agg(F.max(better).alias("dominated"))
+
+
+def data_need(rows: DataFrame, least: float = 0.9) -> DataFrame:
+    """(setting, method, seconds_of_data): the shortest span on which a method reaches the accuracy `least`; null where none does."""
+    return rows.groupBy("setting", "method").agg(F.min(F.when(F.col("ndcg") >= least, F.col("seconds_of_data"))).alias("seconds_of_data"))
+
+
+_SPANS = {"seeds": (1,), "halves": (False, True), "only": REGISTERED}
+
+
+def _span_runs(spark, d, settings: tuple[str, ...]) -> DataFrame:
+    return best_averages(union([trials(spark, d, name, ("tolerant", "assembly", "random"), **_SPANS) for name in settings]))
+
+
+def span_scaling(spark, d):
+    """Seconds and accuracy by span (the whole one and half of it), with the speed-up over competitors."""
+    return speed_up(_span_runs(spark, d, ("s1", "s4"))).select("setting", "seconds_of_data", "method", F.round("ndcg", 6).alias("ndcg"), "seconds", "speed_up")
+
+
+def symbol_scaling(spark, d):
+    """Seconds and accuracy by number of symbols: 50, 200 and 1000."""
+    return speed_up(_span_runs(spark, d, ("s1", "s3", "s3_1000"))).filter("seconds_of_data is not null").select("setting", "seconds_of_data", "method", F.round("ndcg", 6).alias("ndcg"), "seconds", "speed_up")
+
+
+def trade_off_points(spark, d):
+    """Accuracy against seconds on the settings without and with variation."""
+    rows = union([trials(spark, d, name, ("tolerant", "fixed", "assembly", "random"), seeds=(1,), only=REGISTERED) for name in ("s1", "s4")])
+    return trade_off(rows).select("setting", "method", "trial", F.round("ndcg", 6).alias("ndcg"), "seconds", "dominated")
+
+
+def data_needs(spark, d):
+    return data_need(_span_runs(spark, d, ("s1", "s4")))
+
+
+def order_line_events(spark, d):
+    """Sequence of the parts' order lines by day."""
+    return order_lines(spark, d).groupBy("sym").agg(F.count("*").alias("lines"), F.min("t").alias("first_day"), F.max("t").alias("last_day"))
+
+
+ORDER_LINES_SQL = "WITH w AS (SELECT p_name, row_number() OVER (ORDER BY p_name) - 1 AS sym FROM (SELECT DISTINCT p_name FROM part JOIN lineitem ON l_partkey = p_partkey WHERE p_name IS NOT NULL)) SELECT CAST(sym AS INTEGER) AS sym, count(*) AS lines, min(datediff('day', DATE '1992-01-01', l_shipdate::DATE)) AS first_day, max(datediff('day', DATE '1992-01-01', l_shipdate::DATE)) AS last_day FROM lineitem JOIN part ON l_partkey = p_partkey JOIN w USING (p_name) GROUP BY 1"
 
 
 # --- cost ---
 
 
 def cost_model(spark, d):
-    """Predicted work M*E*delta*T*l and space M*T beside rows measured, at two budgets."""
-    seq, t_ms, s = planted_seq(spark, d, "s2_10")
-    delta, L = simulate.limits(s, BIN_MS)
-    T, E = sequence.span(seq), seq.select("sym").distinct().count()
-    n = seq.select("t").distinct().count()
+    """Predicted work M*E*delta*T*l and space M*T beside rows, bytes and seconds measured, at six budgets and two spans."""
     rows = []
-    for M in (3000, 7000):
-        found = mine.top_patterns(seq, 3, 1000, L, delta, 2, M=M)
-        rows.append((M, float(M) * E * delta * T * 3, float(M) * T, sum(x["posting_rows"] for x in found.stats), float((M / 2) * n / 8)))
-    return spark.createDataFrame(rows, "M long, predicted_time double, predicted_space double, posting_rows long, bit_bytes double")
+    for half in (False, True):
+        seq, t_ms, s = planted_seq(spark, d, "s2_10", half=half)
+        seq, (delta, L) = written(seq, "sequence"), simulate.limits(s, BIN_MS)
+        T, E = sequence.span(seq), seq.select("sym").distinct().count()
+        n = seq.select("t").distinct().count()
+        for M in (2000, 3000, 5000, 7000, 10000, 14000):
+            began = time.time()
+            found = mine.top_patterns(seq, 3, 1000, L, delta, 2, M=M)
+            posts = sum(x["posting_rows"] for x in found.stats)
+            # a window of a pattern is a row of seven numbers
+            rows.append((t_ms / 1000, M, float(M) * E * delta * T * 3, float(M) * T, posts, posts * 56, float((M / 2) * n / 8), time.time() - began))
+    return spark.createDataFrame(rows, "seconds_of_data double, M long, predicted_time double, predicted_space double, posting_rows long, posting_bytes long, bit_bytes double, seconds double")
 
 
 def memory_slope(spark, d):
-    """Slope of log(posting rows) against log(M)."""
-    rows = cost_model(spark, d).select(F.log("M").alias("x"), F.log(F.col("posting_rows").cast("double")).alias("y"))
-    return rows.agg(F.round(F.regr_slope("y", "x"), 6).alias("slope"))
+    """Slopes of log(posting bytes) against log(M), by span, and against log(T), by budget."""
+    rows = written(cost_model(spark, d), "costs").select("seconds_of_data", "M", F.log("M").alias("m"), F.log("seconds_of_data").alias("t"), F.log(F.col("posting_bytes").cast("double")).alias("y"))
+    by_m = rows.groupBy(F.concat(F.lit("M at "), F.round("seconds_of_data", 1).cast("string"), F.lit(" s")).alias("against")).agg(F.round(F.regr_slope("y", "m"), 6).alias("slope"))
+    by_t = rows.groupBy(F.concat(F.lit("T at M = "), F.col("M").cast("string")).alias("against")).agg(F.round(F.regr_slope("y", "t"), 6).alias("slope"))
+    return by_m.unionByName(by_t)
 
 
 def node_saving(spark, d):
     """Saving of the prefix forest in percent, by setting, with an average row."""
     rows = []
-    for name in ("s1", "s2_20", "s4"):
-        found, _, _, _ = run_setting(spark, d, name, bits=1e8, size=None)
+    for name in ("s1", "s2_10", "s2_20", "s4", "s5"):
+        found, _, _, _ = run_setting(spark, d, name)
         levels = union([x.select("ev", "gap") for x in found.levels]).withColumn("pid", F.monotonically_increasing_id())
         rows.append(forest.space_reduction(levels).select(F.lit(name).alias("setting"), "saving"))
     return union(rows).rollup("setting").agg(F.round(F.avg("saving"), 3).alias("saving"))
@@ -371,7 +483,7 @@ def guarded(spark, d):
     return spark.createDataFrame(out, "run string, status string")
 
 
-_SMALL = f"WITH seq AS (SELECT DISTINCT sym, t FROM ({mining.SEQ_SQL}) s0 WHERE sym < 30)"
+_SMALL = f"WITH seq AS (SELECT DISTINCT sym, t FROM ({mining.SEQ_SQL}) s0)"
 PAIRS = {
     **{f"planted_{n}": planted_input(n) for n in ("s1", "s2_10", "s3", "s4", "s5")},
     "planted_truth": (planted_truth, None),
@@ -396,14 +508,21 @@ PAIRS = {
     "baseline_assembly_pairs": (baseline_assembly_pairs, None),
     "baseline_assembly": (baseline_assembly, None),
     "baseline_scan_bins": (baseline_scan_bins, None),
-    "methods_ndcg": (methods_ndcg, None),
-    "accuracy_s1": (compared(tolerant={"setting": "s1", "bits": 2e8}), None),
-    "accuracy_s2": (compared(tolerant={"setting": "s2_20", "bits": 1e8}, disjoint={"setting": "s2_20", "bits": 1e8, "match": "disjoint"}), None),
-    "accuracy_s4": (compared(tolerant={"setting": "s4", "bits": 1e8}, disjoint={"setting": "s4", "bits": 1e8, "match": "disjoint"}), None),
-    "ablation_threshold": (compared(adaptive={"setting": "s1", "bits": 1e8}, fixed_12={"setting": "s1", "theta_fixed": 12}, fixed_40={"setting": "s1", "theta_fixed": 40}), None),
-    "sweep_budget": (compared(**{f"m{b:.0e}": {"setting": "s2_10", "bits": b} for b in (3e7, 6e7, 1e8)}), None),
-    "sweep_bins": (compared(**{f"bin{b}": {"setting": "s2_10", "bin_ms": b, "bits": 1e8} for b in (25, 40)}), None),
-    "sweep_size": (compared(size6={"setting": "s4", "size": 6, "bits": 5e7}), None),
+    **{f"methods_{n}": (methods_of(n, SEEDS if n in ("s1", "s4") else (1,), REGISTERED), None) for n in ("s1", "s2_10", "s2_20", "s3", "s4", "s5")},
+    "span_scaling": (span_scaling, None),
+    "symbol_scaling": (symbol_scaling, None),
+    "trade_off_points": (trade_off_points, None),
+    "data_need": (data_needs, None),
+    "order_line_events": (order_line_events, ORDER_LINES_SQL),
+    "accuracy_s3": (compared(tolerant={"setting": "s3"}), None),
+    "accuracy_s5": (compared(tolerant={"setting": "s5"}, disjoint={"setting": "s5", "match": "disjoint"}), None),
+    "accuracy_s1": (compared(tolerant={"setting": "s1"}), None),
+    "accuracy_s2": (compared(tolerant={"setting": "s2_20"}, disjoint={"setting": "s2_20", "match": "disjoint"}), None),
+    "accuracy_s4": (compared(tolerant={"setting": "s4"}, disjoint={"setting": "s4", "match": "disjoint"}), None),
+    "ablation_threshold": (compared(**{f"{n}_{t or 'adaptive'}": {"setting": n, "theta_fixed": t} if t else {"setting": n} for n in ("s1", "s4") for t in (0, 10, 20, 40, 80)}), None),
+    "sweep_budget": (compared(**{f"m{b:.0e}": {"setting": "s2_10", "bits": b} for b in (3e7, 6e7, 1e8, 2e8, 5e8, 1e9)}), None),
+    "sweep_bins": (compared(**{f"bin{b}": {"setting": "s2_10", "bin_ms": b} for b in (15, 25, 40)}), None),
+    "sweep_size": (compared(**{f"size{n}": {"setting": "s4", "size": n} for n in (5, 6, 7)}), None),
     "cost_model": (cost_model, None),
     "memory_slope": (memory_slope, None),
     "node_saving": (node_saving, None),

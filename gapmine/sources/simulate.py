@@ -37,6 +37,7 @@ SETTINGS = {
     "s2_10": Setting("s2_10", sigma=10.0),
     "s2_20": Setting("s2_20", sigma=20.0),
     "s3": Setting("s3", symbols=200, tolerance=1),
+    "s3_1000": Setting("s3_1000", symbols=1000, tolerance=1),
     "s4": Setting("s4", sigma=10.0, keep=0.8, rate=0.4),
     "s5": Setting("s5", sigma=30.0, keep=2 / 3, rate=0.2),
 }
