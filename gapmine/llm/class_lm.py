@@ -23,7 +23,7 @@ import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, replace
-from itertools import repeat
+from itertools import islice, repeat
 
 import numpy as np
 import pandas as pd
@@ -243,13 +243,15 @@ def most_frequent(counts: DataFrame, most: int) -> pd.DataFrame:
 
 #: Occurrences of a word in one part of a task from which its neighbours are sent as counts.
 MANY = 128
+#: Rows that a task sends at once, words whose moves it weighs at once, and documents that it encodes at once.
+ROWS_OUT, WORDS_AT_ONCE, DOCS_AT_ONCE = 20_000, 4096, 1000
 
 
-def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000, held_words: int = 300_000) -> DataFrame:
+def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 1_500_000, held_words: int = 200_000) -> DataFrame:
     """Training texts (text binary) -> stored (word, id, pairs, cells, n): the classes around each word beyond the core. shared: a broadcast (Items, classes of items,
     classes of known words, number of classes); the items themselves may stand for classes. pairs: the class before and that after each occurrence; of a word that
     occurs often in a part: cells (class before, or number of classes + class after) and their counts. id: the number of a known word. Rows
-    without a word hold the class bigrams of a task: n has how often each class follows class id. all_words: those that aren't among the known ones, too."""
+    without a word hold the class bigrams of a task: n has how often each class of cells follows class id, as 64-bit counts. all_words: those that aren't among the known ones, too."""
 
     def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, class_of, word_class, classes = shared.value
@@ -264,8 +266,10 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000,
             kinds = (pa.binary(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)], names=["word", "id", "pairs", "cells", "n"])
 
-        def out() -> pa.RecordBatch:
-            rows: list[tuple] = [(word, None, bytes(found), None, None) for word, found in rare.items()]
+        def out() -> Iterator[pa.RecordBatch]:
+            words = iter(rare.items())
+            while rows := [(word, None, bytes(found), None, None) for word, found in islice(words, ROWS_OUT)]:
+                yield made(rows)
             if waiting:
                 np.add(bigrams, np.bincount(np.concatenate(steps), minlength=len(bigrams)), out=bigrams)
                 number, around = np.concatenate([w[0] for w in waiting]), np.concatenate([w[1] for w in waiting])
@@ -278,10 +282,13 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000,
                     else:
                         cells, n = np.unique(around[s:e].astype("uint16") + np.array([0, classes], "uint16"), return_counts=True)
                         rows.append((names[i], i, None, cells.tobytes(), n.astype("uint32").tobytes()))
+                    if len(rows) >= ROWS_OUT:
+                        yield made(rows)
+                        rows = []
+                yield made(rows)
             rare.clear()
             waiting.clear()
             steps.clear()
-            return made(rows)
 
         for batch in batches:
             for text in batch.column(0):
@@ -294,10 +301,10 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000,
                 line[1:-1] = class_of[found]
                 known = np.flatnonzero(numbers >= first)
                 line[known + 1] = word_class[numbers[known]]
-                steps.append(line[:-1] * classes + line[1:])
+                steps.append((line[:-1] * classes + line[1:]).astype("int32"))
                 line = line.astype(kind)
                 around = np.column_stack((line[:-2], line[2:]))
-                waiting.append((numbers[known], around[known]))
+                waiting.append((numbers[known].astype("int32"), around[known]))
                 if all_words and len(other):
                     sides, width = around[other].tobytes(), 2 * line.itemsize
                     for at, i in enumerate(other.tolist()):
@@ -308,12 +315,13 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 2_000_000,
                             rare[word] = bytearray(side)
                 many += len(tokens)
                 if many > held or len(rare) > held_words:
-                    yield out()
+                    yield from out()
                     many = 0
-        yield out()
+        yield from out()
         table = bigrams.reshape(classes, classes)
         for at in range(0, classes, 256):
-            yield made([(None, a, None, None, table[a].tobytes()) for a in range(at, min(at + 256, classes)) if table[a].any()])
+            rows = [(a, np.flatnonzero(table[a])) for a in range(at, min(at + 256, classes)) if table[a].any()]
+            yield made([(None, a, None, cells.astype("uint16").tobytes(), table[a, cells].tobytes()) for a, cells in rows])
 
     return written(texts.select("text").mapInArrow(gathered, "word binary, id int, pairs binary, cells binary, n binary"), "neighbours")
 
@@ -326,11 +334,13 @@ def gathered_bigrams(rows: DataFrame, classes: int) -> np.ndarray:
     """The class bigrams in rows of neighbours(): one row per class reaches the driver."""
 
     def merged(parts: pd.DataFrame) -> pd.DataFrame:
-        total = sum(np.frombuffer(r, "int64") for r in parts["n"])
+        total = np.zeros(classes, "int64")
+        for cells, n in zip(parts["cells"], parts["n"]):
+            total[np.frombuffer(cells, "uint16")] += np.frombuffer(n, "int64")
         return pd.DataFrame({"id": parts["id"].iloc[:1], "n": [total.tobytes()]})
 
     found = np.zeros((classes, classes))
-    for r in rows.filter("word is null").select("id", "n").groupBy("id").applyInPandas(merged, "id int, n binary").toLocalIterator():
+    for r in rows.filter("word is null").select("id", "cells", "n").groupBy("id").applyInPandas(merged, "id int, n binary").toLocalIterator():
         found[r["id"]] = np.frombuffer(r["n"], "int64")
     return found
 
@@ -357,8 +367,10 @@ def exchanged(rows: DataFrame, shared, between: np.ndarray, least: int, by_item:
             of[numbers >= 0] = word_class[numbers[numbers >= 0]]
             c = table[:, :classes].sum(axis=1)
             turn = c >= least
-            if turn.any():
-                of[turn] = moved(table[turn, classes:], table[turn, :classes], of[turn], now)
+            movers = np.flatnonzero(turn)
+            for start in range(0, len(movers), WORDS_AT_ONCE):
+                some = movers[start : start + WORDS_AT_ONCE]
+                of[some] = moved(table[some, classes:], table[some, :classes], of[some], now)
             return pa.RecordBatch.from_arrays([pa.array(words, pa.binary()), pa.array(ids, pa.int32()), pa.array(c.astype("int64")), pa.array(of.astype("int32"))], names=["word", "id", "c", "k"])
 
         last: tuple | None = None  # the last word so far, which the next batch may go on with
@@ -459,7 +471,7 @@ def encoded(docs: DataFrame, model: ClassModel, words: DataFrame, keep: list[str
         own = shared.value
         end_log, end_known, half = float(np.log10(own.end_count + 0.5)), int(own.end_count > 0), float(np.log10(0.5))
         class_of, word_class = own.class_of.astype("uint8"), own.word_class.astype("uint8")
-        for batch in batches:
+        for batch in (whole.slice(at, DOCS_AT_ONCE) for whole in batches for at in range(0, whole.num_rows, DOCS_AT_ONCE)):
             lines, known, logs, keys, rare, places = [], [], [], [], [], []
             for key, text in zip(batch.column(0).to_pylist(), batch.column(2)):
                 tokens = tokens_of(text.as_py())
