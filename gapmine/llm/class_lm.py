@@ -23,7 +23,7 @@ import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, replace
-from itertools import islice, repeat
+from itertools import repeat
 
 import numpy as np
 import pandas as pd
@@ -81,7 +81,11 @@ class Items:
         other = np.flatnonzero(numbers < 0)
         items = self.item[numbers] if len(self.item) else np.zeros(len(tokens), "int64")
         if len(other):
-            items[other] = list(map(self.of_other, map(tokens.__getitem__, other.tolist())))
+            rest = list(map(tokens.__getitem__, other.tolist()))
+            known = [self._seen.get(word[-4:]) for word in rest]
+            if None in known:
+                known = [self.of_other(word) if item is None else item for word, item in zip(rest, known)]
+            items[other] = known
         return numbers, other, items
 
 
@@ -247,7 +251,21 @@ MANY = 128
 ROWS_OUT, WORDS_AT_ONCE, DOCS_AT_ONCE = 20_000, 4096, 1000
 
 
-def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 1_500_000, held_words: int = 200_000) -> DataFrame:
+def _grouped(number: np.ndarray, around: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(the distinct numbers, where the rows of each one begin and the last one ends, the rows of `around` in that order)."""
+    order = np.argsort(number, kind="stable")
+    number = number[order]
+    starts = np.flatnonzero(np.diff(number, prepend=-1))
+    return number[starts], np.append(starts, len(number)), around[order]
+
+
+def _runs(ends: np.ndarray, rows: np.ndarray) -> pa.Array:
+    """Runs of rows as binary values, the rows ends[i] to ends[i + 1] as value i."""
+    at = (ends * rows[:1].nbytes).astype("int32")
+    return pa.BinaryArray.from_buffers(pa.binary(), len(ends) - 1, [None, pa.py_buffer(at.tobytes()), pa.py_buffer(rows.tobytes())])
+
+
+def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 1_500_000, held_words: int = 400_000) -> DataFrame:
     """Training texts (text binary) -> stored (word, id, pairs, cells, n): the classes around each word beyond the core. shared: a broadcast (Items, classes of items,
     classes of known words, number of classes); the items themselves may stand for classes. pairs: the class before and that after each occurrence; of a word that
     occurs often in a part: cells (class before, or number of classes + class after) and their counts. id: the number of a known word. Rows
@@ -255,40 +273,40 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 1_500_000,
 
     def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, class_of, word_class, classes = shared.value
-        names, first, kind = list(own.number), own.first, _kind(classes)
+        names, first, kind = pa.array(list(own.number), pa.binary()), own.first, _kind(classes)
         waiting: list[tuple[np.ndarray, np.ndarray]] = []
         steps: list[np.ndarray] = []
         bigrams = np.zeros(classes**2, "int64")
-        rare: dict[bytes, bytearray] = {}
+        rare: list[bytes] = []
+        sides: list[np.ndarray] = []
         many = 0
 
-        def made(rows: list[tuple]) -> pa.RecordBatch:
-            kinds = (pa.binary(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
-            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)], names=["word", "id", "pairs", "cells", "n"])
+        def made(size: int, **columns) -> Iterator[pa.RecordBatch]:
+            kinds = {"word": pa.binary(), "id": pa.int32(), "pairs": pa.binary(), "cells": pa.binary(), "n": pa.binary()}
+            arrays = [pa.array(columns[name], t) if name in columns else pa.nulls(size, t) for name, t in kinds.items()]
+            whole = pa.RecordBatch.from_arrays(arrays, names=list(kinds))
+            for at in range(0, size, ROWS_OUT):
+                yield whole.slice(at, ROWS_OUT)
 
         def out() -> Iterator[pa.RecordBatch]:
-            words = iter(rare.items())
-            while rows := [(word, None, bytes(found), None, None) for word, found in islice(words, ROWS_OUT)]:
-                yield made(rows)
+            if rare:
+                words = pa.array(rare, pa.binary()).dictionary_encode()
+                _, ends, around = _grouped(words.indices.to_numpy(), np.concatenate(sides))
+                yield from made(len(words.dictionary), word=words.dictionary, pairs=_runs(ends, around))
             if waiting:
                 np.add(bigrams, np.bincount(np.concatenate(steps), minlength=len(bigrams)), out=bigrams)
-                number, around = np.concatenate([w[0] for w in waiting]), np.concatenate([w[1] for w in waiting])
-                order = np.argsort(number, kind="stable")
-                number, around = number[order], around[order]
-                starts = np.flatnonzero(np.diff(number, prepend=-1))
-                for i, s, e in zip(number[starts].tolist(), starts.tolist(), [*starts[1:].tolist(), len(number)]):
-                    if e - s <= MANY:
-                        rows.append((names[i], i, around[s:e].tobytes(), None, None))
-                    else:
-                        cells, n = np.unique(around[s:e].astype("uint16") + np.array([0, classes], "uint16"), return_counts=True)
-                        rows.append((names[i], i, None, cells.tobytes(), n.astype("uint32").tobytes()))
-                    if len(rows) >= ROWS_OUT:
-                        yield made(rows)
-                        rows = []
-                yield made(rows)
-            rare.clear()
-            waiting.clear()
-            steps.clear()
+                number, ends, around = _grouped(np.concatenate([w[0] for w in waiting]), np.concatenate([w[1] for w in waiting]))
+                lengths = np.diff(ends)
+                few = lengths <= MANY
+                ids = pa.array(number[few])
+                yield from made(len(ids), word=names.take(ids), id=ids, pairs=_runs(np.append(0, np.cumsum(lengths[few])), around[np.repeat(few, lengths)]))
+                often = np.flatnonzero(~few)
+                shifted = np.array([0, classes], "uint16")
+                counted = [np.unique(around[ends[i] : ends[i + 1]].astype("uint16") + shifted, return_counts=True) for i in often]
+                ids = pa.array(number[often])
+                yield from made(len(ids), word=names.take(ids), id=ids, cells=[cells.tobytes() for cells, _ in counted], n=[n.astype("uint32").tobytes() for _, n in counted])
+            for held_rows in (rare, sides, waiting, steps):
+                held_rows.clear()
 
         for batch in batches:
             for text in batch.column(0):
@@ -306,13 +324,8 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 1_500_000,
                 around = np.column_stack((line[:-2], line[2:]))
                 waiting.append((numbers[known].astype("int32"), around[known]))
                 if all_words and len(other):
-                    sides, width = around[other].tobytes(), 2 * line.itemsize
-                    for at, i in enumerate(other.tolist()):
-                        word, side = tokens[i], sides[at * width : (at + 1) * width]
-                        if word in rare:
-                            rare[word] += side
-                        else:
-                            rare[word] = bytearray(side)
+                    rare += map(tokens.__getitem__, other.tolist())
+                    sides.append(around[other])
                 many += len(tokens)
                 if many > held or len(rare) > held_words:
                     yield from out()
@@ -321,7 +334,7 @@ def neighbours(texts: DataFrame, shared, all_words: bool, held: int = 1_500_000,
         table = bigrams.reshape(classes, classes)
         for at in range(0, classes, 256):
             rows = [(a, np.flatnonzero(table[a])) for a in range(at, min(at + 256, classes)) if table[a].any()]
-            yield made([(None, a, None, cells.astype("uint16").tobytes(), table[a, cells].tobytes()) for a, cells in rows])
+            yield from made(len(rows), id=[a for a, _ in rows], cells=[cells.astype("uint16").tobytes() for _, cells in rows], n=[table[a, cells].tobytes() for a, cells in rows])
 
     return written(texts.select("text").mapInArrow(gathered, "word binary, id int, pairs binary, cells binary, n binary"), "neighbours")
 
@@ -348,8 +361,11 @@ def gathered_bigrams(rows: DataFrame, classes: int) -> np.ndarray:
 def _flat(column: pa.Array, kind: str) -> tuple[np.ndarray, np.ndarray]:
     """(values of all rows of a binary column in a row, how many each row has)."""
     size = np.dtype(kind).itemsize
-    lengths = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype("int64") // size
-    return np.frombuffer(b"".join(column.drop_null().to_pylist()), kind), lengths
+    column = pc.fill_null(column.cast(pa.binary()), b"")
+    _, ends, values = column.buffers()
+    ends = np.frombuffer(ends, "int32", len(column) + 1, column.offset * 4).astype("int64")
+    many = int(ends[-1] - ends[0]) // size
+    return np.frombuffer(values, kind, many, int(ends[0])) if many else np.empty(0, kind), np.diff(ends) // size
 
 
 def exchanged(rows: DataFrame, shared, between: np.ndarray, least: int, by_item: bool) -> DataFrame:
