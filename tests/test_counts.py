@@ -40,3 +40,24 @@ def test_dense_windows_need_no_rows_of_windows(spark):
     found = mine.top_patterns(seq, 3, 5, 6, 5, 1, theta_fixed=90)
     assert found.stats[-1]["posting_rows"] > 10_000_000
     assert found.patterns.count() == 5
+
+
+@pytest.mark.parametrize("options", [{"theta_fixed": 3}, {"theta0": 2, "freq": "leverage", "rank": "lift"}, {"rank": "support"}])
+def test_the_best_of_the_last_size_are_told_in_its_tasks(spark, monkeypatch, options):
+    """What a task sends is at most k rows and ties, with the same ranking and figures as all candidates give."""
+    draw = random.Random(3)
+    seq = spark.createDataFrame(sorted({(draw.randrange(8), draw.randrange(120)) for _ in range(300)}), "sym int, t long")
+    sent = []
+    supports = counts.Blocks.supports
+    monkeypatch.setattr(counts.Blocks, "supports", lambda self, *a: sent.append(supports(self, *a)) or sent[-1])
+    run = lambda: mine.top_patterns(seq, 3, 10, 6, 4, 2, **options)
+    found = run()
+    told = sent[-1].filter("code >= 0").count()
+    rows = [(r["text"], r["sup"], r["freq"]) for r in found.patterns.collect()]
+    whole = {key: found.stats[-1][key] for key in ("candidates", "posting_rows", "kept")}
+    monkeypatch.setattr(counts, "MEASURES", {})
+    other = run()
+    assert told < whole["candidates"] / 4
+    assert sent[-1].count() >= whole["candidates"]
+    assert sorted(rows) == sorted((r["text"], r["sup"], r["freq"]) for r in other.patterns.collect())
+    assert whole == {key: other.stats[-1][key] for key in whole}
