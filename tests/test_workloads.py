@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import math
+import threading
 
 import pytest
 
+from gapmine.functions import metrics
 from gapmine.operators import forest, sqlgen
 from gapmine.queries import mining, relational, workloads
 
@@ -44,3 +46,24 @@ def test_random_patterns_use_the_symbols_of_the_events(spark, sf_dir):
 def test_queries_read_a_table(name, spark, sf_dir):
     queries = mining.QUERIES | relational.QUERIES | workloads.QUERIES
     assert " parquet" in queries[name](spark, sf_dir)._jdf.queryExecution().toString()
+
+
+def test_purity_joins_no_occurrence_with_its_rows(spark):
+    """Occurrences carry their sessions: two joins find the three events, none follows."""
+    seq = spark.createDataFrame([(0, 0, 1, 7), (1, 1, 2, 7), (2, 2, 3, 7), (1, 1, 4, 8), (2, 2, 5, None)], "sym int, t long, row long, session long")
+    few = spark.createDataFrame([(0, [0, 1, 2], [1, 1])], "pid long, ev array<int>, gap array<long>")
+    found = metrics.session_purity(seq, few, 1, 4)
+    assert tuple(found.first()) == (4, 0.5)
+    assert found._jdf.queryExecution().optimizedPlan().toString().count("Join") == 3
+
+
+def test_trials_run_side_by_side(spark, sf_dir, monkeypatch):
+    both = threading.Barrier(2, timeout=60)
+
+    def ranking():
+        both.wait()
+        return spark.createDataFrame([([1, 2], [1], 1.0, 1)], "ev array<int>, gap array<long>, freq double, sup long")
+
+    monkeypatch.setattr(workloads, "contenders", lambda *a: {"tolerant": {"x": ranking}, "random": {"y": ranking}})
+    rows = workloads.trials(spark, sf_dir, "s1", ("tolerant", "random"), seeds=(1,), at_once=2).collect()
+    assert [(r["method"], r["status"]) for r in rows] == [("tolerant", "ok"), ("random", "ok")]
