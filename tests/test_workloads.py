@@ -8,7 +8,7 @@ import threading
 import pytest
 
 from gapmine.functions import metrics
-from gapmine.operators import forest, sqlgen
+from gapmine.operators import counts, forest, mine, sqlgen
 from gapmine.queries import mining, relational, workloads
 
 
@@ -67,3 +67,28 @@ def test_trials_run_side_by_side(spark, sf_dir, monkeypatch):
     monkeypatch.setattr(workloads, "contenders", lambda *a: {"tolerant": {"x": ranking}, "random": {"y": ranking}})
     rows = workloads.trials(spark, sf_dir, "s1", ("tolerant", "random"), seeds=(1,), at_once=2).collect()
     assert [(r["method"], r["status"]) for r in rows] == [("tolerant", "ok"), ("random", "ok")]
+
+
+def test_minings_of_a_span_share_what_no_budget_changes(spark, sf_dir, monkeypatch):
+    """Pairs are counted once a span, not once a budget, where no seconds are shown; the figures are those of minings by themselves."""
+    sizes, real = [], counts.Blocks.supports
+    monkeypatch.setattr(counts.Blocks, "supports", lambda self, patterns, steps, size, *a: sizes.append(size) or real(self, patterns, steps, size, *a))
+    monkeypatch.setattr(workloads, "BUDGETS", (2000, 10000))
+    rows = [workloads.cost_model(spark, sf_dir, timed=timed).collect() for timed in (False, True)]
+    assert (sizes.count(2), sizes.count(3)) == (2 + 4, 4 + 4)
+    assert all((r["seconds"] is None) == (i == 0) for i, found in enumerate(rows) for r in found)
+    assert [tuple(r)[:-1] for r in rows[0]] == [tuple(r)[:-1] for r in rows[1]] and len({r["posting_rows"] for r in rows[0]}) > 2
+
+
+def test_shared_minings_find_what_each_finds_alone(spark, sf_dir):
+    seq = mining.seq(spark, sf_dir)
+    shared = mine.Shared(seq)
+    for l, options in ((3, {"M": 3000}), (3, {"theta_fixed": 3}), (3, {"M": 6000, "match": "disjoint"}), (2, {"M": 3000})):
+        both = [mine.top_patterns(seq, l, 20, 12, 11, 2, shared=x, **options) for x in (shared, None)]
+        together, alone = [x.patterns.orderBy("text").collect() for x in both]
+        assert together == alone and [s["candidates"] for s in both[0].stats] == [s["candidates"] for s in both[1].stats]
+    assert shared.held
+    shared.close()
+    assert not shared.held
+    with pytest.raises(ValueError, match="another sequence"):
+        mine.top_patterns(mining.seq(spark, sf_dir), 3, 20, 12, 11, 2, shared=shared)
