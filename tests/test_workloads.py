@@ -37,6 +37,19 @@ def test_what_a_budget_keeps_is_broadcast():
     assert "BROADCAST(k, q)" in text("spark") and "BROADCAST" not in text("duckdb")
 
 
+def test_sql_engine_has_a_row_for_a_block_of_windows(spark):
+    """Windows on both sides of zero and of a block's edge: the counts of the row-wise text, from a row per symbol and block."""
+    rows = "SELECT CAST(id * id % 7 AS INT) AS sym, id + x AS t FROM range(-700, 700) CROSS JOIN (VALUES (0), (2)) v(x) WHERE id % 5 <> 3"
+    spark.sql(f"SELECT DISTINCT sym, t FROM ({rows})").createOrReplaceTempView("blocks_in")
+    for match, tolerance in (("cumulative", 2), ("disjoint", 2), ("exact", 1)):
+        ctes = ["seq AS (SELECT sym, t FROM blocks_in)", *sqlgen.mining_ctes(2, 6, 4, tolerance, dialect="spark", match=match)]
+        seq = spark.table("blocks_in")
+        found = spark.sql("WITH " + ", ".join(ctes) + f" SELECT array(s1, s2) AS ev, array(g1 * {tolerance}) AS gap, sup FROM c2")
+        wanted = mine.top_patterns(seq, 2, 10**6, 6, 4, tolerance, match=match).patterns.select("ev", "gap", "sup")
+        assert found.count() > 20 and found.exceptAll(wanted).isEmpty() and wanted.exceptAll(found).isEmpty()
+    assert spark.sql("WITH " + ", ".join(ctes) + " SELECT * FROM st").count() <= 7 * (1400 // 512 + 2)
+
+
 def test_random_patterns_use_the_symbols_of_the_events(spark, sf_dir):
     texts = [r["text"] for r in workloads.baseline_random(spark, sf_dir).collect()]
     assert max(int(x) for t in texts for x in t.split("|")[0].split(",")) >= 50
