@@ -48,3 +48,22 @@ def test_poisson_tail(k, mean):
 def test_binomial_tail(k, n, p):
     want = sum(math.comb(n, i) * p**i * (1 - p) ** (n - i) for i in range(k, n + 1))
     assert tails.binomial_tail(k, n, p) == pytest.approx(want, rel=1e-9, abs=1e-15)
+
+
+@pytest.mark.parametrize("match", ["cumulative", "exact"])
+def test_counted_occurrences_are_those_listed(spark, match):
+    """Rows without a session, several rows of a symbol and bin, sessions that come and go, and patterns of two sizes."""
+    rows = [(i * i % 5, i * 7 % 23, i, None if i % 4 == 0 else i % 3) for i in range(120)] + [(1, 3, 500, 1), (1, 3, 501, 1), (4, 4, 502, None), (None, 3, 503, 1)]
+    seq = spark.createDataFrame(rows, "sym int, t long, row long, session long")
+    few = spark.createDataFrame([(0, [1, 4, 0], [1, 2]), (1, [4, 1, 4], [2, 1]), (2, [0, 1, 1], [0, 2])], "pid long, ev array<int>, gap array<long>")
+    session = {r[2]: r[3] for r in rows}
+    listed = metrics.instances(seq, few, 2, 6, match).collect()
+    pure = sum(len({session[x] for x in r["rows"]} - {None}) == 1 for r in listed)
+    assert tuple(metrics.session_purity(seq, few, 2, 6, match).first()) == (len(listed), pytest.approx(pure / len(listed))) and 0 < pure < len(listed)
+
+
+def test_occurrences_of_full_bins_are_not_listed(spark):
+    """Two thousand rows a bin make eight thousand million occurrences."""
+    seq = spark.range(6000).selectExpr("CAST(id % 3 AS INT) AS sym", "id % 3 AS t", "id AS row", "id DIV 3 % 4 AS session")
+    few = spark.createDataFrame([(0, [0, 1, 2], [1, 1])], "pid long, ev array<int>, gap array<long>")
+    assert tuple(metrics.session_purity(seq, few, 1, 4).first()) == (2000**3, 4 / 64)
